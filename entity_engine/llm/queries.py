@@ -7,16 +7,21 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .common import read
+from .language_id import op3_language_id
+from .quality_rules import op2_line_frequency
+from .secret_scan import op4_secret_scan
+from .sharding import op1_sharding
 
+#: Operators whose one input is the documents.
+ON_DOCUMENTS = (op1_sharding, op2_line_frequency, op3_language_id, op4_secret_scan)
 
-def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .sharding import op1_sharding as op
 
-    return op(read(spark, sf_dir, "documents"))
+def _on_documents(op: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    return lambda spark, sf_dir: op(read(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding,)}
+    return {f.__name__: _on_documents(f) for f in ON_DOCUMENTS}
 
 
 def oracle_sql() -> dict[str, str]:

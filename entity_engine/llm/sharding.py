@@ -138,8 +138,8 @@ def shard_documents(docs: DataFrame, shards: int = 16, vnodes: int = 64, epsilon
         .select("doc_id", "size", "text_crc32", "pos", "arc")
     )
     same = placed.groupBy("arc", "pos", "doc_id", "size", "text_crc32").agg(F.count("*").alias("same"))
-    total = F.broadcast(docs.agg(F.greatest(F.lit(1), F.ceil(F.log2(F.count("*") / CELL_ROWS + 1))).cast("int").alias("bits")))
-    cells = same.join(total).withColumn("cell", F.expr(f"shiftright(pos, {RING_BITS} - bits)"))
+    bits = max(1, (docs.count() // CELL_ROWS).bit_length())
+    cells = same.withColumn("cell", F.shiftright("pos", RING_BITS - bits))
     # rows before each cell in its arc, then rows before each row in its cell
     before = (
         cells.groupBy("arc", "cell").agg(F.sum("same").alias("n"))
