@@ -30,7 +30,7 @@ PIECE = 4096
 MAX_LANGUAGES = 256
 DICTIONARY_BYTES = 112 << 10
 SEGMENT = 8192
-LEVEL = 3
+LEVEL = 9
 #: Least advantage of the best language, as a share of its compressed size.
 MARGIN = 0.02
 HAS_LETTER = re.compile(r"[^\W\d_]")

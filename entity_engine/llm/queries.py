@@ -6,14 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .bpe_stream import op8_bpe_stream
 from .common import read
 from .language_id import op3_language_id
+from .ngram_join import op5_ngram_join
 from .quality_rules import op2_line_frequency
 from .secret_scan import op4_secret_scan
 from .sharding import op1_sharding
+from .token_counts import op7_token_counts
 
 #: Operators whose one input is the documents.
-ON_DOCUMENTS = (op1_sharding, op2_line_frequency, op3_language_id, op4_secret_scan)
+ON_DOCUMENTS = (op1_sharding, op2_line_frequency, op3_language_id, op4_secret_scan, op5_ngram_join, op7_token_counts, op8_bpe_stream)
 
 
 def _on_documents(op: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
