@@ -12,8 +12,11 @@ At scale the tree can't be one:
 2.  Two sets within the threshold share a shingle among their first ``n -
     ceil(t n) + 1`` in any common order.  The order here is by hash with shingles
     that a sample found frequent last (which order is used changes no result).
-    Representatives that share such a shingle are chained to each other, and the
-    chains' connected components are the blocks: no link leaves a block.
+    Representatives that share such a shingle are paired.  The number of prefix
+    shingles that a pair shares and what is left after the prefix bound its
+    overlap, so pairs that share a passage only go here.  A shingle with more than
+    ``PAIRED`` owners chains them instead of pairing them all.  Connected
+    components of pairs and chains are the blocks: no link leaves a block.
 3.  The sets of each block with more than one member meet in one task, which
     builds the tree and joins.  Two members that are already connected needn't be
     compared, so a group of copies takes few comparisons and gives a forest of
@@ -51,8 +54,10 @@ from .graph import components
 WORDS = 5
 THRESHOLD = Fraction(3, 4)
 #: One in so many documents is looked at for frequent shingles, and at most so many are put last.
-SAMPLE = 64
-FREQUENT = 1 << 16
+SAMPLE = 16
+FREQUENT = 1 << 18
+#: Owners of a shingle that are all paired.
+PAIRED = 32
 #: Members whose ids are broadcast to find their texts.
 BROADCAST_ROWS = 500_000
 #: Shingles and members of one part of a block.
@@ -106,7 +111,7 @@ def frequent_shingles(docs: DataFrame, size: int) -> np.ndarray:
     def fn(batch: pa.RecordBatch) -> dict:
         return {"shingle": pa.array(tn.signed(shingle_sets(batch.column(0), size)[0]))}
 
-    rows = map_arrow(sample, fn, "shingle long").groupBy("shingle").count().filter("count >= 4").orderBy(F.desc("count"), "shingle").limit(FREQUENT).collect()
+    rows = map_arrow(sample, fn, "shingle long").groupBy("shingle").count().filter("count >= 3").orderBy(F.desc("count"), "shingle").limit(FREQUENT).collect()
     return np.sort(np.array([r.shingle for r in rows], np.int64).view(np.uint64))
 
 
@@ -223,19 +228,59 @@ def _join_parts(batches: Iterator[pa.RecordBatch], schema: pa.Schema, threshold:
         yield solve()
 
 
-def _chains(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by shingle and id: neighbours with an equal shingle, each pair once in a batch."""
-    last_t = last_i = None
+def _pairs(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by shingle and id to (a, b, n): pairs with the number of shingles they share here.
+
+    Owners of a shingle with more than PAIRED of them are chained (n = 0) and each
+    gets a row with a null b.  At most PAIRED + 1 rows are held between batches.
+    """
+    none = np.zeros(0, np.int64)
+    held_t, held_i, long = none, none, False
+    empty = True
+
+    def cut(t: np.ndarray, i: np.ndarray, first_long: bool, first_told: int) -> pa.RecordBatch:
+        start = np.flatnonzero(np.concatenate([[True], t[1:] != t[:-1]])) if len(t) else none
+        size = np.diff(np.append(start, len(t)))
+        wide = size > PAIRED
+        if len(wide):
+            wide[0] |= first_long
+        wide_row, multi = np.repeat(wide, size), np.repeat(size > 1, size)
+        few = multi & ~wide_row
+        st, si = t[few], i[few]
+        a, b = [], []
+        for d in range(1, min(PAIRED, len(st))):
+            same = st[d:] == st[:-d]
+            if not same.any():
+                break
+            a.append(si[d:][same])
+            b.append(si[:-d][same])
+        pairs, n = np.unique(np.stack([np.concatenate(a), np.concatenate(b)], 1), axis=0, return_counts=True) if a else (np.zeros((0, 2), np.int64), none)
+        wt, wi = t[wide_row], i[wide_row]
+        same = wt[1:] == wt[:-1]
+        chain = np.unique(np.stack([wi[1:][same], wi[:-1][same]], 1), axis=0) if same.any() else np.zeros((0, 2), np.int64)
+        alone, many = np.unique(wi[first_told:], return_counts=True)
+        left = np.concatenate([pairs[:, 0], chain[:, 0], alone])
+        right = pa.array(np.concatenate([pairs[:, 1], chain[:, 1], alone]), mask=np.arange(len(left)) >= len(pairs) + len(chain))
+        return pa.RecordBatch.from_arrays([pa.array(left), right, pa.array(np.concatenate([n, np.zeros(len(chain), np.int64), many]))], schema=schema)
+
     for batch in batches:
         t, i = (batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 1))
-        if last_t is not None:
-            t, i = np.concatenate([[last_t], t]), np.concatenate([[last_i], i])
         if not len(t):
             continue
-        last_t, last_i = t[-1], i[-1]
-        same = t[1:] == t[:-1]
-        pairs = np.unique(np.stack([i[1:][same], i[:-1][same]], 1), axis=0)
-        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, 0])), pa.array(np.ascontiguousarray(pairs[:, 1]))], schema=schema)
+        told = 1 if long else 0  # of a long group, only its last row is held, and it has been told
+        t, i = np.concatenate([held_t, t]), np.concatenate([held_i, i])
+        tail = int(np.searchsorted(t, t[-1]))
+        if len(t) - tail <= PAIRED and not (long and tail == 0):
+            done, next_long = tail, False
+            held_t, held_i = t[tail:], i[tail:]
+        else:
+            done, next_long = len(t), True
+            held_t, held_i = t[-1:], i[-1:]
+        if done > told:
+            yield cut(t[:done], i[:done], long, told)
+        long, empty = next_long, False
+    if not empty and not long:
+        yield cut(held_t, held_i, False, 0)
 
 
 def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fraction = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -258,6 +303,10 @@ def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fractio
         owner = np.repeat(np.arange(len(n)), n)
         order = np.lexsort((sets, ~rare, owner))
         take = np.where(n > 0, n - -(-n * threshold.numerator // threshold.denominator) + 1, 0)
+        ends = np.zeros(len(n), np.uint64)
+        some = n > 0
+        at = order[(off[:-1] + take - 1)[some]]
+        ends[some] = (sets[at] >> np.uint64(2)) | ((~rare[at]).astype(np.uint64) << np.uint64(62))
         keep = np.arange(len(sets)) - np.repeat(off[:-1], n) < np.repeat(take, n)
         sums = lambda x: np.diff(np.concatenate([np.zeros(1, np.uint64), np.cumsum(x)])[off])
         return {
@@ -265,19 +314,22 @@ def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fractio
             "n": pa.array(n),
             "s1": pa.array(tn.signed(sums(sets))),
             "s2": pa.array(tn.signed(sums(tn.mix(sets)))),
+            "rest": pa.array(n - take),
+            "stop": pa.array(tn.signed(ends)),
             "prefix": pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(take)]).astype(np.int32)), pa.array(tn.signed(sets[order][keep]))),
         }
 
-    profile = checkpointed(map_arrow(base, prefixes, "id long, n long, s1 long, s2 long, prefix array<long>"))
+    profile = checkpointed(map_arrow(base, prefixes, "id long, n long, s1 long, s2 long, rest long, stop long, prefix array<long>"))
     kinds = ["s1", "s2", "n"]
     nonempty = profile.filter("n > 0 and id is not null")
     chosen = nonempty.groupBy(*kinds).agg(F.min(F.struct("id", "prefix")).alias("x")).select(F.col("x.id").alias("id"), F.explode("x.prefix").alias("shingle"))
     total = profile.agg(F.sum(F.size("prefix"))).first()[0] or 0
     wide = max(int(spark.conf.get("spark.sql.shuffle.partitions")), total // 1_000_000 + 1)
-    pair_schema = "a long, b long"
+    pair_schema = "a long, b long, n long"
     target = pa_schema(spark, pair_schema)
-    chains = chosen.select("shingle", "id").repartition(wide, "shingle").sortWithinPartitions("shingle", "id").mapInArrow(lambda it: _chains(it, target), pair_schema)
-    blocks = components(chains)
+    near = chosen.select("shingle", "id").repartition(wide, "shingle").sortWithinPartitions("shingle", "id").mapInArrow(lambda it: _pairs(it, target), pair_schema)
+    near = checkpointed(near.groupBy("a", "b").agg(F.sum("n").alias("n"), F.min("n").alias("least")))
+    blocks = components(_possible(near, nonempty.select("id", "n", "rest", "stop"), threshold))
     joined = _block_links(base, profile, blocks, size, threshold)
     found = components(joined)
     representative = nonempty.groupBy(*kinds).agg(F.min("id").alias("rep"))
@@ -287,6 +339,23 @@ def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fractio
     return full.unionByName(alone).select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), "component_id")
 
 
+def _possible(near: DataFrame, sets: DataFrame, threshold: Fraction) -> DataFrame:
+    """Pairs whose shared prefix shingles leave the threshold within reach, and all chains.
+
+    The set whose prefix ends first has no common shingle up to there that isn't
+    in both prefixes, so its rest bounds the others.  Shingles with too many
+    owners to pair count as shared as far as both sets have such.
+    """
+    wide = near.filter("b is null").select(F.col("a").alias("id"), F.col("n").alias("wide"))
+    info = sets.groupBy("id").agg(F.max("n").alias("size"), F.max("rest").alias("rest"), F.max("stop").alias("stop")).join(wide, "id", "left").fillna(0, ["wide"])
+    side = lambda k: info.select(F.col("id").alias(k), *[F.col(c).alias(f"{c}_{k}") for c in ("size", "rest", "stop", "wide")])
+    pairs = near.filter("b is not null").join(side("a"), "a").join(side("b"), "b")
+    rest = F.when(F.col("stop_a") < F.col("stop_b"), F.col("rest_a")).when(F.col("stop_a") > F.col("stop_b"), F.col("rest_b")).otherwise(F.greatest("rest_a", "rest_b"))
+    most = F.least(F.col("n") + F.least("wide_a", "wide_b") + rest, "size_a", "size_b")
+    p, q = threshold.numerator, threshold.denominator
+    return pairs.filter((F.col("least") == 0) | (most * (p + q) >= p * (F.col("size_a") + F.col("size_b")))).select("a", "b")
+
+
 def _block_links(base: DataFrame, profile: DataFrame, blocks: DataFrame, size: int, threshold: Fraction) -> DataFrame:
     """Verified links inside the blocks."""
     spark = base.sparkSession
