@@ -14,9 +14,10 @@ At scale the tree can't be one:
     that a sample found frequent last (which order is used changes no result).
     Representatives that share such a shingle are paired.  The number of prefix
     shingles that a pair shares and what is left after the prefix bound its
-    overlap, so pairs that share a passage only go here.  A shingle with more than
-    ``PAIRED`` owners chains them instead of pairing them all.  Connected
-    components of pairs and chains are the blocks: no link leaves a block.
+    overlap, so pairs that share a passage only go here.  The owners of a shingle
+    with more than ``PAIRED`` of them are not paired: a search from owner to owner
+    over the pairs that the same bound allows gives a forest of them.  Connected
+    components of all these pairs are the blocks: no link leaves a block.
 3.  The sets of each block with more than one member meet in one task, which
     builds the tree and joins.  Two members that are already connected needn't be
     compared, so a group of copies takes few comparisons and gives a forest of
@@ -229,10 +230,10 @@ def _join_parts(batches: Iterator[pa.RecordBatch], schema: pa.Schema, threshold:
 
 
 def _pairs(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by shingle and id to (a, b, n): pairs with the number of shingles they share here.
+    """Rows sorted by shingle and id to (a, b, n, shingle): pairs with the number of shingles they share here.
 
-    Owners of a shingle with more than PAIRED of them are chained (n = 0) and each
-    gets a row with a null b.  At most PAIRED + 1 rows are held between batches.
+    Owners of a shingle with more than PAIRED of them get a row each, with a null b
+    and the shingle.  At most PAIRED + 1 rows are held between batches.
     """
     none = np.zeros(0, np.int64)
     held_t, held_i, long = none, none, False
@@ -256,12 +257,11 @@ def _pairs(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.
             b.append(si[:-d][same])
         pairs, n = np.unique(np.stack([np.concatenate(a), np.concatenate(b)], 1), axis=0, return_counts=True) if a else (np.zeros((0, 2), np.int64), none)
         wt, wi = t[wide_row], i[wide_row]
-        same = wt[1:] == wt[:-1]
-        chain = np.unique(np.stack([wi[1:][same], wi[:-1][same]], 1), axis=0) if same.any() else np.zeros((0, 2), np.int64)
-        alone, many = np.unique(wi[first_told:], return_counts=True)
-        left = np.concatenate([pairs[:, 0], chain[:, 0], alone])
-        right = pa.array(np.concatenate([pairs[:, 1], chain[:, 1], alone]), mask=np.arange(len(left)) >= len(pairs) + len(chain))
-        return pa.RecordBatch.from_arrays([pa.array(left), right, pa.array(np.concatenate([n, np.zeros(len(chain), np.int64), many]))], schema=schema)
+        wt, wi = wt[first_told:], wi[first_told:]
+        left, lone = np.concatenate([pairs[:, 0], wi]), np.arange(len(pairs) + len(wi)) >= len(pairs)
+        right = pa.array(np.concatenate([pairs[:, 1], wi]), mask=lone)
+        shingle = pa.array(np.concatenate([pairs[:, 1], wt]), mask=~lone)
+        return pa.RecordBatch.from_arrays([pa.array(left), right, pa.array(np.concatenate([n, np.ones(len(wi), np.int64)])), shingle], schema=schema)
 
     for batch in batches:
         t, i = (batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 1))
@@ -283,6 +283,44 @@ def _pairs(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.
         yield cut(held_t, held_i, False, 0)
 
 
+def _forests(batches: Iterator[pa.RecordBatch], schema: pa.Schema, threshold: Fraction) -> Iterator[pa.RecordBatch]:
+    """Rows (shingle, id, size, rest, stop, wide) sorted by shingle: for each shingle, a forest of its owners' possible pairs."""
+    p, q = threshold.numerator, threshold.denominator
+    held: list[np.ndarray] = []
+
+    def solve() -> pa.RecordBatch:
+        _, ids, size, rest, stop, wide = np.concatenate(held, 1)
+        left, a, b = np.arange(len(ids)), [], []
+        todo: list[int] = []
+        while len(left):
+            if todo:
+                i = todo.pop()
+            else:
+                i, left = int(left[0]), left[1:]
+            own = np.where(stop[left] < stop[i], rest[left], np.where(stop[left] > stop[i], rest[i], np.maximum(rest[left], rest[i])))
+            most = np.minimum(np.minimum(wide[left], wide[i]) + own, np.minimum(size[left], size[i]))
+            near = most * (p + q) >= p * (size[left] + size[i])
+            found = left[near]
+            left = left[~near]
+            todo += found.tolist()
+            a.append(np.full(len(found), ids[i]))
+            b.append(ids[found])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x) if x else np.zeros(0, np.int64)) for x in (a, b)], schema=schema)
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = np.stack([c.to_numpy(zero_copy_only=False) for c in batch.columns])
+        cuts = [0, *(np.flatnonzero(rows[0][1:] != rows[0][:-1]) + 1).tolist(), rows.shape[1]]
+        for x, y in zip(cuts, cuts[1:], strict=False):
+            if held and held[-1][0, -1] != rows[0, x]:
+                yield solve()
+                held.clear()
+            held.append(rows[:, x:y])
+    if held:
+        yield solve()
+
+
 def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fraction = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_shingles, component_id): components of all links, by their least id."""
     spark = docs.sparkSession
@@ -325,10 +363,10 @@ def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fractio
     chosen = nonempty.groupBy(*kinds).agg(F.min(F.struct("id", "prefix")).alias("x")).select(F.col("x.id").alias("id"), F.explode("x.prefix").alias("shingle"))
     total = profile.agg(F.sum(F.size("prefix"))).first()[0] or 0
     wide = max(int(spark.conf.get("spark.sql.shuffle.partitions")), total // 1_000_000 + 1)
-    pair_schema = "a long, b long, n long"
+    pair_schema = "a long, b long, n long, shingle long"
     target = pa_schema(spark, pair_schema)
     near = chosen.select("shingle", "id").repartition(wide, "shingle").sortWithinPartitions("shingle", "id").mapInArrow(lambda it: _pairs(it, target), pair_schema)
-    near = checkpointed(near.groupBy("a", "b").agg(F.sum("n").alias("n"), F.min("n").alias("least")))
+    near = checkpointed(near.groupBy("a", "b", "shingle").agg(F.sum("n").alias("n")))
     blocks = components(_possible(near, nonempty.select("id", "n", "rest", "stop"), threshold))
     joined = _block_links(base, profile, blocks, size, threshold)
     found = components(joined)
@@ -340,20 +378,26 @@ def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fractio
 
 
 def _possible(near: DataFrame, sets: DataFrame, threshold: Fraction) -> DataFrame:
-    """Pairs whose shared prefix shingles leave the threshold within reach, and all chains.
+    """Pairs whose shared prefix shingles leave the threshold within reach.
 
     The set whose prefix ends first has no common shingle up to there that isn't
     in both prefixes, so its rest bounds the others.  Shingles with too many
-    owners to pair count as shared as far as both sets have such.
+    owners to pair count as shared as far as both sets have such; for pairs that
+    share only these there are the forests.
     """
-    wide = near.filter("b is null").select(F.col("a").alias("id"), F.col("n").alias("wide"))
+    wide = near.filter("b is null").groupBy(F.col("a").alias("id")).agg(F.sum("n").alias("wide"))
     info = sets.groupBy("id").agg(F.max("n").alias("size"), F.max("rest").alias("rest"), F.max("stop").alias("stop")).join(wide, "id", "left").fillna(0, ["wide"])
     side = lambda k: info.select(F.col("id").alias(k), *[F.col(c).alias(f"{c}_{k}") for c in ("size", "rest", "stop", "wide")])
     pairs = near.filter("b is not null").join(side("a"), "a").join(side("b"), "b")
     rest = F.when(F.col("stop_a") < F.col("stop_b"), F.col("rest_a")).when(F.col("stop_a") > F.col("stop_b"), F.col("rest_b")).otherwise(F.greatest("rest_a", "rest_b"))
     most = F.least(F.col("n") + F.least("wide_a", "wide_b") + rest, "size_a", "size_b")
     p, q = threshold.numerator, threshold.denominator
-    return pairs.filter((F.col("least") == 0) | (most * (p + q) >= p * (F.col("size_a") + F.col("size_b")))).select("a", "b")
+    possible = pairs.filter(most * (p + q) >= p * (F.col("size_a") + F.col("size_b"))).select("a", "b")
+    owners = near.filter("b is null").select("shingle", F.col("a").alias("id")).join(info, "id").select("shingle", "id", "size", "rest", "stop", "wide")
+    target = pa_schema(near.sparkSession, "a long, b long")
+    parts = int(near.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    forests = owners.repartition(parts, "shingle").sortWithinPartitions("shingle").mapInArrow(lambda it: _forests(it, target, threshold), "a long, b long")
+    return possible.unionByName(forests)
 
 
 def _block_links(base: DataFrame, profile: DataFrame, blocks: DataFrame, size: int, threshold: Fraction) -> DataFrame:
