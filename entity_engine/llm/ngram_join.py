@@ -44,7 +44,7 @@ from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import ship
@@ -449,12 +449,13 @@ def op5_ngram_join(docs: DataFrame) -> DataFrame:
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One document of each component stays, the one with the least id; of rows repeated under that id, one."""
-    best = similarity_components(docs, id_col=id_col, text_col=text_col).filter("doc_id = component_id or doc_id is null").select("doc_id").distinct()
+    """One document of each component stays, the one with the least id.
+
+    Rows repeated under one id count as one document, and one of them stays; rows
+    without an id all stay.
+    """
+    best = similarity_components(docs, id_col=id_col, text_col=text_col).filter("doc_id = component_id").select(F.col("doc_id").alias("k_id")).distinct()
     names = docs.columns
-    kept = docs.join(best.select(F.col("doc_id").alias("k_id")), F.col(id_col).cast("long").eqNullSafe(F.col("k_id")), "left_semi")
-    repeated = kept.groupBy(id_col).agg(F.count("*").alias("k_n")).filter("k_n > 1").select(F.col(id_col).alias("k_id"))
-    single = kept.join(repeated, F.col(id_col).eqNullSafe(F.col("k_id")), "left_anti")
-    again = kept.join(repeated, F.col(id_col).eqNullSafe(F.col("k_id")), "left_semi").filter(F.col(id_col).isNotNull()).dropDuplicates([id_col])
-    null_rows = kept.filter(F.col(id_col).isNull())
-    return single.filter(F.col(id_col).isNotNull()).unionByName(again).unionByName(null_rows).select(*names)
+    first = Window.partitionBy("k_id").orderBy(F.crc32(text_col))
+    kept = docs.join(best, F.col(id_col).cast("long") == F.col("k_id")).withColumn("k_row", F.row_number().over(first)).filter("k_row = 1")
+    return kept.select(*names).unionByName(docs.filter(F.col(id_col).isNull()))

@@ -8,15 +8,18 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .bpe_stream import op8_bpe_stream
 from .common import read
+from .decontaminate import op10_decontaminate
 from .language_id import op3_language_id
 from .ngram_join import op5_ngram_join
+from .pii import op6_personal_data
+from .quality_cnn import op9_quality_cnn
 from .quality_rules import op2_line_frequency
 from .secret_scan import op4_secret_scan
 from .sharding import op1_sharding
 from .token_counts import op7_token_counts
 
 #: Operators whose one input is the documents.
-ON_DOCUMENTS = (op1_sharding, op2_line_frequency, op3_language_id, op4_secret_scan, op5_ngram_join, op7_token_counts, op8_bpe_stream)
+ON_DOCUMENTS = (op1_sharding, op2_line_frequency, op3_language_id, op4_secret_scan, op5_ngram_join, op6_personal_data, op7_token_counts, op8_bpe_stream)
 
 
 def _on_documents(op: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
@@ -24,7 +27,10 @@ def _on_documents(op: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSessio
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: _on_documents(f) for f in ON_DOCUMENTS}
+    out = {f.__name__: _on_documents(f) for f in ON_DOCUMENTS}
+    out["op9_quality_cnn"] = lambda spark, sf_dir: op9_quality_cnn(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+    out["op10_decontaminate"] = lambda spark, sf_dir: op10_decontaminate(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+    return out
 
 
 def oracle_sql() -> dict[str, str]:
