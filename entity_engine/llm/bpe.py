@@ -20,7 +20,7 @@ from __future__ import annotations
 import json
 from functools import lru_cache
 
-STATE_LIMIT = 150_000
+STATE_LIMIT = 400_000
 #: A word's last symbol, where the vocabulary marks ends of words, is the byte plus this.
 LAST = 256
 
@@ -86,7 +86,6 @@ class Transducer:
         self.states = [first]
         self.numbers = {first: 0}
         self.moves: dict[int, tuple[int, tuple[int, ...]]] = {}
-        self.counts: dict[int, int] = {}
         self.tails: dict[int, tuple[int, ...]] = {0: ()}
         self.resets += 1
 
@@ -170,9 +169,7 @@ class Transducer:
             number = self.numbers[new] = len(self.states)
             self.states.append(new)
             self.tails[number] = rest[-1][1]
-        key = state << 9 | symbol
-        self.moves[key] = number, sent
-        self.counts[key] = number << 6 | len(sent)
+        self.moves[state << 9 | symbol] = number, sent
         return number, sent
 
     def encode(self, symbols: str) -> list[int]:
@@ -188,6 +185,44 @@ class Transducer:
         out += self.tails[state]
         return out
 
+
+class CountingTransducer(Transducer):
+    """The transducer with only the numbers of tokens on its transitions.
+
+    Of the tokens that wait, a state needs their number and the last one, so far
+    fewer states are told apart.
+    """
+
+    def _reset(self) -> None:
+        first = ("", ((0, 0, -1),))
+        self.states = [first]
+        self.numbers = {first: 0}
+        self.counts: dict[int, int] = {}
+        self.tails = [0]
+        self.resets += 1
+
+    def _compile(self, state: int, symbol: int) -> int:
+        held, waits = self.states[state]
+        text = held + chr(symbol)
+        n, made, ids = len(text), None, self.v.ids
+        for back, some, last in waits:
+            token = ids.get(text[n - back - 1 :])
+            if token is not None and self.whole(token) and (last < 0 or self.pair_stands(last, token)):
+                made = (0, some + 1, token)
+                break
+        if made is None:
+            raise ValueError("a symbol is not in the vocabulary")
+        live = [(back + 1, some, last) for back, some, last in waits if text[n - back - 1 :] in self.v.open] + [made]
+        sent = min(some for _, some, _ in live)
+        new = (text[n - live[0][0] :] if live[0][0] else "", tuple((back, some - sent, last) for back, some, last in live))
+        number = self.numbers.get(new)
+        if number is None:
+            number = self.numbers[new] = len(self.states)
+            self.states.append(new)
+            self.tails.append(new[1][-1][1])
+        step = self.counts[state << 9 | symbol] = number << 6 | sent
+        return step
+
     def run(self, symbols: str, state: int = 0) -> tuple[int, int]:
         """(state, tokens emitted) after ``symbols``."""
         counts, n = self.counts, 0
@@ -195,8 +230,7 @@ class Transducer:
             key = state << 9 | c
             step = counts.get(key)
             if step is None:
-                self._compile(state, c)
-                step = counts[key]
+                step = self._compile(state, c)
             state = step >> 6
             n += step & 63
         return state, n
@@ -207,7 +241,7 @@ class Transducer:
         if len(symbols) > 4 * ChunkMap.SIZE:
             return ChunkMap.total(self, symbols)
         state, n = self.run(symbols)
-        return n + len(self.tails[state])
+        return n + self.tails[state]
 
 
 class ChunkMap:
@@ -215,7 +249,7 @@ class ChunkMap:
 
     SIZE = 2048
 
-    def __init__(self, machine: Transducer, parts: tuple[str, ...] = (), pair: tuple[ChunkMap, ChunkMap] | None = None):
+    def __init__(self, machine: CountingTransducer, parts: tuple[str, ...] = (), pair: tuple[ChunkMap, ChunkMap] | None = None):
         self.machine, self.parts, self.pair = machine, parts, pair
         self.known: dict[int, tuple[int, int]] = {}
 
@@ -244,10 +278,10 @@ class ChunkMap:
         return maps
 
     @classmethod
-    def total(cls, machine: Transducer, symbols: str) -> int:
+    def total(cls, machine: CountingTransducer, symbols: str) -> int:
         maps = [cls(machine, (symbols[k : k + cls.SIZE],)) for k in range(0, len(symbols), cls.SIZE)]
         # a chunk's likely first state is what the end of the chunk before leads to
         for k, m in enumerate(maps):
             m(machine.run(symbols[max(0, k * cls.SIZE - 64) : k * cls.SIZE])[0])
         state, n = cls.scan(maps)[-1](0)
-        return n + len(machine.tails[state])
+        return n + machine.tails[state]

@@ -25,9 +25,9 @@ from pyspark.sql import functions as F
 
 from .bpe import Transducer, Vocabulary
 from .common import map_arrow
-from .token_counts import PATTERN, WHITE
+from .token_counts import PATTERN, WHITE, Finder
 
-CACHE = 300_000
+CACHE = 500_000
 #: Fixed value: the pattern of pre-tokens in files that mark ends of words.
 WORD_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}]+|[\p{{N}}]|[^{WHITE}\p{{L}}\p{{N}}]+"
 
@@ -61,10 +61,12 @@ class Encoder:
         self.machine = Transducer(Vocabulary(path))
         self.v = self.machine.v
         self.folds = bool(self.v.spec.get("normalizer"))
-        self.find = regex.compile(WORD_PATTERN if self.v.suffix else PATTERN).findall
+        self.find = Finder(WORD_PATTERN if self.v.suffix else PATTERN)
         self.special = sorted(self.v.special, key=len, reverse=True)
         self.cut = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
         self.known: dict[str, tuple[bytes, str]] = {}
+        self.plain = not self.v.spec.get("decoder")
+        self.packed = {i: struct.pack("<I", i) for i in self.v.names}
 
     def normal(self, text: str) -> str:
         if not self.folds:
@@ -110,16 +112,16 @@ class Encoder:
                 got = [known[w] for w in words]
             ids += [g[0] for g in got]
             texts += [g[1] for g in got]
-        if self.v.spec.get("decoder"):
+        if not self.plain:
             raw = b"".join(ids)
             d = Decoder(self.v)
             return raw, "".join(map(d.push, struct.unpack(f"<{len(raw) // 4}I", raw))) + d.close()
         return b"".join(ids), " ".join(texts)
 
     def _word(self, word: str) -> tuple[bytes, str]:
+        """Ids and, without a byte-level decoder, the decoded tokens of one pre-token."""
         ids = self.machine.encode(self.v.word(word.encode("utf-8", "surrogatepass")))
-        d = Decoder(self.v)
-        return struct.pack(f"<{len(ids)}I", *ids), "".join(map(d.push, ids)) + d.close()
+        return b"".join([self.packed[i] for i in ids]), " ".join([self.v.names[i] for i in ids]) if self.plain else ""
 
 
 _READY: dict[str, Encoder] = {}

@@ -12,26 +12,51 @@ counted whole; repeated rows are counted alike; no documents give no rows.
 
 from __future__ import annotations
 
+import re
+import unicodedata
+
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import Transducer, Vocabulary
+from .bpe import CountingTransducer, Vocabulary
 from .common import map_arrow
 
 CACHE = 400_000
 #: The pre-tokenizer's pattern and the Unicode white space.
 WHITE = r"\t-\r \x85\xa0  -     　"
-PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?\p{{L}}+| ?\p{{N}}+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
+PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[\p{{L}}]+| ?[\p{{N}}]+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
+
+
+class Finder:
+    """All matches of a pattern with Unicode classes; texts of Latin-1 only go by a quicker one with the classes spelled out."""
+
+    def __init__(self, pattern: str):
+        import regex
+
+        latin = {k: "".join(re.escape(chr(c)) for c in range(256) if unicodedata.category(chr(c))[0] == k) for k in "LN"}
+        quick = pattern.replace(WHITE, r"\t-\r \x85\xa0")
+        for k, members in latin.items():
+            quick = quick.replace(f"\\p{{{k}}}", members)
+        self.quick = re.compile(quick).findall
+        self.full = regex.compile(pattern).findall
+
+    def __call__(self, text: str) -> list[str]:
+        if not text.isascii():
+            try:
+                text.encode("latin-1")
+            except UnicodeEncodeError:
+                return self.full(text)
+        return self.quick(text)
 
 
 class Counter:
     def __init__(self, path: str):
         import regex
 
-        self.machine = Transducer(Vocabulary(path))
+        self.machine = CountingTransducer(Vocabulary(path))
         self.v = self.machine.v
-        self.find = regex.compile(PATTERN).findall
+        self.find = Finder(PATTERN)
         special = sorted(self.v.special, key=len, reverse=True)
         self.special = special
         self.cut = regex.compile("|".join(map(regex.escape, special))) if special else None
