@@ -24,10 +24,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import Transducer, Vocabulary
-from .common import map_arrow
+from .common import held, map_arrow
 from .token_counts import PATTERN, WHITE, Finder
 
-CACHE = 500_000
+CACHE = 400_000
 #: Fixed value: the pattern of pre-tokens in files that mark ends of words.
 WORD_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}]+|[\p{{N}}]|[^{WHITE}\p{{L}}\p{{N}}]+"
 
@@ -124,13 +124,9 @@ class Encoder:
         return b"".join([self.packed[i] for i in ids]), " ".join([self.v.names[i] for i in ids]) if self.plain else ""
 
 
-_READY: dict[str, Encoder] = {}
-
-
 def encoder(path: str) -> Encoder:
-    if path not in _READY:
-        _READY[path] = Encoder(path)
-    return _READY[path]
+    """An encoder, kept in a worker process."""
+    return held(("encoder", path), lambda: Encoder(path))
 
 
 def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", keep: bool = True) -> DataFrame:
@@ -147,7 +143,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
         return out
 
     more = ", ids array<int>, decoded string" if keep else ""
-    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=512)
+    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=512, keeps=("encoder", path))
 
 
 def op8_bpe_stream(docs: DataFrame) -> DataFrame:

@@ -33,9 +33,23 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str, rows: int = 2048) -> DataFrame:
+#: What a worker process keeps between tasks: one operator's tables.
+_HELD: dict[object, object] = {}
+
+
+def held(key: object, make: Callable[[], object]) -> object:
+    """``make()``, kept in this worker until another operator's task runs in it."""
+    if key not in _HELD:
+        _HELD.clear()
+        _HELD[key] = make()
+    return _HELD[key]
+
+
+def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str, rows: int = 2048, keeps: object = None) -> DataFrame:
     """Apply ``fn`` to record batches of at most ``rows`` rows.
 
+    keeps: the key of what ``fn`` holds in the worker; anything else held there is let go.
+
     ``fn`` returns a dict of columns, in the order of ``schema``; the columns may
     have another length than the batch.
     """
@@ -43,6 +57,8 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str,
     target = pa_schema(df.sparkSession, schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if keeps not in _HELD:
+            _HELD.clear()
         for batch in batches:
             for at in range(0, batch.num_rows, rows):
                 out = fn(batch.slice(at, rows))

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow
+from .common import held, map_arrow
 
 SAMPLES = 64
 PIECE = 4096
@@ -89,26 +89,21 @@ class Classifier:
         return self.names[sizes.index(best)], score, second - best >= MARGIN * best
 
 
-_READY: dict[int, Classifier] = {}
-
-
 def identify(docs: DataFrame, training: dict[str, bytes], id_col: str = "doc_id", text_col: str = "text", also: tuple[str, ...] = ()) -> DataFrame:
     """(doc_id, *also, lang_pred, score, sure) for every document."""
     shared = docs.sparkSession.sparkContext.broadcast(training)
-    key = hash(tuple(sorted(training.items())))
+    key = ("languages", hash(tuple(sorted(training.items()))))
     names = ["doc_id", *also, "text"]
     kinds = dict(docs.dtypes)
 
     def fn(batch: pa.RecordBatch) -> dict:
-        if key not in _READY:
-            _READY.clear()
-            _READY[key] = Classifier(shared.value)
-        got = [_READY[key].classify(t) for t in batch.column("text").to_pylist()]
+        classifier = held(key, lambda: Classifier(shared.value))
+        got = [classifier.classify(t) for t in batch.column("text").to_pylist()]
         return {n: batch.column(n) for n in names[:-1]} | {"lang_pred": [g[0] for g in got], "score": [g[1] for g in got], "sure": [g[2] for g in got]}
 
     chosen = docs.select(F.col(id_col).alias("doc_id"), *also, F.col(text_col).alias("text"))
     schema = ", ".join(f"{n} {kinds[n if n != 'doc_id' else id_col]}" for n in names[:-1])
-    return map_arrow(chosen, fn, f"{schema}, lang_pred string, score double, sure boolean")
+    return map_arrow(chosen, fn, f"{schema}, lang_pred string, score double, sure boolean", keeps=key)
 
 
 def held_out(id_col: str = "doc_id"):

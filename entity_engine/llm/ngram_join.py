@@ -112,7 +112,7 @@ def frequent_shingles(docs: DataFrame, size: int) -> np.ndarray:
     def fn(batch: pa.RecordBatch) -> dict:
         return {"shingle": pa.array(tn.signed(shingle_sets(batch.column(0), size)[0]))}
 
-    rows = map_arrow(sample, fn, "shingle long").groupBy("shingle").count().filter("count >= 3").orderBy(F.desc("count"), "shingle").limit(FREQUENT).collect()
+    rows = map_arrow(sample, fn, "shingle long", rows=512).groupBy("shingle").count().filter("count >= 3").orderBy(F.desc("count"), "shingle").limit(FREQUENT).collect()
     return np.sort(np.array([r.shingle for r in rows], np.int64).view(np.uint64))
 
 
@@ -357,7 +357,7 @@ def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fractio
             "prefix": pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(take)]).astype(np.int32)), pa.array(tn.signed(sets[order][keep]))),
         }
 
-    profile = checkpointed(map_arrow(base, prefixes, "id long, n long, s1 long, s2 long, rest long, stop long, prefix array<long>"))
+    profile = checkpointed(map_arrow(base, prefixes, "id long, n long, s1 long, s2 long, rest long, stop long, prefix array<long>", rows=512))
     kinds = ["s1", "s2", "n"]
     nonempty = profile.filter("n > 0 and id is not null")
     chosen = nonempty.groupBy(*kinds).agg(F.min(F.struct("id", "prefix")).alias("x")).select(F.col("x.id").alias("id"), F.explode("x.prefix").alias("shingle"))

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .automata import Automaton, Scanner
-from .common import map_arrow
+from .common import held, map_arrow
 
 
 @dataclass(frozen=True)
@@ -85,15 +85,9 @@ def long_enough(kind: str, match: bytes) -> bool:
     return len(match) >= LEAST.get(kind, 0)
 
 
-_READY: dict[str, Secrets] = {}
-
-
 def engine(extra: bool = True) -> Secrets:
-    """The compiled rules; one to a worker process."""
-    key = "all" if extra else "base"
-    if key not in _READY:
-        _READY[key] = Secrets(BASE + MORE if extra else BASE)
-    return _READY[key]
+    """The compiled rules; kept in a worker process."""
+    return held(("secrets", extra), lambda: Secrets(BASE + MORE if extra else BASE))
 
 
 def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -105,7 +99,7 @@ def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         spans = e.spans([t or "" for t in batch.column("text").to_pylist()])
         return {"doc_id": batch.column("doc_id"), "found": [[{"kind": e.rules[k].kind, "start": s, "end": z} for s, k, z in x] for x in spans]}
 
-    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, found array<struct<kind string, start int, end int>>")
+    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, found array<struct<kind string, start int, end int>>", keeps=("secrets", True))
 
 
 def digest_columns(found: DataFrame, base: list[str]) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import CountingTransducer, Vocabulary
-from .common import map_arrow
+from .common import held, map_arrow
 
 CACHE = 400_000
 #: The pre-tokenizer's pattern and the Unicode white space.
@@ -80,13 +80,9 @@ class Counter:
             return sum(map(known.__getitem__, words))
 
 
-_READY: dict[str, Counter] = {}
-
-
 def counter(path: str) -> Counter:
-    if path not in _READY:
-        _READY[path] = Counter(path)
-    return _READY[path]
+    """A counter, kept in a worker process."""
+    return held(("counter", path), lambda: Counter(path))
 
 
 def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -97,7 +93,7 @@ def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
         count = counter(path).count
         return {"doc_id": batch.column(0), "n_bytes": batch.column(1), "n_tokens": [count(t) if t else 0 for t in batch.column(2).to_pylist()]}
 
-    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_bytes long, n_tokens long")
+    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_bytes long, n_tokens long", keeps=("counter", path))
 
 
 def op7_token_counts(docs: DataFrame, limit: int = 512) -> DataFrame:
