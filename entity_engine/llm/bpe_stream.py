@@ -27,7 +27,7 @@ from .bpe import Transducer, Vocabulary
 from .common import held, map_arrow
 from .token_counts import PATTERN, WHITE, Finder
 
-CACHE = 400_000
+CACHE = 250_000
 #: Fixed value: the pattern of pre-tokens in files that mark ends of words.
 WORD_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}]+|[\p{{N}}]|[^{WHITE}\p{{L}}\p{{N}}]+"
 

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 from collections.abc import Callable, Iterator
 
@@ -37,10 +40,19 @@ def checkpointed(df: DataFrame) -> DataFrame:
 _HELD: dict[object, object] = {}
 
 
+def let_go() -> None:
+    """Give unused memory back to the system, so that idle tables of a worker don't count against the next stage."""
+    _HELD.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def held(key: object, make: Callable[[], object]) -> object:
     """``make()``, kept in this worker until another operator's task runs in it."""
     if key not in _HELD:
-        _HELD.clear()
+        let_go()
         _HELD[key] = make()
     return _HELD[key]
 
@@ -58,7 +70,7 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if keeps not in _HELD:
-            _HELD.clear()
+            let_go()
         for batch in batches:
             for at in range(0, batch.num_rows, rows):
                 out = fn(batch.slice(at, rows))

@@ -49,7 +49,7 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship
 from . import textnum as tn
-from .common import checkpointed, map_arrow, pa_schema
+from .common import checkpointed, let_go, map_arrow, pa_schema
 from .graph import components
 
 WORDS = 5
@@ -214,6 +214,7 @@ def _join_parts(batches: Iterator[pa.RecordBatch], schema: pa.Schema, threshold:
         b = number[[y for _, y in links]] if links else np.zeros(0, np.int64)
         return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
 
+    let_go()
     for batch in batches:
         keys = batch.column("part").to_numpy(zero_copy_only=False)
         cuts = [0, *(np.flatnonzero(keys[1:] != keys[:-1]) + 1).tolist(), len(keys)]
@@ -263,6 +264,7 @@ def _pairs(batches: Iterator[pa.RecordBatch], schema: pa.Schema) -> Iterator[pa.
         shingle = pa.array(np.concatenate([pairs[:, 1], wt]), mask=~lone)
         return pa.RecordBatch.from_arrays([pa.array(left), right, pa.array(np.concatenate([n, np.ones(len(wi), np.int64)])), shingle], schema=schema)
 
+    let_go()
     for batch in batches:
         t, i = (batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 1))
         if not len(t):
@@ -307,6 +309,7 @@ def _forests(batches: Iterator[pa.RecordBatch], schema: pa.Schema, threshold: Fr
             b.append(ids[found])
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x) if x else np.zeros(0, np.int64)) for x in (a, b)], schema=schema)
 
+    let_go()
     for batch in batches:
         if not batch.num_rows:
             continue

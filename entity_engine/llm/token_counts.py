@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from .bpe import CountingTransducer, Vocabulary
 from .common import held, map_arrow
 
-CACHE = 400_000
+CACHE = 300_000
 #: The pre-tokenizer's pattern and the Unicode white space.
 WHITE = r"\t-\r \x85\xa0  -     　"
 PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[\p{{L}}]+| ?[\p{{N}}]+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
