@@ -19,6 +19,7 @@ import struct
 import unicodedata
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -130,20 +131,22 @@ def encoder(path: str) -> Encoder:
 
 
 def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", keep: bool = True) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256), and with ``keep`` the ids and the decoded text."""
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256), and with ``keep`` the ids."""
     chosen = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     sha = lambda b: hashlib.sha256(b).hexdigest()
 
     def fn(batch: pa.RecordBatch) -> dict:
         coder = encoder(path)
         got = [coder.digest(t or "") for t in batch.column("text").to_pylist()]
-        out = {"doc_id": batch.column("doc_id"), "n_tokens": [len(i) // 4 for i, _ in got], "ids_sha256": [sha(i) for i, _ in got], "decoded_sha256": [sha(d.encode("utf-8", "surrogatepass")) for _, d in got]}
+        counts = np.array([len(i) // 4 for i, _ in got], np.int64)
+        out = {"doc_id": batch.column("doc_id"), "n_tokens": counts, "ids_sha256": [sha(i) for i, _ in got], "decoded_sha256": [sha(d.encode("utf-8", "surrogatepass")) for _, d in got]}
         if keep:
-            out |= {"ids": [list(struct.unpack(f"<{len(i) // 4}I", i)) for i, _ in got], "decoded": [d for _, d in got]}
+            flat = np.frombuffer(b"".join(i for i, _ in got), "<i4")
+            out["ids"] = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)), pa.array(flat))
         return out
 
-    more = ", ids array<int>, decoded string" if keep else ""
-    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=512, keeps=("encoder", path))
+    more = ", ids array<int>" if keep else ""
+    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=256, keeps=("encoder", path))
 
 
 def op8_bpe_stream(docs: DataFrame) -> DataFrame:

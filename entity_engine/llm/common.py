@@ -36,6 +36,7 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 #: What a worker process keeps between tasks: one operator's tables.
 _HELD: dict[object, object] = {}
 
@@ -66,6 +67,8 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str,
     have another length than the batch.
     """
     ship(df.sparkSession)
+    if int(df.sparkSession.conf.get(BATCH_ROWS)) > 1024:
+        df.sparkSession.conf.set(BATCH_ROWS, "1024")  # texts are long; a batch is held several times over
     target = pa_schema(df.sparkSession, schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
