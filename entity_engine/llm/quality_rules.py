@@ -46,6 +46,8 @@ PROFILE = f"{FIGURES}, line_hash array<long>, line_words array<int>, sketch long
 
 def lines_of(data: np.ndarray, off: np.ndarray, w: tn.Words) -> tuple[np.ndarray, ...]:
     """Lines with a word: byte range, text, first word and the word after the last."""
+    if not len(w.start):
+        return (np.zeros(0, np.int64),) * 5
     stop = np.flatnonzero(data == 10)
     start = np.unique(np.concatenate([off[:-1], stop + 1]))
     start = start[start < len(data)]

@@ -1,7 +1,7 @@
 """Sharding on a consistent-hash ring with virtual nodes and bounded loads.
 
-Every shard owns ``vnodes`` points of the ring; a point rules the arc that ends
-at it.  A document falls on the ring at the hash of its id, and its arc's shard
+Every shard owns ``vnodes`` points of the ring, whatever the other shards are; a
+point rules the arc that ends at it.  A document falls on the ring at the hash of its id, and its arc's shard
 takes it while the shard has room.  What overflows a full shard goes on clockwise
 to the next point whose shard has room.  The room of all shards together is never
 less than the number of documents, so everything finds a place:
@@ -41,7 +41,7 @@ def ring_position(value: Column) -> Column:
 def ring(spark: SparkSession, shards: int, vnodes: int) -> DataFrame:
     """(arc, pos, shard, after): points in ring order and the shards in order of first appearance from each."""
     points = spark.range(shards * vnodes, numPartitions=1).select(
-        (F.col("id") % shards).cast("int").alias("shard"), ring_position(F.concat(F.lit("point "), F.col("id").cast("string"))).alias("pos")
+        F.floor(F.col("id") / vnodes).cast("int").alias("shard"), ring_position(F.concat_ws(" ", F.lit("point"), F.floor(F.col("id") / vnodes), F.col("id") % vnodes)).alias("pos")
     )
     whole = points.agg(F.array_sort(F.collect_list(F.struct("pos", "shard"))).alias("p"))
     names = F.transform("p", lambda x: x["shard"])
