@@ -20,7 +20,7 @@ from __future__ import annotations
 import json
 from functools import lru_cache
 
-STATE_LIMIT = 250_000
+STATE_LIMIT = 350_000
 #: A word's last symbol, where the vocabulary marks ends of words, is the byte plus this.
 LAST = 256
 

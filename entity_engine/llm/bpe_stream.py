@@ -28,7 +28,7 @@ from .bpe import Transducer, Vocabulary
 from .common import held, map_arrow
 from .token_counts import PATTERN, WHITE, Finder
 
-CACHE = 250_000
+CACHE = 350_000
 #: Fixed value: the pattern of pre-tokens in files that mark ends of words.
 WORD_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}]+|[\p{{N}}]|[^{WHITE}\p{{L}}\p{{N}}]+"
 
@@ -106,11 +106,11 @@ class Encoder:
             try:
                 got = [known[w] for w in words]
             except KeyError:
-                if len(known) > CACHE:
-                    known.clear()
+                # once full the cache stays as it is: it has the frequent words
+                more = known if len(known) < CACHE else {}
                 for w in {w for w in words if w not in known}:
-                    known[w] = self._word(w)
-                got = [known[w] for w in words]
+                    more[w] = self._word(w)
+                got = [known[w] for w in words] if more is known else [known.get(w) or more[w] for w in words]
             ids += [g[0] for g in got]
             texts += [g[1] for g in got]
         if not self.plain:

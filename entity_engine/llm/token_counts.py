@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from .bpe import CountingTransducer, Vocabulary
 from .common import held, map_arrow
 
-CACHE = 300_000
+CACHE = 350_000
 #: The pre-tokenizer's pattern and the Unicode white space.
 WHITE = r"\t-\r \x85\xa0  -     　"
 PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[\p{{L}}]+| ?[\p{{N}}]+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
@@ -73,11 +73,11 @@ class Counter:
         try:
             return sum(map(known.__getitem__, words))
         except KeyError:
-            if len(known) > CACHE:
-                known.clear()
+            # once full the cache stays as it is: it has the frequent words
+            more = known if len(known) < CACHE else {}
             for w in {w for w in words if w not in known}:
-                known[w] = self.machine.count(self.v.word(w.encode("utf-8", "surrogatepass")))
-            return sum(map(known.__getitem__, words))
+                more[w] = self.machine.count(self.v.word(w.encode("utf-8", "surrogatepass")))
+            return sum(map(known.__getitem__, words)) if more is known else sum([known.get(w) or more[w] for w in words])
 
 
 def counter(path: str) -> Counter:
