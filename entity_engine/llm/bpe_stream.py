@@ -130,8 +130,12 @@ def encoder(path: str) -> Encoder:
     return held(("encoder", path), lambda: Encoder(path))
 
 
-def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", keep: bool = True) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256), and with ``keep`` the ids."""
+def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", keep: bool = True, between_tasks: bool = True) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256), and with ``keep`` the ids.
+
+    between_tasks: a worker keeps the transducer for its next task, which saves time
+    and takes memory.
+    """
     chosen = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     sha = lambda b: hashlib.sha256(b).hexdigest()
 
@@ -146,7 +150,7 @@ def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_co
         return out
 
     more = ", ids array<int>" if keep else ""
-    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=256, keeps=("encoder", path))
+    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=256, keeps=("encoder", path) if between_tasks else None)
 
 
 def op8_bpe_stream(docs: DataFrame) -> DataFrame:

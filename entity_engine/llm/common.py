@@ -50,6 +50,12 @@ def let_go() -> None:
         ctypes.CDLL(None).malloc_trim(0)
 
 
+def keep_only(key: object) -> None:
+    """Let go of everything, unless what is held is of this key.  (By name: a nested function would take a copy of the table along.)"""
+    if key not in _HELD:
+        let_go()
+
+
 def held(key: object, make: Callable[[], object]) -> object:
     """``make()``, kept in this worker until another operator's task runs in it."""
     if key not in _HELD:
@@ -72,8 +78,7 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str,
     target = pa_schema(df.sparkSession, schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if keeps not in _HELD:
-            let_go()
+        keep_only(keeps)
         for batch in batches:
             for at in range(0, batch.num_rows, rows):
                 out = fn(batch.slice(at, rows))
