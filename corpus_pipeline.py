@@ -42,7 +42,7 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of each document, with the digests of the ids and of the text they decode to."""
-    return encode_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return encode_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), between_tasks=False)
 
 
 STAGES = [
