@@ -25,17 +25,17 @@ def clustering_terms(tokenized: DataFrame, fold: bool = True) -> DataFrame:
     return tokenized.select("doc_id", F.transform("toks", lambda t: fold_numeric(t) if fold else F.lower(t)).alias("terms"))
 
 
-def neighbour_counts(terms: DataFrame, xs: DataFrame | None = None, ys: DataFrame | None = None) -> DataFrame:
-    """(x, side, y, n): how often y stands left (L) or right (R) of x, from the arrays, without a shuffle before the counts."""
+def neighbour_counts(terms: DataFrame, xs: DataFrame | None = None, ys: DataFrame | None = None, keys: tuple[str, ...] = ()) -> DataFrame:
+    """(keys, x, side, y, n): how often y stands left (L) or right (R) of x, from the arrays, without a shuffle before the counts."""
     size = F.size("terms")
     pair = F.arrays_zip(F.slice("terms", 1, F.greatest(size - 1, F.lit(0))).alias("a"), F.slice("terms", 2, F.greatest(size - 1, F.lit(0))).alias("b"))
-    both = terms.filter(size > 1).select(F.explode(pair).alias("p")).select(F.col("p.a").alias("a"), F.col("p.b").alias("b"))
-    rows = both.select(F.explode(F.array(F.struct(F.col("a").alias("x"), F.lit("R").alias("side"), F.col("b").alias("y")), F.struct(F.col("b").alias("x"), F.lit("L").alias("side"), F.col("a").alias("y")))).alias("r")).select("r.*")
+    both = terms.filter(size > 1).select(*keys, F.explode(pair).alias("p")).select(*keys, F.col("p.a").alias("a"), F.col("p.b").alias("b"))
+    rows = both.select(*keys, F.explode(F.array(F.struct(F.col("a").alias("x"), F.lit("R").alias("side"), F.col("b").alias("y")), F.struct(F.col("b").alias("x"), F.lit("L").alias("side"), F.col("a").alias("y")))).alias("r")).select(*keys, "r.*")
     if xs is not None:
         rows = rows.join(F.broadcast(xs.select(F.col("term").alias("x"))), "x", "left_semi")
     if ys is not None:
         rows = rows.join(F.broadcast(ys.select(F.col("term").alias("y"))), "y", "left_semi")
-    return rows.groupBy("x", "side", "y").agg(F.count("*").alias("n"))
+    return rows.groupBy(*keys, "x", "side", "y").agg(F.count("*").alias("n"))
 
 
 def entropy(counts: DataFrame, n: str = "n") -> DataFrame:

@@ -257,11 +257,6 @@ def q51_session_windows(spark, sf_dir):
     return s.groupBy("events").agg(F.count("*").alias("sessions"))
 
 
-def q47_language_mi(spark, sf_dir):
-    t = tokenize(docs(spark, sf_dir)).join(docs(spark, sf_dir, "lang").select("doc_id", "lang"), "doc_id")
-    return t.groupBy("lang").agg(F.sum(F.size("toks")).alias("tokens"), F.count("*").alias("docs"))
-
-
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """PERSON in the ledger notes: train on one part, extract from all."""
     model, lengths, _ = learned(spark, sf_dir, fields=("PERSON",))
@@ -309,12 +304,9 @@ ORACLE: dict[str, str] = {
     "q21_detector_match": f"with {GAPS} select y, count(*) as n from gp where l2='mr' and l1='.' and regexp_matches(raw, '^\\p{{Lu}}') group by y",
     "q23_first_round_scores": f"with {GAPS}, b as (select count(*)::double as b from gp), s as (select l1, sum(case when y then 1 else 0 end)::double as np, sum(case when y then 0 else 1 end)::double as nn from gp where l1 is not null group by 1) select l1 as element, round(sqrt(np/b)-sqrt(nn/b),6) as score, round(0.5*ln((np/b+0.5/b)/(nn/b+0.5/b)),6) as conf from s, b where np>0",
     "q29_overlap_one_shot": f"with {FIXED} select field, count(*) as n from fx a where not exists (select 1 from fx o where o.doc_id=a.doc_id and a.start<o.start+o.len and o.start<a.start+a.len and (o.conf, o.len, -o.start, o.field) > (a.conf, a.len, -a.start, a.field)) group by 1",
-    "q34_name_sequence_probe": None,
     "q35_exact_score": f"with {EXACT} select field, tp, fp, fn, round(coalesce(tp/nullif(tp+fp,0),0),9) as p, round(coalesce(tp/nullif(tp+fn,0),0),9) as r, round(case when tp>0 then 2*tp/(2*tp+fp+fn) else 0 end,9) as f1 from sc",
     "q37_rollup_all": f"with {EXACT} select coalesce(field,'ALL') as field, cast(sum(tp) as bigint) as tp, cast(sum(fp) as bigint) as fp, cast(sum(fn) as bigint) as fn from sc group by rollup(field)",
     "q38_confusion": f"with {FIXED} select g.field as gold, p.field as predicted, count(*) as n from fx p join gold g on p.doc_id=g.doc_id and p.start<g.start+g.len and g.start<p.start+p.len group by 1,2",
-    "q47_language_mi": f"with toks as (select doc_id, lang, len(regexp_extract_all(coalesce(text,''), '{ledger.TOKEN}')) as k from documents) select lang, cast(sum(k) as bigint) as tokens, count(*) as docs from toks group by 1",
     "q50_cube_lang_source": "select lang, source, count(*) as n, cast(sum(length(text)) as bigint) as chars from documents group by cube(lang, source)",
     "q51_session_windows": "with e as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) < interval 6 hour then 0 else 1 end as new from events), s as (select user_id, sum(new) over (partition by user_id order by ts rows unbounded preceding) as k from e) select events, count(*) as sessions from (select user_id, k, count(*) as events from s group by 1,2) group by 1",
 }
-ORACLE = {k: v for k, v in ORACLE.items() if v}
