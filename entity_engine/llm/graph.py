@@ -13,15 +13,18 @@ def components(edges: DataFrame) -> DataFrame:
 
     Each round ties every node's greater neighbours to the least one around it,
     then its lesser neighbours; the edges never grow in number and end as stars.
-    Rounds are written to the checkpoint folder, so the plan stays short.
+    Rounds are written to the checkpoint folder, so the plan stays short.  So are the
+    least neighbours: both sides of the joins then come straight from a shuffle, and
+    Spark may split the edges of a star's centre over tasks.
     """
     now = checkpointed(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     mark = None
     while True:
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
+        least = checkpointed(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m")))
         large = both.filter("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
+        large = checkpointed(large)
+        low = checkpointed(large.groupBy("a").agg(F.min("b").alias("m")))
         small = large.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b").unionByName(low.select("a", F.col("m").alias("b"))).distinct()
         now = checkpointed(small)
         seen = now.agg(F.count("*").alias("n"), F.sum(F.pmod(F.xxhash64("a", "b"), F.lit(1 << 30))).alias("s")).first()
