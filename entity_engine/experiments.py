@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from . import workloads as W
 from .functions import wildcards
 from .functions.tokens import fold_numeric, tokenize, tokens_of
-from .operators import baselines, clustering, distributed, evaluate, extractor, pairing
+from .operators import asof, baselines, bootstrap, clustering, distributed, evaluate, extractor, pairing
 from .operators.boosting import PRESETS, BoostConfig, confidence_column
 from .plans import ledger
 from .plans.lineage import folder
@@ -149,8 +149,8 @@ def _run(train: DataFrame, test: DataFrame, fields: tuple[str, ...], cfg: BoostC
 
 
 def q52_page_fields(spark, sf_dir):
-    """Title and heading of pages by learned boundaries; 40 pages train, 60 test."""
-    p = _ranked(spark.read.parquet(f"{sf_dir}/pages.parquet").select(F.col("page_id").alias("doc_id"), "html", "page_id")).filter("r <= 100")
+    """Title and heading of pages by learned boundaries; 40 pages train, all others test."""
+    p = _ranked(spark.read.parquet(f"{sf_dir}/pages.parquet").select(F.col("page_id").alias("doc_id"), "html", "page_id"))
     data = extractor.annotated(tokenize(p, text_col="html"), pages.field_spans(p)).join(p.select("doc_id", "r"), "doc_id")
     return evaluate.prf(_run(data.filter("r <= 40"), data.filter("r > 40"), tuple(pages.FIELDS), BoostConfig(rounds=8, lookahead=1)))
 
@@ -160,13 +160,13 @@ def _annotated(spark, sf_dir):
 
 
 def q45_drift(spark, sf_dir):
-    """Trained on notes before 1999: scores on held-out notes of that time and of later years."""
+    """Trained on notes before 1999: scores on all other notes of that time and on all of later years."""
     era = F.when(F.year("o_orderdate") < 1999, "same").otherwise("later")
     ranked = _ranked(ledger.notes(spark, sf_dir).select("doc_id", era.alias("era")), ["era"])
     data = _annotated(spark, sf_dir).join(ranked, "doc_id")
     fields, out = ("PERSON", "DATE"), None
     train = data.filter("era = 'same' and r <= 318")
-    for name, test in (("same", data.filter("era = 'same' and r > 318 and r <= 378")), ("later", data.filter("era = 'later' and r <= 60"))):
+    for name, test in (("same", data.filter("era = 'same' and r > 318")), ("later", data.filter("era = 'later'"))):
         s = evaluate.prf(_run(train, test, fields, PRESETS["ci"])).withColumn("era", F.lit(name))
         out = s if out is None else out.unionByName(s)
     return out
@@ -240,6 +240,28 @@ def q58_stream_windows(spark, sf_dir):
     return spark.read.parquet(f"{out}/rows").withColumn("start", F.col("start").cast("timestamp_ntz"))
 
 
+def q59_asof_events(spark, sf_dir):
+    """Each purchase with the last click of its user up to then."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts", "user_id", "event_type")
+    kind = lambda k: e.filter(F.col("event_type") == k).drop("event_type")
+    return asof.as_of(kind("purchase"), kind("click"), "user_id", "ts", ["event_id"], "event_id").select("event_id", "user_id", "last_event_id")
+
+
+def q60_bootstrap(spark, sf_dir):
+    """PERSON from the strings of six notes: size of the list by round, and the scores of its lookup in all notes."""
+    data = _annotated(spark, sf_dir).persist()
+    gold = data.select("doc_id", F.inline("spans")).filter("field = 'PERSON'")
+    first = data.filter("exists(spans, s -> s.field = 'PERSON')").orderBy(F.md5(F.col("doc_id").cast("string")), "doc_id").limit(6)
+    seeds = first.select("toks", F.inline("spans")).filter("field = 'PERSON'").select("field", "len", evaluate.folded(F.slice("toks", F.col("start") + 1, F.col("len"))).alias("surface"))
+    known, out = bootstrap.self_train(data.select("doc_id", "toks"), seeds, ("PERSON",), BoostConfig(rounds=10, lookahead=1), rounds=2), None
+    for k in range(3):
+        some = known.filter(F.col("round") <= k)
+        s = evaluate.prf(evaluate.score_exact(evaluate.lookup(data, some.drop("round")), gold))
+        s = s.withColumn("round", F.lit(k)).withColumn("strings", F.lit(some.count()))
+        out = s if out is None else out.unionByName(s)
+    return out
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {k: v for k, v in globals().items() if k[:1] == "q" and k[1:3].isdigit()}
 
 _BOUND = "b{k} as (select doc_id, field, {gap} as gap, 1.0::double/({k}+{gap}) as s from gold where doc_id%{m}<>{r})"
@@ -273,5 +295,6 @@ ORACLE: dict[str, str] = {
     "q47_language_mi": f"with {W.TOK}, y as (select d.lang, x.doc_id, pos, {W.FOLD} as c from x join documents d on d.doc_id=x.doc_id), pr as (select a.lang, a.c as a, b.c as b from y a join y b on a.doc_id=b.doc_id and b.pos=a.pos+1), co as (select lang, x, y, count(*) as n from (select lang, a as x, 'R'||b as y from pr union all select lang, b, 'L'||a from pr) group by 1,2,3), u as (select lang, n*ln(n) as f from co union all select lang, -s*ln(s) from (select lang, sum(n) as s from co group by lang, x) union all select lang, -s*ln(s) from (select lang, sum(n) as s from co group by lang, y)), t as (select lang, sum(n) as n from co group by 1) select t.lang, round((sum(f)+any_value(n*ln(n)))/any_value(n), 6) as mi from u join t on t.lang is not distinct from u.lang group by 1",
     "q48_page_text": f"select page_id, length(v)::INT as chars, md5(v) as digest from (select page_id, {_VISIBLE} as v from pages)",
     "q49_page_field_spans": f"select * from ({_PAGE}) where len>0",
+    "q59_asof_events": "select p.event_id, p.user_id, c.event_id as last_event_id from (select * from events where event_type='purchase') p asof left join (select user_id, ts, max(event_id) as event_id from events where event_type='click' group by 1,2) c on p.user_id=c.user_id and p.ts>=c.ts",
     "q58_stream_windows": "select date_trunc('hour', ts) as start, event_type, count(*) as n from events group by 1,2",
 }

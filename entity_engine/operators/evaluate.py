@@ -131,19 +131,26 @@ def propagate(preds: DataFrame, tokenized: DataFrame, fields: tuple[str, ...] =
     return preds.select("doc_id", "field", "start", "len", "conf").unionByName(new)
 
 
+def folded(tokens: Column) -> Column:
+    return F.array_join(F.transform(tokens, F.lower), " ")
+
+
 def gazetteer_lookup(tokenized: DataFrame, train: DataFrame, most: int = 1_000_000) -> DataFrame:
-    """Places in (doc_id, toks) of the strings of the training spans, case folded; train is ``annotated``.
+    """Places in (doc_id, toks) of the strings of the training spans, case folded; train is ``annotated``."""
+    strings = train.select("toks", F.inline("spans")).select("field", "len", folded(F.slice("toks", F.col("start") + 1, F.col("len"))).alias("surface"))
+    return lookup(tokenized, strings.groupBy("field", "len", "surface").agg(F.count("*").cast("double").alias("conf")), most)
+
+
+def lookup(tokenized: DataFrame, strings: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """Places in (doc_id, toks) of strings(field, len, surface, conf); the greater conf wins where they overlap.
 
     Lists of at most ``most`` strings are broadcast, longer ones are joined by shuffle.
     """
     from .extractor import resolve_overlaps
 
-    fold = lambda c: F.array_join(F.transform(c, F.lower), " ")
-    strings = train.select("toks", F.inline("spans")).select("field", "len", fold(F.slice("toks", F.col("start") + 1, F.col("len"))).alias("surface"))
-    strings = strings.groupBy("field", "len", "surface").agg(F.count("*").cast("double").alias("conf"))
     lens = strings.select("len").distinct()
     few = strings.limit(most + 1).count() <= most
     last = F.size("toks") - F.col("len")
     places = tokenized.select("doc_id", "toks").join(F.broadcast(lens)).filter(last >= 0).withColumn("start", F.explode(F.sequence(F.lit(0), last)))
-    places = places.select("doc_id", "start", "len", fold(F.slice("toks", F.col("start") + 1, F.col("len"))).alias("surface"))
+    places = places.select("doc_id", "start", "len", folded(F.slice("toks", F.col("start") + 1, F.col("len"))).alias("surface"))
     return resolve_overlaps(places.join(F.broadcast(strings) if few else strings, ["len", "surface"]).select("doc_id", "field", "start", "len", "conf"))

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from entity_engine import experiments as E
 from entity_engine.functions import surface
 from entity_engine.functions.tokens import tokenize
-from entity_engine.operators import baselines, clustering, distributed, extractor
+from entity_engine.operators import asof, baselines, bootstrap, clustering, distributed, extractor
 from entity_engine.operators.boosting import BoostConfig, Learner, TokenSpace
 from entity_engine.sources import markup
 from entity_engine.streaming import entities
@@ -18,7 +18,7 @@ from test_engine import oracle, plain  # noqa: F401
 SPANS = "doc_id long, field string, start int, len int"
 
 
-@pytest.mark.parametrize("name", ["q11_tail_assignment", "q24_reweight_once", "q27_pairing_starred", "q36_lenient_score", "q48_page_text", "q58_stream_windows"])
+@pytest.mark.parametrize("name", ["q11_tail_assignment", "q24_reweight_once", "q27_pairing_starred", "q36_lenient_score", "q48_page_text", "q58_stream_windows", "q59_asof_events"])
 def test_against_duckdb(spark, sf_dir, oracle, name):  # noqa: F811
     df = E.QUERIES[name](spark, sf_dir)
     cols = sorted(df.columns)
@@ -81,6 +81,25 @@ def test_markup_round_trip(spark):
 MODEL = {"PERSON": {k: [(("mr", "."), ("<Cap>",), 1.0)] if k.startswith("init") else [(("<Cap>",), ("of",), 1.0)] for k in extractor.LISTS}}
 
 
+def test_as_of_join_of_ties_nulls_and_units(spark):
+    at = lambda d, h: f"2024-01-{d:02d} {h:02d}:00:00"
+    frame = lambda rows: spark.createDataFrame(rows, "id long, k long, t string").withColumn("t", F.to_timestamp("t"))
+    left = frame([(1, 1, at(1, 5)), (2, 1, at(1, 4)), (3, 1, at(9, 0)), (4, 2, at(1, 1)), (5, None, at(1, 1)), (6, 1, None), (3, 1, at(9, 0))])
+    right = frame([(10, 1, at(1, 5)), (11, 1, at(1, 5)), (12, 1, at(3, 0)), (13, 2, at(1, 2)), (14, None, at(1, 1))])
+    got = sorted((r.id, r.last_id) for r in asof.as_of(left, right, "k", "t", ["id"], "id").collect())
+    assert got == [(1, 11), (2, None), (3, 12), (3, 12), (4, None), (5, None), (6, None)]
+    assert asof.as_of(left.limit(0), right, "k", "t", ["id"], "id").count() == 0
+
+
+def test_bootstrapping_adds_strings_of_like_contexts(spark):
+    names = ["Ring", "Bolt", "Gear", "Rod"]
+    texts = [(k, f"today mr . {names[k % 4]} of Oslo spoke to trader Kiel") for k in range(24)]
+    toks = tokenize(spark.createDataFrame(texts, "doc_id long, text string"))
+    seeds = spark.createDataFrame([("PERSON", 1, "ring"), ("PERSON", 1, "bolt")], "field string, len int, surface string")
+    got = {r.surface: r.round for r in bootstrap.self_train(toks, seeds, ("PERSON",), BoostConfig(rounds=4, lookahead=1), rounds=1).collect()}
+    assert got == {"ring": 0, "bolt": 0, "gear": 1, "rod": 1}
+
+
 def test_sql_surface(spark):
     surface.register(spark)
     assert tuple(spark.sql("select norm_token('Ring'), fold_token('1,200'), token_shape('Ab9'), f1(0.5, 1.0), f1(0, 0)").first()) == ("ring", "*num*", "Aa0", 2 / 3, 0.0)
