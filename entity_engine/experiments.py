@@ -152,7 +152,7 @@ def q52_page_fields(spark, sf_dir):
     """Title and heading of pages by learned boundaries; 40 pages train, all others test."""
     p = _ranked(spark.read.parquet(f"{sf_dir}/pages.parquet").select(F.col("page_id").alias("doc_id"), "html", "page_id"))
     data = extractor.annotated(tokenize(p, text_col="html"), pages.field_spans(p)).join(p.select("doc_id", "r"), "doc_id")
-    return evaluate.prf(_run(data.filter("r <= 40"), data.filter("r > 40"), tuple(pages.FIELDS), BoostConfig(rounds=8, lookahead=1)))
+    return evaluate.prf(_run(data.filter("r <= 40"), data.filter("r > 40"), tuple(pages.FIELDS), BoostConfig(rounds=8, lookahead=3)))
 
 
 def _annotated(spark, sf_dir):
