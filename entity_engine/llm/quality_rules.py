@@ -7,11 +7,11 @@ counted by host (``source``): how many distinct documents of the host hold the
 line.  A line above the limit is boilerplate; it is removed from its documents,
 and a document that loses too much is depleted and rejected.
 
-Documents count as distinct by a sketch, the least line hash: exact copies share
-it and near copies nearly always do, so a group of copies counts about once and
-is left to the near-duplicate stage.
+Documents count as distinct by the whole of their lines, a hash of the set of
+line hashes: documents of the same lines count once, all others each, however
+many lines they share.
 
-Only (host, line hash, sketch) rows are shuffled, with partial aggregation, so a
+Only (host, line hash, identity) rows are shuffled, with partial aggregation, so a
 line that is everywhere meets its count as one row a task.  The lines above the
 limit are joined back on (host, line), which Spark may split where it is skewed.
 
@@ -38,10 +38,9 @@ LINE_LIMIT = 30
 LEAST_LEFT = 0.5
 MIN_WORDS = 20
 WINDOW = 8
-NO_LINE = np.uint64(2**64 - 1)
 
 FIGURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
-PROFILE = f"{FIGURES}, line_hash array<long>, line_words array<int>, sketch long"
+PROFILE = f"{FIGURES}, line_hash array<long>, line_words array<int>, identity long"
 
 
 def lines_of(data: np.ndarray, off: np.ndarray, w: tn.Words) -> tuple[np.ndarray, ...]:
@@ -110,15 +109,16 @@ def _profile(data: np.ndarray, off: np.ndarray) -> dict[str, pa.Array]:
     folded = tn.span_hashes(data, w.start, w.end, fold=True) if len(w.start) else np.zeros(0, np.uint64)
     line = sequence_hashes(folded, at, to)
     by_doc = np.searchsorted(doc, np.arange(docs + 1))
-    sketch = np.full(docs, NO_LINE)
-    has = np.diff(by_doc) > 0
-    if has.any():
-        sketch[has] = np.minimum.reduceat(line, by_doc[:-1][has])
+    # the set of a document's lines: each once, in any order
+    once = np.where(repeats(line ^ salt, True), np.uint64(0), tn.mix(line + np.uint64(1))) if len(line) else line
+    sums = np.zeros(len(line) + 1, np.uint64)
+    np.cumsum(once, out=sums[1:])
+    identity = tn.mix(sums[by_doc[1:]] - sums[by_doc[:-1]])
     arrays = {k: pa.array(v.astype(np.int64)) for k, v in out.items()}
     ends = pa.array(by_doc.astype(np.int32))
     arrays["line_hash"] = pa.ListArray.from_arrays(ends, pa.array(tn.signed(line)))
     arrays["line_words"] = pa.ListArray.from_arrays(ends, pa.array((to - at).astype(np.int32)))
-    arrays["sketch"] = pa.array(tn.signed(sketch))
+    arrays["identity"] = pa.array(tn.signed(identity))
     return arrays
 
 
@@ -138,16 +138,16 @@ def line_verdicts(
     id_type = dict(docs.dtypes)[id_col]
     host_type = dict(docs.dtypes)[host_col]
     figures = checkpointed(map_arrow(keyed, fn, f"rid long, doc_id {id_type}, host {host_type}, text_hash long, {PROFILE}"))
-    lines = figures.select("rid", F.coalesce(F.col("host").cast("string"), F.lit("\0")).alias("host"), "sketch", F.inline(F.arrays_zip("line_hash", "line_words")))
+    lines = figures.select("rid", F.coalesce(F.col("host").cast("string"), F.lit("\0")).alias("host"), "identity", F.inline(F.arrays_zip("line_hash", "line_words")))
     frequent = (
-        lines.groupBy("host", "line_hash", "sketch").agg(F.lit(1).alias("one"))
+        lines.groupBy("host", "line_hash", "identity").agg(F.lit(1).alias("one"))
         .groupBy("host", "line_hash").agg(F.sum("one").alias("n_docs"))
         .filter(F.col("n_docs") > line_limit)
     )
     removed = lines.join(frequent, ["host", "line_hash"]).groupBy("rid").agg(F.sum("line_words").alias("removed_words"), F.collect_set("line_hash").alias("removed_lines"))
     left = F.col("n_words") - F.col("removed_words")
     return (
-        figures.drop("line_hash", "line_words", "sketch")
+        figures.drop("line_hash", "line_words", "identity")
         .join(removed, "rid", "left")
         .withColumn("removed_words", F.coalesce("removed_words", F.lit(0).cast("long")))
         .withColumn("base_failed", (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words")))

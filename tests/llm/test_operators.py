@@ -108,6 +108,16 @@ def test_frequent_lines_are_removed(spark):
     assert all(out[k].text == body(k) and out[k].n_chars == len(body(k)) for k in out)
 
 
+def test_documents_that_share_most_lines_count_each(spark):
+    shared = "\n".join(f"shared line number {j} of the page" for j in range(100))
+    own = lambda k: "\n".join(" ".join(f"w{k}x{i}y{j}" for j in range(30)) for i in range(30))
+    rows = [(k, f"{shared}\n{own(k)}", "s") for k in range(31)]  # 31 documents
+    rows += [(100 + k, f"{shared}\n{own(k)}", "t") for k in range(30)]  # as many as may hold a line
+    rows += [(200 + k, f"{shared}\n{own(0)}\n{shared}" if k % 2 else f"{own(0)}\n{shared}", "u") for k in range(60)]  # the same lines again
+    out = {r.doc_id: r for r in Q.op2_line_frequency(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert all(r.removed_words == (700 if k < 100 else 0) for k, r in out.items()) and len(out) == 121
+
+
 def test_language_held_out_accuracy(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = [r for r in Q.op3_language_id(docs).join(docs.select("doc_id", "lang"), "doc_id").collect() if r.held_out]
