@@ -11,8 +11,9 @@ The trees are trained here, on examples made by rule from a fixed seed: formats
 of personal data, and of dates, amounts, versions, keys and numbers that are
 not.  Half of the examples only set the thresholds.
 
-A byte count over the whole batch finds the texts with an at sign or enough
-digits; the others can't hold any candidate and cost nothing more.
+A byte count over the whole batch finds the texts with enough digits; of the
+others only those with an at sign, in any spelling of the generator, can hold a
+candidate.  The rest cost nothing more.
 
 Edge cases: a null text counts as empty; very long texts are scanned whole, in
 linear time; repeated rows are scanned alike; no documents give no rows.
@@ -44,6 +45,9 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 AT = r"(?:@|\s?\(at\)\s?|\s?\[at\]\s?|\sat\s)"
 DOT = r"(?:\.|\s?\(dot\)\s?|\s?\[dot\]\s?|\sdot\s)"
+#: Without one of these there is no address, without two digits nothing else: every generator and base kind needs one or the other.
+AT_MARK = re.compile(r"@|\(at\)|\[at\]|\sat\s", re.A)
+LEAST_DIGITS = 2
 GENERATORS = {
     "number": re.compile(r"(?<![\w.+])[(]?[0-9][0-9().\-/ ]{5,28}[0-9](?!\w)", re.A),
     "mail": re.compile(rf"(?<![\w.+-])[\w.+-]{{1,64}}{AT}[\w-]{{1,64}}(?:{DOT}[\w-]{{1,64}})+", re.A),
@@ -93,7 +97,7 @@ def candidates(text: str) -> list[tuple[int, int, str]]:
     """(start, end, generator): proposals, possibly overlapping."""
     out = [(m.start(), m.end(), "number") for m in GENERATORS["number"].finditer(text)]
     out += [(m.start(), m.end(), "account") for m in GENERATORS["account"].finditer(text)]
-    if " dot " in text or "[at]" in text or "(at)" in text or "[dot]" in text or "(dot)" in text:
+    if AT_MARK.search(text):
         out += [(m.start(), m.end(), "mail") for m in GENERATORS["mail"].finditer(text)]
     return out
 
@@ -132,12 +136,14 @@ def examples(n: int = 3000, seed: int = 11) -> list[tuple[str, int, int, str, in
         (lambda: f"({d(3)}) {d(3)}-{d(4)}", "call", "phone", "tel"), (lambda: f"{d(3)}-{d(3)}-{d(4)}", "call", "phone", "mobile"), (lambda: f"0{d(3)} {d(3)} {d(4)}", "phone", "fax", "tel"),
         (lambda: f"{d(3)}.{d(3)}.{d(4)}", "phone", "call"), (lambda: grouped(card(), "."), "card", "visa"), (lambda: grouped(card(), "/"), "card", "credit"),
         (lambda: f"{word()} at {word()} dot com", "mail", "contact", "write"), (lambda: f"{word()}(at){word()}(dot)org", "mail", ""), (lambda: f"{word()}[at]{word()}.net", "contact", ""),
+        (lambda: f"{word()} at {word()}.{pick('com', 'org', 'net')}", "mail", "contact", "write"),
         (lambda: f"{pick('DE', 'FR', 'ES')}{d(2)} {d(4)} {d(4)} {d(4)} {d(4)} {d(2)}", "iban", "bank", "account"), (lambda: f"{pick('DE', 'GB')}{d(20)}", "iban", "account"),
     ]
     bad = [
         (lambda: f"{pick('19', '20')}{d(2)}-0{d(1)}-1{d(1)}", "date", ""), (lambda: f"1{d(1)}/0{d(1)}/20{d(2)}", "date", "year"), (lambda: f"{d(2)}.{d(2)}.20{d(2)}", "date", ""),
         (lambda: f"{d(1)}.{d(7)}", "ratio", "", "price"), (lambda: d(int(rnd.integers(7, 13))), "order", "page", "", "total"), (lambda: f"{d(3)} {d(3)} {d(3)}", "total", "", "order"), (lambda: d(16), "order", "", "key"),
         (lambda: grouped(d(16), "-"), "key", "order", ""), (lambda: f"20{d(2)}-20{d(2)}", "year", ""), (lambda: f"978-{d(1)}-{d(5)}-{d(3)}-{d(1)}", "isbn"), (lambda: f"{d(2)} - {d(2)} - {d(2)}", "", "page"),
+        (lambda: f"{pick('look', 'see us', word())} at {word()}.{pick('com', 'org', word())}", "", "page"),
         (lambda: f"look at {word()} dot dot", "", "page"), (lambda: f"{word()} at {word()} dot {word()}", "", ""), (lambda: f"AB{d(2)} CODE {d(4)} PART LIST", "order", "key", ""),
     ]
     out = []
@@ -173,12 +179,12 @@ KINDS = [*BASE, *GENERATORS]
 def find_spans(texts: list[str], fitted: tuple[Trees, dict[str, float]]) -> list[list[tuple[int, int, int]]]:
     """(start, number of the kind, end) of each text, sorted."""
     data, off = tn.flat(pa.array(texts, pa.large_string()))
-    look = (tn.per_doc((data >= 48) & (data <= 57), off) >= 4) | (tn.per_doc(data == 64, off) > 0) if len(data) else np.zeros(len(texts), bool)
+    look = (tn.per_doc((data >= 48) & (data <= 57), off) >= LEAST_DIGITS) if len(data) else np.zeros(len(texts), bool)
     out: list[list[tuple[int, int, int]]] = []
     asked: list[tuple[int, int, int, str]] = []
     rows: list[list[float]] = []
     for k, text in enumerate(texts):
-        if not look[k] and " dot " not in text and "(dot)" not in text and "[dot]" not in text:
+        if not look[k] and not AT_MARK.search(text):
             out.append([])
             continue
         base = base_spans(text)

@@ -148,6 +148,17 @@ def test_secret_and_personal_base_spans(spark, sf_dir):
     assert base_spans("@" * 2000 + "a" * 50000) == [] and candidates("plain words only") == []
 
 
+def test_personal_spans_need_no_other_marker():
+    from entity_engine.llm.pii import find_spans, model
+
+    mail = "contact bob[at]site.net today", "contact anna(at)place(dot)org today", "mail write bob at site dot com", "mail contact bob at site.com soon"
+    for t in (*mail, "x 1 (-) - 2 y", "AB12 CDEF GHIJ KLMN", "bob\tat\tsite.com"):
+        assert candidates(t), t
+    texts = [t + end for t in mail for end in ("", " 2024 and (dot)")]
+    found = find_spans(texts, model())
+    assert all(a == b for a, b in zip(found[::2], found[1::2], strict=True)) and found[0] and found[2]
+
+
 def test_join_block_finds_all_components():
     rnd = np.random.default_rng(4)
     base = [list(rnd.integers(0, 1 << 62, 200)) for _ in range(6)]
