@@ -8,10 +8,14 @@ few sampled steps as a bucket; two windows that agree in one are candidates, and
 the exact edit distance decides.  The number of repetitions follows from the
 recall aimed at (``repetitions``).
 
-Windows are as long as the items' (by power of two) and start at words.  An item
-of m words may differ by ``0.2 m`` edits, which leaves at least three of its words
-in a row somewhere; so only windows around three words in a row that occur in an
-item are embedded, and nothing within the distance is lost by that.
+An item is indexed by windows over the whole of it, each of at most half its
+words (by power of two, eight at least) and half a window apart, with their places
+in the item; a hit of any one leads to the verification of the whole item, so edits
+that crowd in one part leave the windows of another.  An item of m words may differ
+by ``0.2 m`` edits.  One of its windows side by side holds no more than its share of
+these, which leaves three of its words in a row, or else (short items) three words in
+a row are left somewhere in the item; so only windows that fit to three words in a row
+of an item are embedded, and nothing within the distance is lost by that.
 
 The items are collected in blocks of at most ``BLOCK`` and broadcast; documents
 are scanned once for each block, without any shuffle.
@@ -84,17 +88,40 @@ def buckets(windows: np.ndarray, size: int, repetition: int) -> np.ndarray:
     return tn.mix(out)
 
 
+@dataclass
+class Table:
+    """The windows of one size: buckets by repetition with the window of each, and where a window may start, counted back from a gram."""
+
+    item: np.ndarray
+    place: np.ndarray
+    reps: list[tuple[np.ndarray, np.ndarray]]
+    grams: np.ndarray
+    low: np.ndarray
+    high: np.ndarray
+
+    def starts(self, gram: np.ndarray, at: np.ndarray, w: tn.Words) -> np.ndarray:
+        """Words of the texts where a window may start, as covered by ranges."""
+        place = np.searchsorted(self.grams, gram)
+        place[place == len(self.grams)] = 0
+        true = self.grams[place] == gram
+        place, at = place[true], at[true]
+        doc = w.doc[at]
+        first = np.clip(at - self.high[place], w.first[doc], w.first[doc + 1] - 1)
+        last = np.clip(at - self.low[place], w.first[doc], w.first[doc + 1] - 1)
+        cover = np.zeros(len(w.start) + 1, np.int64)
+        np.add.at(cover, first, 1)
+        np.add.at(cover, last + 1, -1)
+        return np.flatnonzero(np.cumsum(cover[:-1]) > 0)
+
+
 @dataclass
 class Items:
     """One block of items, indexed."""
 
     ids: list
     words: list[np.ndarray]
-    grams: np.ndarray
-    low: np.ndarray
-    high: np.ndarray
     bitmap: np.ndarray
-    tables: dict[int, list[tuple[np.ndarray, np.ndarray]]]
+    tables: dict[int, Table]
 
     @classmethod
     def of(cls, rows: list[tuple[object, str]]) -> Items:
@@ -104,72 +131,76 @@ class Items:
         use = [k for k, s in enumerate(seqs) if len(s) >= LEAST]
         ids, words = [rows[k][0] for k in use], [seqs[k] for k in use]
         gram, at = tn.grams(w, LEAST)
-        # where a window that holds this gram may start, counted back from the gram
-        owner = w.doc[at] if len(at) else at
-        place = at - w.first[owner] if len(at) else at
-        slack = np.array([allowed(len(s)) for s in seqs], np.int64)[owner] if len(at) else at
-        key, inverse = np.unique(gram, return_inverse=True)
-        low, high = np.full(len(key), 1 << 40, np.int64), np.full(len(key), -(1 << 40), np.int64)
-        np.minimum.at(low, inverse, place - slack)
-        np.maximum.at(high, inverse, place + slack)
+        of_word = np.zeros(len(w.start) + 1, np.uint64)
+        of_word[at] = gram
         bitmap = np.zeros(1 << FILTER_BITS, bool)
-        bitmap[(key >> np.uint64(64 - FILTER_BITS)).astype(np.int64)] = True
-        tables: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
+        bitmap[(gram >> np.uint64(64 - FILTER_BITS)).astype(np.int64)] = True
+        tables: dict[int, Table] = {}
         for size in SIZES:
-            of = np.array([k for k, s in enumerate(words) if size_of(len(s)) == size])
-            if len(of):
-                windows = np.stack([words[k][:size] for k in of])
-                tables[size] = []
-                for r in range(repetitions()):
-                    b = buckets(windows, size, r)
-                    order = np.argsort(b, kind="stable")
-                    tables[size].append((b[order], of[order]))
-        return cls(ids, words, key, low, high, bitmap, tables)
+            of = [k for k, s in enumerate(words) if size_of(len(s)) == size]
+            if not of:
+                continue
+            item, place, keys, low, high = [], [], [], [], []
+            for k in of:
+                m = len(words[k])
+                first = int(w.first[use[k]])
+                shift, inside = reach(m, size)
+                for p in places(m, size):
+                    item.append(k)
+                    place.append(p)
+                    a, z = (p, p + size - LEAST + 1) if inside else (0, m - LEAST + 1)
+                    keys.append(of_word[first + a : first + z])
+                    back = np.arange(a, z) - p
+                    low.append(back - shift)
+                    high.append(back + shift)
+            key, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+            least, most = np.full(len(key), 1 << 40, np.int64), np.full(len(key), -(1 << 40), np.int64)
+            np.minimum.at(least, inverse, np.concatenate(low))
+            np.maximum.at(most, inverse, np.concatenate(high))
+            windows = np.stack([words[k][p : p + size] for k, p in zip(item, place, strict=True)])
+            reps = []
+            for r in range(repetitions()):
+                b = buckets(windows, size, r)
+                order = np.argsort(b, kind="stable")
+                reps.append((b[order], order))
+            tables[size] = Table(np.array(item), np.array(place), reps, key, least, most)
+        return cls(ids, words, bitmap, tables)
 
     def search(self, data: np.ndarray, off: np.ndarray) -> list[tuple[int, int, int, int, int]]:
         """(text, item, edits, first word, words of the match) of every passage found."""
-        if not len(self.grams) or not len(data):
+        if not self.tables or not len(data):
             return []
         w = tn.words(data, off, gap=tn.NOT_WORD, fold=True)
         gram, at = tn.grams(w, LEAST)
         hit = np.flatnonzero(self.bitmap[(gram >> np.uint64(64 - FILTER_BITS)).astype(np.int64)])
         if not len(hit):
             return []
-        place = np.searchsorted(self.grams, gram[hit])
-        place[place == len(self.grams)] = 0
-        true = self.grams[place] == gram[hit]
-        hit, place = hit[true], place[true]
-        if not len(hit):
-            return []
-        doc, at = w.doc[at[hit]], at[hit]
-        # starts of windows, as covered by ranges
-        first = np.clip(at - self.high[place], w.first[doc], w.first[doc + 1] - 1)
-        last = np.clip(at - self.low[place], w.first[doc], w.first[doc + 1] - 1)
-        cover = np.zeros(len(w.start) + 1, np.int64)
-        np.add.at(cover, first, 1)
-        np.add.at(cover, last + 1, -1)
-        start = np.flatnonzero(np.cumsum(cover[:-1]) > 0)
-        doc = w.doc[start]
+        gram, at = gram[hit], at[hit]
         padded = np.concatenate([w.hash, np.zeros(SIZES[-1], np.uint64)])
         seen: set[tuple[int, int, int]] = set()
         out: dict[tuple[int, int], tuple[int, int, int]] = {}
-        for size, reps in self.tables.items():
+        for size, table in self.tables.items():
+            start = table.starts(gram, at, w)
+            if not len(start):
+                continue
+            doc = w.doc[start]
             windows = padded[start[:, None] + np.arange(size)]
             windows[start[:, None] + np.arange(size) >= w.first[doc + 1][:, None]] = 0
-            for r, (keys, items) in enumerate(reps):
+            for r, (keys, order) in enumerate(table.reps):
                 b = buckets(windows, size, r)
                 lo, hi = np.searchsorted(keys, b, "left"), np.searchsorted(keys, b, "right")
                 for k in np.flatnonzero(hi > lo):
-                    for item in items[lo[k] : hi[k]].tolist():
+                    for x in order[lo[k] : hi[k]].tolist():
+                        item = int(table.item[x])
                         m = len(self.words[item])
-                        key = (int(doc[k]), item, int(start[k]) // m)
+                        key = (int(doc[k]), item, (int(start[k]) - int(table.place[x])) // m)
                         if key in seen:
                             continue
                         seen.add(key)
                         # the whole cell of starts is verified at once
                         slack = allowed(m)
                         a = max(int(w.first[doc[k]]), key[2] * m - slack)
-                        z = min(int(w.first[doc[k] + 1]), key[2] * m + 2 * m + slack)
+                        z = min(int(w.first[doc[k] + 1]), key[2] * m + 2 * m + 2 * slack)
                         found = best_match(self.words[item], w.hash[a:z], slack)
                         if found is not None:
                             old = out.get(key[:2])
@@ -180,12 +211,29 @@ class Items:
 
 
 def size_of(m: int) -> int:
-    return max(s for s in SIZES if s <= m)
+    """Words of the windows of an item: at most half of it, or all but a few of a short one."""
+    return max(s for s in SIZES if s <= (m // 2 if m >= 16 else m))
+
+
+def places(m: int, size: int) -> list[int]:
+    """Where the windows of an item start: half a window apart, the last one at its end."""
+    return sorted({*range(0, m - size + 1, max(1, size // 2)), m - size})
+
+
+def reach(m: int, size: int) -> tuple[int, bool]:
+    """How far edits may shift a window against a gram, and whether grams inside the window will do.
+
+    Of the windows side by side one holds no more than its share of the edits;
+    the grams inside will do if these leave three words in a row.
+    """
+    share = allowed(m) // (m // size)
+    return (share, True) if size - share > (LEAST - 1) * (share + 1) else (allowed(m), False)
 
 
 def best_match(item: np.ndarray, text: np.ndarray, most: int) -> tuple[int, int, int] | None:
     """(edits, first word, words): the part of ``text`` nearest to ``item`` in edit distance, if within ``most``."""
-    if np.isin(item, text).sum() < len(item) - most:
+    held = set(text.tolist())
+    if sum(x in held for x in item.tolist()) < len(item) - most:
         return None
     n = len(text)
     span = np.arange(n + 1)

@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from entity_engine.llm import queries as Q
+from entity_engine.llm import textnum as tn
 from entity_engine.llm.automata import Automaton, Scanner
 from entity_engine.llm.decontaminate import Items, best_match, find_passages, repetitions
 from entity_engine.llm.ngram_join import join_block, shingle_sets, similarity_components
@@ -256,6 +257,24 @@ def test_passages_with_edits(spark):
     assert Items.of([]).search(np.zeros(3, np.uint8), np.array([0, 3])) == []
 
 
+@pytest.mark.parametrize("m", [16, 31, 59, 100, 150, 300])
+def test_passages_with_all_edits_in_one_part(m):
+    rnd = np.random.default_rng(m)
+    words = [f"{a}{b}{c}" for a in "bcdfghjklm" for b in "aeiou" for c in ("n", "r", "st", "ng", "l", "mp")]
+    items, docs = [], []
+    for i in range(30):
+        item = [str(x) for x in rnd.choice(words, m)]
+        items.append((i, " ".join(item)))
+        part = min(m, 64)
+        lo = (0, (m - part) // 2, m - part)[i % 3] if i % 5 else 0
+        for k in lo + rnd.choice(part, min(part, int(0.2 * m)), replace=False):
+            item[k] = ("changed", "", f"added {item[k]}")[rnd.integers(3)]
+        filler = [str(x) for x in rnd.choice(words, 200)]
+        docs.append(" ".join(filler[:100] + item + filler[100:]))
+    found = Items.of(items).search(*tn.flat(pa.array(docs, pa.large_string())))
+    assert sum(d == i for d, i, *_ in found) >= 0.95 * 30
+
+
 def test_quality_scores_separate(spark):
     sf = "/root/testdata/sf0.01"
     docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
