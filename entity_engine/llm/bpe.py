@@ -7,21 +7,25 @@ left-to-right machine can carry it along.
 
 A state holds, for each place where a longer token may still begin, the tokens
 between the last emitted one and that place.  What all of these agree on can't
-change any more and is emitted on the transition.  A token is never longer than
-the longest vocabulary entry, so a place stays open for at most
-``lookahead`` further symbols and the machine's memory is constant.
+change any more and is emitted on the transition.
 
-States and transitions are made as the text needs them and kept; when there are
-``STATE_LIMIT`` of them the tables start anew, which changes no result.
+How far ahead the machine has to look before a token is certain follows from the
+merge list (``sufficient_lookahead``): whether a rule joins ``a b`` depends on
+what stands behind ``b`` only through rules of a lesser rank whose left part is
+the right end of ``b``, and so on; these chains end, and the longest one bounds
+what a state can hold.  The bound is checked whenever a state is made.
+
+Symbols are bytes; the last one of a pre-token is the byte plus 256, which emits
+what is left and leads back to the start.
 """
 
 from __future__ import annotations
 
 import json
+from array import array
 from functools import lru_cache
 
-STATE_LIMIT = 350_000
-#: A word's last symbol, where the vocabulary marks ends of words, is the byte plus this.
+#: A pre-token's last symbol is its byte plus this.
 LAST = 256
 
 
@@ -34,31 +38,52 @@ def byte_names() -> dict[str, int]:
 
 
 class Vocabulary:
-    """Tokens, merge rules and special tokens of a tokenizer file, in symbols."""
+    """Tokens, merge rules and special tokens of a tokenizer file, in symbols; token numbers index the lists."""
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
-        self.spec = spec
+        vocab = model["vocab"]
+        self.folds, self.bytewise = bool(spec.get("normalizer")), bool(spec.get("decoder"))
         self.suffix = model.get("end_of_word_suffix") or ""
-        self.names = {i: t for t, i in model["vocab"].items()}
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-        self.names |= {i: t for t, i in self.special.items()}
-        self.ids = {self.symbols(t): i for t, i in model["vocab"].items()}
-        self.text = {i: s for s, i in self.ids.items()}
-        self.rank: dict[tuple[int, int], int] = {}
-        self.born: dict[int, int] = {}
-        self.halves: dict[int, tuple[int, int]] = {}
-        vocab = model["vocab"]
-        for k, pair in enumerate(model["merges"]):
-            a, b = pair.split(" ") if isinstance(pair, str) else pair
-            x, y, made = vocab[a], vocab[b], vocab[a + b]
-            self.rank.setdefault((x, y), k)
-            if made not in self.born:
-                self.born[made], self.halves[made] = k, (x, y)
+        size = 1 + max([*vocab.values(), *self.special.values()])
+        self.names: list[str] = [""] * size
+        self.text: list[str | None] = [None] * size
+        for token, i in vocab.items():
+            if i not in self.special.values():
+                self.names[i], self.text[i] = token, self.symbols(token)
+        for token, i in self.special.items():
+            self.names[i] = token
+        self.ids = {s: i for i, s in enumerate(self.text) if s is not None}
+        self.rank: dict[int, int] = {}
+        self.born, self.left, self.right = [-1] * size, [-1] * size, [-1] * size
+        self.lookahead = 0
+        self._rules((vocab[a], vocab[b], vocab[a + b]) for a, b in (p.split(" ") if isinstance(p, str) else p for p in model["merges"]))
         self.open = {s[:k] for s in self.ids for k in range(1, len(s))}
-        self.lookahead = max(map(len, self.ids)) - 1
+
+    def _rules(self, rules) -> None:
+        """Ranks, halves and, along the way, the sufficient look-ahead.
+
+        need[t]: the most symbols that any rule so far with left part t looks at
+        behind t.  A rule ``a b`` looks at b and, behind it, at what the lesser rules
+        of b's right ends look at.
+        """
+        need: dict[int, int] = {}
+        for k, (a, b, made) in enumerate(rules):
+            if self.rank.setdefault(a << 20 | b, k) != k:
+                continue
+            if self.born[made] < 0:
+                self.born[made], self.left[made], self.right[made] = k, a, b
+            end, most = b, 0
+            while end >= 0:
+                most = max(most, need.get(end, 0))
+                end = self.right[end]
+            need[a] = max(need.get(a, 0), len(self.text[b]) + most)
+        self.lookahead = max(need.values(), default=0)
+        #: Symbols that a state can hold: encodings of two prefixes, each at most a token short of the text, agree but for the last ``lookahead`` symbols and the token there.
+        self.most_held = self.lookahead + 2 * max(map(len, self.ids))
 
     def symbols(self, token: str) -> str:
         names = byte_names()
@@ -67,48 +92,63 @@ class Vocabulary:
             return "".join(chr(names[c]) for c in body[:-1]) + chr(names[body[-1]] + LAST)
         return "".join(chr(names[c]) for c in token)
 
-    def word(self, word: bytes) -> str:
-        """A pre-token as symbols."""
-        s = word.decode("latin-1")
-        return s[:-1] + chr(ord(s[-1]) + LAST) if self.suffix and s else s
-
 
 class Transducer:
+    """States and transitions to sequences of tokens; ``outputs`` numbers the sequences, 0 is the empty one."""
+
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
-        self._stands: dict[tuple[int, int], bool] = {}
+        self.reset()
+
+    def reset(self) -> None:
+        self._stands: dict[int, bool] = {}
         self._whole: dict[int, bool] = {}
-        self.resets = -1
-        self._reset()
+        self.outputs: list[tuple[int, ...]] = [()]
+        self.output_numbers: dict[tuple[int, ...], int] = {(): 0}
+        self._begin(self.packed("", ((0, ()),), -1))
+
+    def _begin(self, first: bytes) -> None:
+        self.states, self.numbers = [first], {first: 0}
 
-    def _reset(self) -> None:
-        first = ("", ((0, ()),), -1)
-        self.states = [first]
-        self.numbers = {first: 0}
-        self.moves: dict[int, tuple[int, tuple[int, ...]]] = {}
-        self.tails: dict[int, tuple[int, ...]] = {0: ()}
-        self.resets += 1
+    @staticmethod
+    def packed(held: str, chains: tuple, last: int) -> bytes:
+        """A state in few bytes: the last token, and of each open place how far back it is and its tokens."""
+        flat = array("i", [last])
+        for back, chain in chains:
+            flat.extend((back, len(chain), *chain))
+        return len(flat).to_bytes(2, "little") + flat.tobytes() + held.encode("latin-1")
+
+    @staticmethod
+    def unpacked(state: bytes) -> tuple[str, list, int]:
+        end = 2 + 4 * int.from_bytes(state[:2], "little")
+        flat = array("i", state[2:end]).tolist()
+        chains, at = [], 1
+        while at < len(flat):
+            to = at + 2 + flat[at + 1]
+            chains.append((flat[at], tuple(flat[at + 2 : to])))
+            at = to
+        return state[end:].decode("latin-1"), chains, flat[0]
 
     def pair_stands(self, a: int, b: int) -> bool:
         """Whether ``a b`` is left as it is: going back through how both were made, no rule joins what meets at their border before either is used up."""
-        key = (a, b)
+        key = a << 20 | b
         if (known := self._stands.get(key)) is not None:
             return known
-        born, halves, rank = self.v.born, self.v.halves, self.v.rank
+        born, rank = self.v.born, self.v.rank
         used_a = used_b = 1 << 60
         while True:
-            r = rank.get((a, b))
+            r = rank.get(a << 20 | b)
             if r is not None and r < used_a and r <= used_b:
                 answer = False
                 break
-            ra, rb = born.get(a, -1), born.get(b, -1)
+            ra, rb = born[a], born[b]
             if ra < 0 and rb < 0:
                 answer = True
                 break
             if ra > rb:
-                used_a, a = ra, halves[a][1]
+                used_a, a = ra, self.v.right[a]
             else:
-                used_b, b = rb, halves[b][0]
+                used_b, b = rb, self.v.left[b]
         self._stands[key] = answer
         return answer
 
@@ -123,27 +163,45 @@ class Transducer:
         """Plain merging, rule by rule."""
         out = [self.v.ids[c] for c in symbols]
         while len(out) > 1:
-            ranks = [self.v.rank.get(p, 1 << 60) for p in zip(out, out[1:], strict=False)]
+            ranks = [self.v.rank.get(a << 20 | b, 1 << 60) for a, b in zip(out, out[1:], strict=False)]
             best = min(ranks)
             if best == 1 << 60:
                 break
-            pair, made, at, new = None, None, 0, []
             k = ranks.index(best)
-            pair = (out[k], out[k + 1])
+            pair, at, new = (out[k], out[k + 1]), 0, []
             made = self.v.ids[self.v.text[pair[0]] + self.v.text[pair[1]]]
             while at < len(out):
-                if at + 1 < len(out) and (out[at], out[at + 1]) == pair:
-                    new.append(made)
-                    at += 2
-                else:
-                    new.append(out[at])
-                    at += 1
+                joins = at + 1 < len(out) and (out[at], out[at + 1]) == pair
+                new.append(made if joins else out[at])
+                at += 1 + joins
             out = new
         return out
 
-    def _compile(self, state: int, symbol: int) -> tuple[int, tuple[int, ...]]:
-        held, chains, last = self.states[state]
-        text = held + chr(symbol)
+    def _state(self, new: bytes) -> int:
+        number = self.numbers.get(new)
+        if number is None:
+            number = self.numbers[new] = len(self.states)
+            self.states.append(new)
+        return number
+
+    def _output(self, tokens: tuple[int, ...]) -> int:
+        number = self.output_numbers.get(tokens)
+        if number is None:
+            number = self.output_numbers[tokens] = len(self.outputs)
+            self.outputs.append(tokens)
+        return number
+
+    def _symbol(self, symbol: int) -> str:
+        return chr(symbol if self.v.suffix else symbol & 255)
+
+    def _certain(self, waiting: int) -> None:
+        if waiting > self.v.most_held:
+            raise RuntimeError("a state holds more than the merge list's look-ahead")
+
+    def compile(self, state: int, symbol: int) -> tuple[int, int]:
+        """(next state, number of the output) after a symbol."""
+        held, chains, last = self.unpacked(self.states[state])
+        text = held + self._symbol(symbol)
         n, made, ids = len(text), None, self.v.ids
         for back, chain in chains:
             token = ids.get(text[n - back - 1 :])
@@ -155,6 +213,8 @@ class Transducer:
                 break
         if made is None:
             raise ValueError("a symbol is not in the vocabulary")
+        if symbol >= LAST:
+            return 0, self._output(made)
         live = [(back + 1, chain) for back, chain in chains if text[n - back - 1 :] in self.v.open] + [(0, made)]
         agreed = 0
         shortest = min(len(c) for _, c in live)
@@ -162,48 +222,36 @@ class Transducer:
             agreed += 1
         sent = made[:agreed]
         rest = tuple((back, c[agreed:]) for back, c in live)
+        self._certain(max(back + sum(len(self.v.text[t]) for t in c) for back, c in rest))
         before = (sent[-1] if sent else last) if any(not c for _, c in rest) else -1
-        new = (text[n - rest[0][0] :] if rest[0][0] else "", rest, before)
-        number = self.numbers.get(new)
-        if number is None:
-            number = self.numbers[new] = len(self.states)
-            self.states.append(new)
-            self.tails[number] = rest[-1][1]
-        self.moves[state << 9 | symbol] = number, sent
-        return number, sent
-
-    def encode(self, symbols: str) -> list[int]:
-        """Tokens of one pre-token."""
-        if len(self.states) > STATE_LIMIT:
-            self._reset()
-        moves, state, out = self.moves, 0, []
-        for c in map(ord, symbols):
-            step = moves.get(state << 9 | c) or self._compile(state, c)
-            state = step[0]
-            if step[1]:
-                out += step[1]
-        out += self.tails[state]
-        return out
+        return self._state(self.packed(text[n - rest[0][0] :] if rest[0][0] else "", rest, before)), self._output(sent)
 
 
 class CountingTransducer(Transducer):
-    """The transducer with only the numbers of tokens on its transitions.
+    """The transducer with the number of emitted tokens on each transition.
 
     Of the tokens that wait, a state needs their number and the last one, so far
     fewer states are told apart.
     """
 
-    def _reset(self) -> None:
-        first = ("", ((0, 0, -1),))
-        self.states = [first]
-        self.numbers = {first: 0}
-        self.counts: dict[int, int] = {}
-        self.tails = [0]
-        self.resets += 1
-
-    def _compile(self, state: int, symbol: int) -> int:
-        held, waits = self.states[state]
-        text = held + chr(symbol)
+    def reset(self) -> None:
+        self._stands, self._whole = {}, {}
+        self._begin(self.packed("", ((0, 0, -1),)))
+
+    @staticmethod
+    def packed(held: str, waits: tuple) -> bytes:
+        """Of each open place: how far back it is, the number of tokens that wait and the last one."""
+        return bytes([len(waits)]) + array("i", [x for w in waits for x in w]).tobytes() + held.encode("latin-1")
+
+    @staticmethod
+    def unpacked(state: bytes) -> tuple[str, list]:
+        end = 1 + 12 * state[0]
+        flat = iter(array("i", state[1:end]).tolist())
+        return state[end:].decode("latin-1"), list(zip(flat, flat, flat, strict=True))
+
+    def compile(self, state: int, symbol: int) -> tuple[int, int]:
+        held, waits = self.unpacked(self.states[state])
+        text = held + self._symbol(symbol)
         n, made, ids = len(text), None, self.v.ids
         for back, some, last in waits:
             token = ids.get(text[n - back - 1 :])
@@ -212,76 +260,9 @@ class CountingTransducer(Transducer):
                 break
         if made is None:
             raise ValueError("a symbol is not in the vocabulary")
+        if symbol >= LAST:
+            return 0, made[1]
         live = [(back + 1, some, last) for back, some, last in waits if text[n - back - 1 :] in self.v.open] + [made]
         sent = min(some for _, some, _ in live)
-        new = (text[n - live[0][0] :] if live[0][0] else "", tuple((back, some - sent, last) for back, some, last in live))
-        number = self.numbers.get(new)
-        if number is None:
-            number = self.numbers[new] = len(self.states)
-            self.states.append(new)
-            self.tails.append(new[1][-1][1])
-        step = self.counts[state << 9 | symbol] = number << 6 | sent
-        return step
-
-    def run(self, symbols: str, state: int = 0) -> tuple[int, int]:
-        """(state, tokens emitted) after ``symbols``."""
-        counts, n = self.counts, 0
-        for c in map(ord, symbols):
-            key = state << 9 | c
-            step = counts.get(key)
-            if step is None:
-                step = self._compile(state, c)
-            state = step >> 6
-            n += step & 63
-        return state, n
-
-    def count(self, symbols: str) -> int:
-        if len(self.states) > STATE_LIMIT:
-            self._reset()
-        if len(symbols) > 4 * ChunkMap.SIZE:
-            return ChunkMap.total(self, symbols)
-        state, n = self.run(symbols)
-        return n + self.tails[state]
-
-
-class ChunkMap:
-    """What a chunk does to a state: the next state and the tokens emitted.  Maps of neighbouring chunks compose, in any grouping."""
-
-    SIZE = 2048
-
-    def __init__(self, machine: CountingTransducer, parts: tuple[str, ...] = (), pair: tuple[ChunkMap, ChunkMap] | None = None):
-        self.machine, self.parts, self.pair = machine, parts, pair
-        self.known: dict[int, tuple[int, int]] = {}
-
-    def __call__(self, state: int) -> tuple[int, int]:
-        got = self.known.get(state)
-        if got is None:
-            if self.pair:
-                middle, a = self.pair[0](state)
-                end, b = self.pair[1](middle)
-                got = end, a + b
-            else:
-                got = self.machine.run(self.parts[0], state)
-            self.known[state] = got
-        return got
-
-    def then(self, other: ChunkMap) -> ChunkMap:
-        return ChunkMap(self.machine, pair=(self, other))
-
-    @staticmethod
-    def scan(maps: list[ChunkMap]) -> list[ChunkMap]:
-        """All prefixes' maps, in a logarithmic number of rounds."""
-        step = 1
-        while step < len(maps):
-            maps = [maps[k - step].then(m) if k >= step else m for k, m in enumerate(maps)]
-            step *= 2
-        return maps
-
-    @classmethod
-    def total(cls, machine: CountingTransducer, symbols: str) -> int:
-        maps = [cls(machine, (symbols[k : k + cls.SIZE],)) for k in range(0, len(symbols), cls.SIZE)]
-        # a chunk's likely first state is what the end of the chunk before leads to
-        for k, m in enumerate(maps):
-            m(machine.run(symbols[max(0, k * cls.SIZE - 64) : k * cls.SIZE])[0])
-        state, n = cls.scan(maps)[-1](0)
-        return n + machine.tails[state]
+        self._certain(live[0][0])
+        return self._state(self.packed(text[n - live[0][0] :] if live[0][0] else "", [(back, some - sent, last) for back, some, last in live])), sent

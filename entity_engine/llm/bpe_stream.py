@@ -1,23 +1,27 @@
 """Streaming byte-pair encoding and decoding.
 
-``Encoder`` normalises and pre-tokenizes a text and sends each pre-token through
-the bounded-lookahead transducer of :mod:`bpe`; tokens leave as soon as no
-further symbol can change them.  ``Decoder`` is the way back, a state machine
-fed with one token at a time: with a byte-level decoder it holds the bytes of an
-unfinished code point, without one it sets a space between tokens.
+``Encoder`` normalises a text block by block and sends the marked bytes of its
+pre-tokens through the bounded-lookahead transducer of :mod:`bpe`; tokens leave as
+soon as no further symbol can change them.  ``Decoder`` is the way back, a state
+machine fed with tokens as they come: with a byte-level decoder it holds the bytes
+of an unfinished code point, without one it sets a space between tokens.
+
+Neither holds a text's tokens: digests are updated block by block, so memory is
+that of the tables (bounded, see :mod:`lanes`) and of one block, however long a text
+is.  Only where the ids themselves are asked for are they gathered, as numbers.
 
 Edge cases: a null or empty text has no tokens and decodes to the empty text;
-very long texts and words are encoded whole; repeated rows are encoded alike; no
-documents give no rows.
+very long texts are encoded block by block, very long words whole; repeated rows
+are encoded alike; there are no ties; no documents give no rows; other columns are
+ignored.
 """
 
 from __future__ import annotations
 
 import codecs
 import hashlib
-import struct
 import unicodedata
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -26,11 +30,8 @@ from pyspark.sql import functions as F
 
 from .bpe import Transducer, Vocabulary
 from .common import held, map_arrow
-from .token_counts import PATTERN, WHITE, Finder
-
-CACHE = 350_000
-#: Fixed value: the pattern of pre-tokens in files that mark ends of words.
-WORD_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}]+|[\p{{N}}]|[^{WHITE}\p{{L}}\p{{N}}]+"
+from .lanes import Lanes
+from .pretokens import Segments, joined, symbols
 
 
 class Decoder:
@@ -38,91 +39,92 @@ class Decoder:
 
     def __init__(self, v: Vocabulary):
         self.v = v
-        self.bytewise = bool(v.spec.get("decoder"))
         self.utf8 = codecs.getincrementaldecoder("utf-8")("replace")
         self.started = False
 
-    def push(self, token: int) -> str:
-        if not self.bytewise:
-            out = (" " if self.started else "") + self.v.names[token]
-            self.started = True
-            return out
-        if token in self.v.text:
-            return self.utf8.decode(self.v.text[token].encode("latin-1"))
-        return self.utf8.decode(self.v.names[token].encode())
+    def push(self, tokens: Iterable[int]) -> str:
+        """Text that these tokens complete."""
+        names, text = self.v.names, self.v.text
+        if self.v.bytewise:
+            return self.utf8.decode(b"".join([text[t].encode("latin-1") if text[t] is not None else names[t].encode() for t in tokens]))
+        out = " ".join([names[t] for t in tokens])
+        if self.started and tokens:
+            out = " " + out
+        self.started |= bool(tokens)
+        return out
 
     def close(self) -> str:
-        return self.utf8.decode(b"", True) if self.bytewise else ""
+        return self.utf8.decode(b"", True) if self.v.bytewise else ""
 
 
 class Encoder:
     def __init__(self, path: str):
-        import regex
-
-        self.machine = Transducer(Vocabulary(path))
-        self.v = self.machine.v
-        self.folds = bool(self.v.spec.get("normalizer"))
-        self.find = Finder(WORD_PATTERN if self.v.suffix else PATTERN)
-        self.special = sorted(self.v.special, key=len, reverse=True)
-        self.cut = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
-        self.known: dict[str, tuple[bytes, str]] = {}
-        self.plain = not self.v.spec.get("decoder")
-        self.packed = {i: struct.pack("<I", i) for i in self.v.names}
+        self.v = Vocabulary(path)
+        self.machine = Transducer(self.v)
+        self.lanes = Lanes(self.machine)
+        self.segments = Segments(self.v.special)
+        self._told = 1 << 60
 
     def normal(self, text: str) -> str:
-        if not self.folds:
+        if not self.v.folds:
             return text
         if not text.isascii():
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
         return text.lower()
 
-    def pieces(self, text: str) -> Iterator[tuple[bool, str]]:
-        """(special, string): special strings, which are found in the text as it is, and what is between."""
-        if any(s in text for s in self.special):
-            for k, part in enumerate(self.cut.split(text)):
-                if part:
-                    yield k % 2 == 1, part
-        elif text:
-            yield False, text
-
-    def stream(self, text: str) -> Iterator[int]:
-        """Token after token."""
-        for special, part in self.pieces(text):
-            if special:
-                yield self.v.special[part]
-                continue
-            for w in self.find(self.normal(part)):
-                yield from self.machine.encode(self.v.word(w.encode("utf-8", "surrogatepass")))
-
-    def digest(self, text: str) -> tuple[bytes, str]:
-        """(ids as little-endian unsigned 32-bit integers, decoded text)."""
-        ids, texts = [], []
-        for special, part in self.pieces(text):
-            if special:
-                ids.append(struct.pack("<I", self.v.special[part]))
-                texts.append(part)
-                continue
-            words, known = self.find(self.normal(part)), self.known
-            try:
-                got = [known[w] for w in words]
-            except KeyError:
-                # once full the cache stays as it is: it has the frequent words
-                more = known if len(known) < CACHE else {}
-                for w in {w for w in words if w not in known}:
-                    more[w] = self._word(w)
-                got = [known[w] for w in words] if more is known else [known.get(w) or more[w] for w in words]
-            ids += [g[0] for g in got]
-            texts += [g[1] for g in got]
-        if not self.plain:
-            raw = b"".join(ids)
-            d = Decoder(self.v)
-            return raw, "".join(map(d.push, struct.unpack(f"<{len(raw) // 4}I", raw))) + d.close()
-        return b"".join(ids), " ".join(texts)
-
-    def _word(self, word: str) -> tuple[bytes, str]:
-        """Ids and, without a byte-level decoder, the decoded tokens of one pre-token."""
-        ids = self.machine.encode(self.v.word(word.encode("utf-8", "surrogatepass")))
-        return b"".join([self.packed[i] for i in ids]), " ".join([self.v.names[i] for i in ids]) if self.plain else ""
+    def _tokens(self, out: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Tokens of a run's outputs, and where those of each part begin."""
+        rows = self.machine.outputs
+        if self._told > len(rows):
+            self._told, self._size, self._flat = 0, np.zeros(0, np.int64), np.zeros(0, np.int32)
+        if self._told < len(rows):
+            more = rows[self._told :]
+            self._size = np.append(self._size, [len(r) for r in more]).astype(np.int64)
+            self._begin = np.cumsum(self._size) - self._size
+            self._flat = np.append(self._flat, [t for r in more for t in r]).astype(np.int32)
+            self._told = len(rows)
+        size = self._size[out]
+        ends = np.concatenate([[0], np.cumsum(size)])
+        some = np.flatnonzero(size)
+        n, a = size[some], self._begin[out[some]]
+        flat = self._flat[np.repeat(a - (np.cumsum(n) - n), n) + np.arange(n.sum())] if len(some) else np.zeros(0, np.int32)
+        return flat, ends[first]
+
+    def stream(self, texts: Iterable[str]) -> Iterator[tuple[int, np.ndarray]]:
+        """(number of a text, its next tokens), text after text."""
+        for group in self.segments.groups(texts):
+            plain = [self.normal(part).encode() for _, token, part in group if token < 0]
+            stream, first = symbols(*joined(plain), attached=not self.v.suffix)
+            resets = self.lanes.resets
+            out = self.lanes.run(stream)
+            if self.lanes.resets != resets:
+                self._told = 1 << 60
+            flat, ends = self._tokens(out, first)
+            at = 0
+            for k, token, _ in group:
+                if token >= 0:
+                    yield k, np.array([token], np.int32)
+                else:
+                    yield k, flat[ends[at] : ends[at + 1]]
+                    at += 1
+
+    def digests(self, texts: list[str], keep: bool = False) -> list[tuple[int, str, str, list[np.ndarray]]]:
+        """(tokens, digest of the ids as little-endian unsigned 32-bit integers, digest of the decoded text, with ``keep`` the ids) of each text."""
+        ids, back, kept = [[f() for _ in texts] for f in (hashlib.sha256, hashlib.sha256, list)]
+        count, decoder, now = [0] * len(texts), None, -1
+        for k, tokens in self.stream(texts):
+            if k != now:
+                if decoder is not None:
+                    back[now].update(decoder.close().encode())
+                decoder, now = Decoder(self.v), k
+            count[k] += len(tokens)
+            ids[k].update(tokens.astype("<u4").tobytes())
+            back[k].update(decoder.push(tokens.tolist()).encode())
+            if keep:
+                kept[k].append(tokens)
+        if decoder is not None:
+            back[now].update(decoder.close().encode())
+        return [(n, a.hexdigest(), b.hexdigest(), x) for n, a, b, x in zip(count, ids, back, kept, strict=True)]
 
 
 def encoder(path: str) -> Encoder:
@@ -130,27 +132,20 @@ def encoder(path: str) -> Encoder:
     return held(("encoder", path), lambda: Encoder(path))
 
 
-def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", keep: bool = True, between_tasks: bool = True) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256), and with ``keep`` the ids.
-
-    between_tasks: a worker keeps the transducer for its next task, which saves time
-    and takes memory.
-    """
+def encode_documents(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", keep: bool = True) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256), and with ``keep`` the ids."""
     chosen = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    sha = lambda b: hashlib.sha256(b).hexdigest()
 
     def fn(batch: pa.RecordBatch) -> dict:
-        coder = encoder(path)
-        got = [coder.digest(t or "") for t in batch.column("text").to_pylist()]
-        counts = np.array([len(i) // 4 for i, _ in got], np.int64)
-        out = {"doc_id": batch.column("doc_id"), "n_tokens": counts, "ids_sha256": [sha(i) for i, _ in got], "decoded_sha256": [sha(d.encode("utf-8", "surrogatepass")) for _, d in got]}
+        got = encoder(path).digests([t or "" for t in batch.column("text").to_pylist()], keep)
+        out = {"doc_id": batch.column("doc_id"), "n_tokens": [g[0] for g in got], "ids_sha256": [g[1] for g in got], "decoded_sha256": [g[2] for g in got]}
         if keep:
-            flat = np.frombuffer(b"".join(i for i, _ in got), "<i4")
-            out["ids"] = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)), pa.array(flat))
+            ends = np.concatenate([[0], np.cumsum([g[0] for g in got])]).astype(np.int32)
+            out["ids"] = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int32), *[x for g in got for x in g[3]]])))
         return out
 
     more = ", ids array<int>" if keep else ""
-    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=256, keeps=("encoder", path) if between_tasks else None)
+    return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_tokens long, ids_sha256 string, decoded_sha256 string{more}", rows=256, keeps=("encoder", path))
 
 
 def op8_bpe_stream(docs: DataFrame) -> DataFrame:

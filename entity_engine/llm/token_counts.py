@@ -1,83 +1,47 @@
 """Token counts by a compiled finite-state tokenizer.
 
-A text is cut by its special strings and by the pre-tokenizer's rule; within a
-pre-token a deterministic transducer, compiled from the merge rules, counts the
-tokens it emits.  Long pre-tokens are cut in chunks whose state maps are composed
-by a prefix scan.  Counts of short pre-tokens are kept in each worker, up to
-``CACHE`` of them.
-
-Edge cases: a null or empty text has 0 bytes and 0 tokens; very long texts are
-counted whole; repeated rows are counted alike; no documents give no rows.
+A text is cut by its special strings; the pre-tokenizer's rule marks the last byte
+of each pre-token, and a deterministic transducer, compiled from the merge rules,
+has the number of emitted tokens on each of its transitions.  The marked bytes of
+all texts of a batch are one stream, which is cut into chunks of equal length; the
+chunks' state maps are composed by a prefix scan, and all chunks run side by side
+(:mod:`lanes`).
+
+Edge cases: a null or empty text has 0 bytes and 0 tokens; very long texts go
+through in blocks, very long words in chunks; repeated rows are counted alike;
+there are no ties; no documents give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
 
-import re
-import unicodedata
-
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import CountingTransducer, Vocabulary
 from .common import held, map_arrow
-
-CACHE = 350_000
-#: The pre-tokenizer's pattern and the Unicode white space.
-WHITE = r"\t-\r \x85\xa0  -     　"
-PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[\p{{L}}]+| ?[\p{{N}}]+| ?[^{WHITE}\p{{L}}\p{{N}}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+"
-
-
-class Finder:
-    """All matches of a pattern with Unicode classes; texts of Latin-1 only go by a quicker one with the classes spelled out."""
-
-    def __init__(self, pattern: str):
-        import regex
-
-        latin = {k: "".join(re.escape(chr(c)) for c in range(256) if unicodedata.category(chr(c))[0] == k) for k in "LN"}
-        quick = pattern.replace(WHITE, r"\t-\r \x85\xa0")
-        for k, members in latin.items():
-            quick = quick.replace(f"\\p{{{k}}}", members)
-        self.quick = re.compile(quick).findall
-        self.full = regex.compile(pattern).findall
-
-    def __call__(self, text: str) -> list[str]:
-        if not text.isascii():
-            try:
-                text.encode("latin-1")
-            except UnicodeEncodeError:
-                return self.full(text)
-        return self.quick(text)
+from .lanes import Lanes
+from .pretokens import Segments, joined, symbols
 
 
 class Counter:
     def __init__(self, path: str):
-        import regex
-
-        self.machine = CountingTransducer(Vocabulary(path))
-        self.v = self.machine.v
-        self.find = Finder(PATTERN)
-        special = sorted(self.v.special, key=len, reverse=True)
-        self.special = special
-        self.cut = regex.compile("|".join(map(regex.escape, special))) if special else None
-        self.known: dict[str, int] = {}
-
-    def count(self, text: str) -> int:
-        if any(s in text for s in self.special):
-            parts = self.cut.split(text)
-            return len(parts) - 1 + sum(map(self.segment, parts))
-        return self.segment(text)
-
-    def segment(self, text: str) -> int:
-        words, known = self.find(text), self.known
-        try:
-            return sum(map(known.__getitem__, words))
-        except KeyError:
-            # once full the cache stays as it is: it has the frequent words
-            more = known if len(known) < CACHE else {}
-            for w in {w for w in words if w not in known}:
-                more[w] = self.machine.count(self.v.word(w.encode("utf-8", "surrogatepass")))
-            return sum(map(known.__getitem__, words)) if more is known else sum([known.get(w) or more[w] for w in words])
+        self.v = Vocabulary(path)
+        if self.v.folds or self.v.suffix:
+            raise ValueError("counting is for byte-level files without a normalizer")
+        self.lanes = Lanes(CountingTransducer(self.v))
+        self.segments = Segments(self.v.special)
+
+    def counts(self, texts: list[str]) -> np.ndarray:
+        out = np.zeros(len(texts), np.int64)
+        for group in self.segments.groups(texts):
+            plain = [(k, part) for k, token, part in group if token < 0]
+            np.add.at(out, [k for k, token, _ in group if token >= 0], 1)
+            stream, first = symbols(*joined([part.encode() for _, part in plain]), attached=True)
+            sums = np.concatenate([[0], np.cumsum(self.lanes.run(stream), dtype=np.int64)])
+            np.add.at(out, [k for k, _ in plain], sums[first[1:]] - sums[first[:-1]])
+        return out
 
 
 def counter(path: str) -> Counter:
@@ -90,8 +54,7 @@ def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
     chosen = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.octet_length(text_col), F.lit(0)).cast("long").alias("n_bytes"), F.col(text_col).alias("text"))
 
     def fn(batch: pa.RecordBatch) -> dict:
-        count = counter(path).count
-        return {"doc_id": batch.column(0), "n_bytes": batch.column(1), "n_tokens": [count(t) if t else 0 for t in batch.column(2).to_pylist()]}
+        return {"doc_id": batch.column(0), "n_bytes": batch.column(1), "n_tokens": counter(path).counts([t or "" for t in batch.column(2).to_pylist()])}
 
     return map_arrow(chosen, fn, f"doc_id {dict(docs.dtypes)[id_col]}, n_bytes long, n_tokens long", keeps=("counter", path))
 

@@ -213,24 +213,65 @@ def test_large_blocks_are_split(spark, monkeypatch):
     assert {r.component_id for r in J.similarity_components(docs).collect()} == {0}
 
 
-def test_tokens_as_the_library(spark, odd):
+NASTY = ["'", "s", "t", "re", "ll", " ", "  ", "\n", "\t", "é", "１", "9", "12", "-", "!", "日", "ab", "the", "\xa0", "\u0301", "'ve", "'d", "\u2003", "<|endoftext|>", "A", "İ", "Σ", "-_", "\x1c", "\x85"]
+
+
+def test_tokens_as_the_library():
     P = pytest.importorskip("entity_engine._tokenizer_assets")
     from tokenizers import Tokenizer
 
     from entity_engine.llm.bpe_stream import Decoder, Encoder
     from entity_engine.llm.token_counts import Counter
 
-    texts = ["", "'s don't x'reality !'s  's", "a\n\n b \t\n", "<|endoftext|> x <|endoftext|>", "ΑΣ ΟΔΟΣ İ ﬁ é Å", "\x1c\x85  x　", "日本語 12３４ ½", "😀👍🏽", "ab" * 9000, "The quick brown fox"]
+    rnd = np.random.default_rng(8)
+    texts = ["", "'s don't x'reality !'s  's", "a\n\n b \t\n", "<|endoftext|> x <|endoftext|>", "ΑΣ ΟΔΟΣ İ ﬁ é Å", "\x1c\x85  x　", "日本語 12３４ ½", "😀👍🏽", "ab" * 9000, "-" * 5000, "The quick brown fox " * 40000]
+    texts += ["".join(rnd.choice(NASTY, rnd.integers(1, 60))) for _ in range(3000)]
     a, b = (Tokenizer.from_file(P.path(n)) for n in ("byte_bpe_50k.json", "word_bpe_49k.json"))
     count, enc, back = Counter(P.path("byte_bpe_50k.json")), Encoder(P.path("word_bpe_49k.json")), Encoder(P.path("byte_bpe_50k.json"))
-    for t in texts:
-        assert count.count(t) == len(a.encode(t, add_special_tokens=False).ids)
-        want = b.encode(t, add_special_tokens=False).ids
-        raw, decoded = enc.digest(t)
-        assert list(struct.unpack(f"<{len(raw) // 4}I", raw)) == want == list(enc.stream(t))
-        assert decoded == b.decode(want, skip_special_tokens=False)
-        d = Decoder(back.v)
-        assert "".join(map(d.push, back.stream(t))) + d.close() == t
+    assert count.counts(texts).tolist() == [len(x.ids) for x in a.encode_batch(texts, add_special_tokens=False)]
+    for t, got, want in zip(texts, enc.digests(texts, True), b.encode_batch(texts, add_special_tokens=False), strict=True):
+        ids = [int(x) for part in got[3] for x in part]
+        assert ids == want.ids and got[0] == len(ids)
+        assert got[1] == hashlib.sha256(struct.pack(f"<{len(ids)}I", *ids)).hexdigest()
+        assert got[2] == hashlib.sha256(b.decode(ids, skip_special_tokens=False).encode()).hexdigest()
+    d, at = Decoder(back.v), 0
+    for k, tokens in back.stream(texts):
+        if k != at:
+            assert d.close() == ""
+            d, at = Decoder(back.v), k
+        one_by_one = "".join(d.push([t]) for t in tokens.tolist())
+        assert one_by_one in texts[k]
+
+
+def test_states_hold_no_more_than_the_merge_list_asks_for():
+    P = pytest.importorskip("entity_engine._tokenizer_assets")
+    from entity_engine.llm.bpe import CountingTransducer, Transducer, Vocabulary
+    from entity_engine.llm.lanes import ChunkMap, Lanes
+
+    v = Vocabulary(P.path("byte_bpe_50k.json"))
+    assert 0 < v.lookahead < v.most_held
+    rnd = np.random.default_rng(3)
+    # one pre-token of many chunks: composed maps, side-by-side runs and plain steps agree
+    word = np.frombuffer("".join(rnd.choice(["ab", "-", "the", "tion", "zz", "e"], 4000)).encode(), np.uint8).astype(np.int64)
+    word[-1] += 256
+    lanes = Lanes(CountingTransducer(v), chunk=64)
+    total = int(lanes.run(word.astype(np.uint16)).sum())
+    assert total == lanes.walk(word.tolist())[1] == len(Transducer(v).merged(word[:-1].astype(np.uint8).tobytes().decode("latin-1") + chr(word[-1] - 256)))
+    maps = [ChunkMap(lanes, word[k : k + 64]) for k in range(0, len(word), 64)]
+    assert ChunkMap.scan(maps)[-1](0)[1] == total
+    # tables that start anew and tables that grow change nothing
+    small = Lanes(CountingTransducer(v), chunk=16)
+    small._room(4)
+    assert int(small.run(word.astype(np.uint16)).sum()) == total and small.mask > 15
+
+
+def test_blocks_are_cut_where_nothing_goes_on():
+    from entity_engine.llm.pretokens import blocks
+
+    text = "one two  three\n four " * 500
+    parts = list(blocks(text, 100))
+    assert "".join(parts) == text and len(parts) > 50 and max(map(len, parts)) < 120
+    assert list(blocks("x" * 1000, 100)) == ["x" * 1000]
 
 
 def test_passages_with_edits(spark):
