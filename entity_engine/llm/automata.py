@@ -9,10 +9,9 @@ predecessor ended elsewhere is run again until all agree.
 
 from __future__ import annotations
 
-
-
 import re._constants as op
 import re._parser as parser
+from collections.abc import Iterator
 
 import numpy as np
 
@@ -79,6 +78,18 @@ class Graph:
         self.eps[at].append(to)
         return to
 
+    def turned(self) -> Graph:
+        """The graph of the expressions read backwards."""
+        out = Graph()
+        out.eps, out.edges = [[] for _ in self.eps], [[] for _ in self.edges]
+        for s, to in enumerate(self.eps):
+            for t in to:
+                out.eps[t].append(s)
+        for s, to in enumerate(self.edges):
+            for mask, t in to:
+                out.edges[t].append((mask, s))
+        return out
+
     def closure(self, states) -> frozenset[int]:
         seen, todo = set(states), list(states)
         while todo:
@@ -120,14 +131,16 @@ def _folded(members: int) -> int:
 class Automaton:
     """``step[state * classes + cls[byte]]`` is the next state times ``classes``; ``accepts[state]`` has a bit for each rule."""
 
-    def __init__(self, rules: list[tuple[str, bool]], search: bool):
-        """rules: expression and whether letter case is ignored.  search: a match may begin anywhere."""
+    def __init__(self, rules: list[tuple[str, bool]], search: bool, backwards: bool = False):
+        """rules: expression and whether letter case is ignored.  search: a match may begin anywhere.  backwards: texts are read from their ends."""
         g = Graph()
         ends, starts = {}, []
         for k, (pattern, fold) in enumerate(rules):
-            a, z = g.add(pattern, fold)
+            a, z = g.add(pattern, fold)[:: -1 if backwards else 1]
             starts.append(a)
             ends[z] = 1 << k
+        if backwards:
+            g = g.turned()
         self.cls, members = self._classes([m for e in g.edges for m, _ in e])
         bits = lambda states: sum(1 << s for s in g.closure(states))
         reach = [bits([t]) for t in range(len(g.eps))]
@@ -190,58 +203,50 @@ class Automaton:
         """Whether this byte leads back to the start from every state."""
         return bool((self.table[:, self.cls[byte]] == 0).all())
 
-    def longest(self, text: bytes) -> list[tuple[int, int]]:
-        """Leftmost longest matches that don't overlap (of an automaton that isn't for search)."""
+    def longest(self, text: bytes, at: int, stop: int, step: int = 1) -> int:
+        """Where the longest match from ``at`` ends, at most at ``stop``; -1 if there is none.  step: -1 to read backwards, towards a lesser ``stop``."""
         if not hasattr(self, "_rows"):
             self._rows = [row[self.cls].tolist() for row in self.table]
-            self._final = [bool(x) for x in self.accepts]
-            self._first = bytes(not self.dead[s] for s in self._rows[0])
-        rows, final, dead, first = self._rows, self._final, self.dead.tolist(), self._first
-        out, at, n = [], 0, len(text)
-        while at < n:
-            if not first[text[at]]:
-                at += 1
-                continue
-            s, to, k = 0, -1, at
-            while k < n:
-                s = rows[s][text[k]]
-                if dead[s]:
-                    break
-                k += 1
-                if final[s]:
-                    to = k
-            if to > at:
-                out.append((at, to))
-                at = to
-            else:
-                at += 1
-        return out
+            self._final, self._dead = [bool(x) for x in self.accepts], self.dead.tolist()
+        rows, final, dead = self._rows, self._final, self._dead
+        s, found = 0, -1
+        while at != stop:
+            s = rows[s][text[at if step > 0 else at - 1]]
+            if dead[s]:
+                break
+            at += step
+            if final[s]:
+                found = at
+        return found
 
 
 class Scanner:
     """Lock-step runs of a search automaton over texts joined by a resetting byte."""
 
     LANE = 512
+    #: Lanes in a wrong state that are followed one by one.
+    FEW = 32
 
     def __init__(self, automaton: Automaton, separator: int = 10):
         if not automaton.resets(separator):
             raise ValueError("a rule can match over the separator")
         self.a, self.separator = automaton, separator
 
-    def hits(self, texts: list[bytes]) -> np.ndarray:
-        """Rule bits of each text: which rules match somewhere in it."""
-        out = np.zeros(len(texts), np.int64)
-        lengths = np.array([len(t) + 1 for t in texts], np.int64)
-        off = np.concatenate([[0], np.cumsum(lengths)])
+    def hits(self, texts: list[bytes]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(number of a text, places after which some rule has matched, the rules' bits) of the texts with any."""
+        off = np.concatenate([[0], np.cumsum([len(t) + 1 for t in texts], dtype=np.int64)])
         at = 0
         while at < len(texts):
             to = max(at + 1, int(np.searchsorted(off, off[at] + (1 << 22), "right")) - 1)
             sep = bytes([self.separator])
-            found, bits = self._run(np.frombuffer(sep.join(texts[at:to]) + sep, np.uint8))
-            if len(found):
-                np.bitwise_or.at(out, np.searchsorted(off, found + off[at], "right") - 1, bits)
+            place, bits = self._run(np.frombuffer(sep.join(texts[at:to]) + sep, np.uint8))
+            order = np.argsort(place, kind="stable")
+            place, bits = place[order] + off[at], bits[order]
+            owner = np.searchsorted(off, place, "right") - 1
+            cuts = np.flatnonzero(np.diff(owner, prepend=-1))
+            for a, z in zip(cuts.tolist(), [*cuts.tolist(), len(owner)][1:], strict=True):
+                yield int(owner[a]), place[a:z] - off[owner[a]] + 1, bits[a:z]
             at = to
-        return out
 
     def _run(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Places after which some rule has matched, and the rules' bits."""
@@ -260,6 +265,10 @@ class Scanner:
             wrong = np.flatnonzero(right != begin)
             if not len(wrong):
                 break
+            if len(wrong) <= self.FEW:
+                for lane in wrong.tolist():
+                    self._follow(lane, int(right[lane]), begin, past, symbol)
+                continue
             begin = right
             state = begin[wrong]
             for j in range(self.LANE):
@@ -272,6 +281,27 @@ class Scanner:
         j, lane = np.nonzero(hit)
         return lane * self.LANE + j, self.a.accepts[past[j, lane] // self.a.width]
 
+    def _follow(self, lane: int, state: int, begin: np.ndarray, past: np.ndarray, symbol: np.ndarray) -> None:
+        """Run a lane and those after it, byte by byte, until a known state is met again."""
+        step = self._steps()
+        while lane < len(begin) and begin[lane] != state:
+            begin[lane] = state
+            old, new = past[:, lane].tolist(), []
+            for known, c in zip(old, symbol[:, lane].tolist(), strict=True):
+                state = step[state + c]
+                if state == known:
+                    break
+                new.append(state)
+            past[: len(new), lane] = new
+            if len(new) < len(old):
+                return
+            lane += 1
+
+    def _steps(self) -> list[int]:
+        if not hasattr(self, "_list"):
+            self._list = self.a.step.tolist()
+        return self._list
+
     def _accepting(self) -> np.ndarray:
         if not hasattr(self, "_flag"):
             self._flag = np.repeat(self.a.accepts != 0, self.a.width)
