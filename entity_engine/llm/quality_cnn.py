@@ -1,19 +1,21 @@
 """A quality classifier: a convolutional network over bytes, in numpy.
 
-Bytes are embedded; learned filters of eight bytes move by four over the text.
-A further channel tells whether four bytes equal the four at a short distance
-before them, which is what repeated words look like.  Activations are pooled, by
-maximum and mean, over chunks of 1,024 bytes that overlap by half and cover the
-whole text; each chunk gets a logit, and the mean, the least and the greatest
-logit of a text give one probability.
+Every byte has a learned code; learned filters of eight bytes move by four over the
+text.  Chunks of 256 bytes overlap by half and cover the whole text; each filter's
+greatest activation in a chunk is what the chunk is known by.  A learned layer makes
+of these the chunk's traits, and the traits' mean over the chunks and a last learned
+layer give the probability.  Nothing but bytes goes in; codes, filters and layers
+start from a fixed seed and are trained together.
 
 Training takes at most ``SAMPLES`` labelled documents of each label, those with
-the least hash of their id, and two pieces of ``PIECE`` bytes of each.  It runs
-on the driver from a fixed seed.
-
-Edge cases: a null or empty text is scored as a text without windows, from the
-bias; without labels of both kinds every score is the labels' mean (0.5 without
-any); repeated rows are scored alike; no documents give no rows.
+the least hash of their id, and up to ``PIECES`` pieces of ``PIECE`` bytes of each.
+It runs on the driver.
+
+Edge cases: a null or empty text is scored from the bias; very long texts are scored
+whole, by blocks of ``STEP`` bytes; documents labelled both ways aren't learned from,
+and of equal hashes the lesser id goes first; without labels of both kinds every score
+is the labels' mean (0.5 without any); repeated rows are scored alike; no documents
+give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -30,22 +32,20 @@ from .common import map_arrow
 from .language_id import held_out
 
 SAMPLES = 1200
-PIECE = 1024
-WIDTH, STRIDE, CODE, FILTERS = 8, 4, 8, 24
+PIECE, PIECES = 1024, 2
+WIDTH, STRIDE, CODE, FILTERS, TRAITS = 8, 4, 8, 32, 16
 #: Half a chunk, in windows.
-HALF = 128
-LAGS = range(2, 25)
+HALF = 32
 EPOCHS, BATCH, RATE = 10, 64, 0.01
-#: Bytes of text that go through the network at a time.
+#: Bytes of text that go through the network at a time; whole half chunks.
 STEP = 1 << 18
 
 
 @dataclass
 class Grid:
-    """Texts laid out on a grid of four bytes, with zeros after each."""
+    """Texts laid out on a grid of four bytes, with zeros after each: first cell and number of cells of each."""
 
     data: np.ndarray
-    repeat: np.ndarray
     first: np.ndarray
     count: np.ndarray
 
@@ -56,142 +56,133 @@ def lay_out(data: np.ndarray, off: np.ndarray) -> Grid:
     first = np.concatenate([[0], np.cumsum(cells)])
     flat = np.zeros(first[-1] * STRIDE + WIDTH, np.uint8)
     flat[np.arange(len(data)) + np.repeat(first[:-1] * STRIDE - off[:-1], n)] = data
-    repeat = np.zeros(len(flat) // STRIDE, bool)
-    for lag in LAGS:
-        same = np.zeros(len(flat), np.uint8)
-        same[lag:] = flat[lag:] == flat[:-lag]
-        repeat |= same.view(np.uint32) == 0x01010101
-    zero = flat.view(np.uint32)[: len(repeat)] == 0
-    return Grid(flat, repeat & ~zero, first, -(-n // STRIDE))
+    return Grid(flat, first, -(-n // STRIDE))
 
 
 def windows(g: Grid, code: np.ndarray) -> np.ndarray:
-    """One row for each cell: the codes of eight bytes, the repeat channel of two cells, and one."""
+    """One row for each cell: the codes of eight bytes, and one."""
     cells = g.first[-1]
-    codes = code[g.data]
-    out = np.empty((cells, WIDTH * CODE + 3), np.float32)
-    half = codes[: cells * STRIDE + STRIDE].reshape(-1, STRIDE * CODE)
-    out[:, : STRIDE * CODE] = half[:cells]
-    out[:, STRIDE * CODE : WIDTH * CODE] = half[1 : cells + 1]
-    out[:, -3], out[:, -2], out[:, -1] = g.repeat[:cells], g.repeat[1 : cells + 1], 1
-    return out
+    half = code[g.data[: (cells + 1) * STRIDE]].reshape(-1, STRIDE * CODE)
+    return np.concatenate([half[:cells], half[1 : cells + 1], np.ones((cells, 1), np.float32)], 1)
 
 
-def halves(g: Grid) -> tuple[np.ndarray, np.ndarray]:
-    """First cell of each half chunk, and the text it is of (texts without windows have none)."""
+def halves(g: Grid) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """First cell, cell after the last and text of each half chunk."""
     number = -(-g.count // HALF)
     doc = np.repeat(np.arange(len(number)), number)
     k = np.arange(len(doc)) - np.repeat(np.cumsum(number) - number, number)
-    return g.first[doc] + k * HALF, doc
+    start = g.first[doc] + k * HALF
+    return start, np.minimum(start + HALF, (g.first[:-1] + g.count)[doc]), doc
+
+
+def chunks(doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First and last half of each chunk: every half with the next one of its text; a lone half is a chunk."""
+    pair = np.append(doc[1:] == doc[:-1], False)
+    lone = ~pair & ~np.append(False, pair[:-1])
+    a = np.flatnonzero(pair | lone)
+    return a, a + pair[a]
 
 
 @dataclass
 class Network:
+    """Learned arrays: codes of bytes, filters, the layer of traits (its last row is added) and the last layer."""
+
     code: np.ndarray
     filters: np.ndarray
+    layer: np.ndarray
     out: np.ndarray
     bias: float
-    combine: np.ndarray
 
     @classmethod
     def start(cls, seed: int = 5) -> Network:
         rnd = np.random.default_rng(seed)
         code = rnd.normal(0, 0.3, (256, CODE)).astype(np.float32)
-        for b in range(256):
-            c = chr(b)
-            code[b, 0] += c.islower() or b >= 128
-            code[b, 1] += c.isupper() and b < 128
-            code[b, 2] += c.isdigit()
-            code[b, 3] += b in (32, 10)
-            code[b, 4] += b < 128 and b > 32 and not c.isalnum()
         code[0] = 0
-        return cls(code, rnd.normal(0, 0.15, (WIDTH * CODE + 3, FILTERS)).astype(np.float32), rnd.normal(0, 0.1, 2 * FILTERS).astype(np.float32), 0.0, np.array([1.0, 0.0, 0.0, 0.0]))
+        return cls(code, rnd.normal(0, 0.15, (WIDTH * CODE + 1, FILTERS)).astype(np.float32), rnd.normal(0, 0.2, (FILTERS + 1, TRAITS)).astype(np.float32), rnd.normal(0, 0.2, TRAITS).astype(np.float32), 0.0)
 
-    def pooled(self, g: Grid, x: np.ndarray) -> tuple[np.ndarray, ...]:
-        """Of each half chunk: maxima, sums, number of windows, text; and the activations."""
-        act = np.maximum(x @ self.filters, 0)
-        start, doc = halves(g)
-        end = np.minimum(start + HALF, (g.first[:-1] + g.count)[doc])
-        bounds = np.stack([start, end], 1).ravel()
-        pad = np.concatenate([act, np.zeros((1, FILTERS), np.float32)])
-        return np.maximum.reduceat(pad, bounds)[::2], np.add.reduceat(pad, bounds)[::2], end - start, doc, act
-
-    def logits(self, g: Grid) -> tuple[np.ndarray, np.ndarray]:
-        """Logit and text of each chunk."""
-        most, total, n, doc, _ = self.pooled(g, windows(g, self.code))
+    def pooled(self, g: Grid) -> tuple[np.ndarray, np.ndarray]:
+        """Greatest activations of each chunk, and its text."""
+        act = np.maximum(windows(g, self.code) @ self.filters, 0)
+        start, end, doc = halves(g)
         if not len(doc):
-            return np.zeros(0), doc
-        pair = np.append(doc[1:] == doc[:-1], False)
-        nxt = np.minimum(np.arange(len(doc)) + 1, len(doc) - 1)
-        most = np.where(pair[:, None], np.maximum(most, most[nxt]), most)
-        total, n = np.where(pair[:, None], total + total[nxt], total), np.where(pair, n + n[nxt], n)
-        lone = ~pair & np.concatenate([[False], pair[:-1]])  # the second half of the last pair is covered
-        z = most @ self.out[:FILTERS] + (total / n[:, None]) @ self.out[FILTERS:] + self.bias
-        return z[~lone], doc[~lone]
+            return np.zeros((0, FILTERS), np.float32), doc
+        most = np.maximum.reduceat(np.concatenate([act, np.zeros((1, FILTERS), np.float32)]), np.stack([start, end], 1).ravel())[::2]
+        a, b = chunks(doc)
+        return np.maximum(most[a], most[b]), doc[a]
+
+    def traits(self, most: np.ndarray) -> np.ndarray:
+        return np.maximum(most @ self.layer[:-1] + self.layer[-1], 0)
 
     def describe(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
-        """Of each text: mean, least and greatest logit of its chunks, and one."""
-        out = np.empty((len(off) - 1, 4))
+        """Mean traits of a text's chunks."""
+        total, n = np.zeros((len(off) - 1, TRAITS)), np.zeros(len(off) - 1)
+        half = HALF * STRIDE
         for a, b in tn.pieces(off, STEP):
-            z, doc = self.logits(lay_out(data[off[a] : off[b]], off[a : b + 1] - off[a]))
-            block = np.tile([self.bias, self.bias, self.bias, 1.0], (b - a, 1))
-            if len(doc):
-                at = np.flatnonzero(np.append(True, doc[1:] != doc[:-1]))
-                size = np.diff(np.append(at, len(doc)))
-                block[doc[at], 0] = np.add.reduceat(z, at) / size
-                block[doc[at], 1], block[doc[at], 2] = np.minimum.reduceat(z, at), np.maximum.reduceat(z, at)
-            out[a:b] = block
-        return out
+            low, high = int(off[a]), int(off[b])
+            # a text longer than a block goes through in blocks that share a half chunk
+            cuts = range(low, max(low + 1, high - half), STEP - half) if b == a + 1 and high - low > STEP else [low]
+            for at in cuts:
+                to = min(at + STEP, high) if len(cuts) > 1 else high
+                most, doc = self.pooled(lay_out(data[at:to], off[a : b + 1] - low if len(cuts) == 1 else np.array([0, to - at])))
+                np.add.at(total, a + doc, self.traits(most))
+                np.add.at(n, a + doc, 1)
+        return total / np.maximum(n, 1)[:, None]
 
     def score(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
-        z = self.describe(data, off) @ self.combine
+        z = self.describe(data, off) @ self.out + self.bias
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
-    def train(self, texts: list[bytes], y: np.ndarray, seed: int = 6) -> Network:
-        """Adam on the cross-entropy of one chunk a text, then a logistic combination of the chunks' logits."""
+    def train(self, pieces: list[list[bytes]], y: np.ndarray, seed: int = 6) -> Network:
+        """Adam on the cross-entropy of each text's probability, from its pieces."""
         rnd = np.random.default_rng(seed)
-        params = [self.code, self.filters, self.out, np.zeros(1, np.float32)]
+        params = [self.code, self.filters, self.layer, self.out, np.array([self.bias], np.float32)]
         m, v, t = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params], 0
         for _ in range(EPOCHS):
-            order = rnd.permutation(len(texts))
+            order = rnd.permutation(len(pieces))
             for k in range(0, len(order), BATCH):
                 some = order[k : k + BATCH]
-                data, off = joined([texts[i][:PIECE] for i in some])
-                g = lay_out(data, off)
-                x = windows(g, params[0])
-                self.code, self.filters, self.out, self.bias = params[0], params[1], params[2], float(params[3][0])
-                most, total, n, doc, act = self.pooled(g, x)
-                z = most @ self.out[:FILTERS] + (total / n[:, None]) @ self.out[FILTERS:] + self.bias
-                dz = ((1 / (1 + np.exp(-z)) - y[some][doc]) / len(z)).astype(np.float32)
-                d_out = np.concatenate([most.T @ dz, (total / n[:, None]).T @ dz])
-                start, _ = halves(g)
-                d_act = np.zeros_like(act)
-                for h in range(len(start)):
-                    rows = slice(start[h], start[h] + n[h])
-                    d_act[rows] += dz[h] * self.out[FILTERS:] / n[h]
-                    d_act[start[h] + act[rows].argmax(0), np.arange(FILTERS)] += dz[h] * self.out[:FILTERS]
-                d_act *= act > 0
-                d_filters = x.T @ d_act
-                d_x = (d_act @ self.filters.T)[:, : WIDTH * CODE].reshape(-1, CODE)
-                byte = np.lib.stride_tricks.sliding_window_view(g.data, WIDTH)[: g.first[-1] * STRIDE : STRIDE].ravel()
-                d_code = np.stack([np.bincount(byte, d_x[:, c], 256) for c in range(CODE)], 1).astype(np.float32)
-                d_code[0] = 0
                 t += 1
-                for i, grad in enumerate((d_code, d_filters, d_out, np.array([dz.sum()], np.float32))):
+                for i, grad in enumerate(self._gradient([pieces[x] for x in some], y[some])):
                     m[i] = 0.9 * m[i] + 0.1 * grad
                     v[i] = 0.999 * v[i] + 0.001 * grad**2
                     params[i] = (params[i] - RATE * (m[i] / (1 - 0.9**t)) / (np.sqrt(v[i] / (1 - 0.999**t)) + 1e-8)).astype(np.float32)
-        self.code, self.filters, self.out, self.bias = params[0], params[1], params[2], float(params[3][0])
-        data, off = joined(texts)
-        f = self.describe(data, off)
-        w = self.combine.copy()
-        for _ in range(400):
-            p = 1 / (1 + np.exp(-np.clip(f @ w, -30, 30)))
-            hess = (f * (p * (1 - p))[:, None]).T @ f + 0.05 * np.eye(4)
-            w -= 0.5 * np.linalg.solve(hess, f.T @ (p - y) + 0.05 * (w - [1, 0, 0, 0]))
-        self.combine = w
+                self.code, self.filters, self.layer, self.out, self.bias = *params[:4], float(params[4][0])
         return self
 
+    def _gradient(self, texts: list[list[bytes]], y: np.ndarray) -> tuple[np.ndarray, ...]:
+        """Of the loss, for all learned arrays."""
+        data, off = joined([p for x in texts for p in x])
+        owner = np.repeat(np.arange(len(texts)), [len(x) for x in texts])
+        g = lay_out(data, off)
+        x = windows(g, self.code)
+        act = np.maximum(x @ self.filters, 0)
+        start, end, doc = halves(g)
+        cell = np.minimum(start[:, None] + np.arange(HALF), end[:, None] - 1)
+        best = np.take_along_axis(cell, act[cell].argmax(1), 1)
+        a, b = chunks(doc)
+        columns = np.arange(FILTERS)
+        second = act[best[b], columns] > act[best[a], columns]
+        at = np.where(second, best[b], best[a])
+        text = owner[doc[a]]
+        share = 1 / np.bincount(text, minlength=len(texts))[text]
+        most = act[at, columns]
+        trait = self.traits(most)
+        mean = np.zeros((len(texts), TRAITS))
+        np.add.at(mean, text, trait * share[:, None])
+        z = mean @ self.out + self.bias
+        dz = (1 / (1 + np.exp(-np.clip(z, -30, 30))) - y) / len(texts)
+        d_trait = ((dz[text] * share)[:, None] * self.out * (trait > 0)).astype(np.float32)
+        d_layer = np.concatenate([most.T @ d_trait, d_trait.sum(0, keepdims=True)])
+        d_act = np.zeros_like(act)
+        np.add.at(d_act, (at, columns), d_trait @ self.layer[:-1].T)
+        d_act *= act > 0
+        hot = np.flatnonzero(d_act.any(1))
+        d_x = (d_act[hot] @ self.filters.T)[:, : WIDTH * CODE].reshape(-1, CODE)
+        byte = np.lib.stride_tricks.sliding_window_view(g.data, WIDTH)[hot * STRIDE].ravel()
+        d_code = np.stack([np.bincount(byte, d_x[:, c], 256) for c in range(CODE)], 1).astype(np.float32)
+        d_code[0] = 0
+        return d_code, x[hot].T @ d_act[hot], d_layer, (mean.T @ dz).astype(np.float32), np.array([dz.sum()], np.float32)
+
 
 def joined(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
@@ -199,24 +190,23 @@ def joined(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality", id_col: str = "doc_id", text_col: str = "text") -> Network | float:
     """A network, or the labels' mean where only one label is there."""
-    rank = F.xxhash64(F.col(id_col).cast("string"), F.lit("quality"))
-    usable = labels.filter(~held_out(id_col) & F.col(id_col).isNotNull() & F.col(label_col).isin(0, 1)).select(id_col, F.col(label_col).alias("y"))
-    top = lambda k: usable.filter(F.col("y") == k).orderBy(rank, id_col).limit(SAMPLES)
-    chosen = top(0).unionByName(top(1)).dropDuplicates([id_col])
-    size = F.length(text_col)
-    piece = F.array(F.substring(text_col, 1, PIECE), F.expr(f"substring(`{text_col}`, cast(greatest(1, length(`{text_col}`) / 2 - {PIECE // 2}) as int), {PIECE})"))
+    rank = F.xxhash64(F.col("id").cast("string"), F.lit("quality"))
+    usable = labels.filter(~held_out(id_col) & F.col(id_col).isNotNull() & F.col(label_col).isin(0, 1)).groupBy(F.col(id_col).alias("id")).agg(F.min(label_col).alias("y"), F.max(label_col).alias("other"))
+    top = lambda k: usable.filter((F.col("y") == k) & (F.col("other") == k)).orderBy(rank, "id").limit(SAMPLES).select("id", "y")
+    size = F.length("text")
+    piece = F.array(*[F.substr(F.col("text"), F.greatest(F.lit(1), F.floor(size * k / PIECES)).cast("int"), F.lit(PIECE)) for k in range(PIECES)])
     rows = (
-        docs.filter(F.col(text_col).isNotNull() & (size > 0))
-        .join(F.broadcast(chosen), id_col)
-        .select("y", piece.alias("pieces"), F.crc32(F.col(text_col)).alias("c"), F.col(id_col).alias("k"))
-        .orderBy("k", "c")
+        docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).filter(F.col("text").isNotNull() & (size > 0))
+        .join(F.broadcast(top(0).unionByName(top(1))), "id")
+        .select("y", piece.alias("pieces"), F.crc32(F.col("text")).alias("c"), "id")
+        .orderBy("id", "c")
         .limit(4 * SAMPLES)
         .collect()
     )
-    y = np.array([r.y for r in rows for _ in r.pieces], float)
+    y = np.array([r.y for r in rows], float)
     if not len(y) or y.min() == y.max():
         return float(y.mean()) if len(y) else 0.5
-    return Network.start().train([p.encode() for r in rows for p in r.pieces], y)
+    return Network.start().train([[p.encode()[:PIECE] for p in r.pieces] for r in rows], y)
 
 
 def classify(docs: DataFrame, network: Network | float, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
