@@ -16,16 +16,20 @@ counts by arc (``shards * vnodes`` numbers, whatever the input); the documents
 are numbered inside fine cells of the ring, whose number follows the input, and
 only narrow rows are shuffled.  Equal rows are counted first and numbered after.
 
-Edge cases: a null text has 1 byte and checksum 0; a null doc_id has a place on
+Edge cases: very long texts count by their bytes only; a null text has 1 byte and checksum 0; a null doc_id has a place on
 the ring as any other value; repeated rows are separate rows with slots of their
 own; no documents give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .common import shared_folder
+
 #: Ring positions are 60-bit, from the first 15 hexadecimal digits of an md5.
 RING_BITS = 60
 #: Rows that one numbering cell holds, about.
@@ -137,8 +141,11 @@ def shard_documents(docs: DataFrame, shards: int = 16, vnodes: int = 64, epsilon
         .withColumn("arc", F.element_at(F.filter("points", lambda p: p["pos"] >= F.col("pos")), 1)["arc"])
         .select("doc_id", "size", "text_crc32", "pos", "arc")
     )
-    same = placed.groupBy("arc", "pos", "doc_id", "size", "text_crc32").agg(F.count("*").alias("same"))
-    bits = max(1, (docs.count() // CELL_ROWS).bit_length())
+    # documents are read once: what follows starts from the narrow counted rows, in a table of the shared folder
+    table = f"{shared_folder(spark)}/placed-{uuid.uuid4().hex}"
+    placed.groupBy("arc", "pos", "doc_id", "size", "text_crc32").agg(F.count("*").alias("same")).write.parquet(table)
+    same = spark.read.parquet(table)
+    bits = max(1, ((same.agg(F.sum("same")).first()[0] or 0) // CELL_ROWS).bit_length())
     cells = same.withColumn("cell", F.shiftright("pos", RING_BITS - bits))
     # rows before each cell in its arc, then rows before each row in its cell
     before = (
@@ -148,7 +155,7 @@ def shard_documents(docs: DataFrame, shards: int = 16, vnodes: int = 64, epsilon
     )
     inside = Window.partitionBy("arc", "cell").orderBy("pos", "doc_id", "text_crc32", "size")
     ranked = cells.withColumn("rank", F.sum("same").over(inside) - F.col("same")).join(before, ["arc", "cell"]).withColumn("rank", F.col("rank") + F.col("before"))
-    counts = placed.groupBy("arc").agg(F.count("*").alias("n"))
+    counts = same.groupBy("arc").agg(F.sum("same").alias("n"))
     segments = plan(points, counts, shards, epsilon)
     home = points.select("arc", F.col("shard").alias("home_shard"))
     # equal rows are spread out again: large counts in steps, so that no task makes them all
