@@ -15,13 +15,16 @@ A byte count over the whole batch finds the texts with enough digits; of the
 others only those with an at sign, in any spelling of the generator, can hold a
 candidate.  The rest cost nothing more.
 
-Edge cases: a null text counts as empty; very long texts are scanned whole, in
-linear time; repeated rows are scanned alike; no documents give no rows.
+Edge cases: a null text counts as empty; very long texts are scanned whole, and spans
+are looked up by place; of overlapping proposals with equal scores the first stays;
+repeated rows are scanned alike; no documents give no rows; other columns are ignored
+(``redact`` keeps them).
 """
 
 from __future__ import annotations
 
 import re
+from bisect import bisect_left, bisect_right
 from functools import lru_cache
 
 import numpy as np
@@ -176,29 +179,59 @@ def model() -> tuple[Trees, dict[str, float]]:
 KINDS = [*BASE, *GENERATORS]
 
 
+def tag(kind: str, span: str) -> str:
+    """What stands for a redacted span: its kind, and of a digit group what it looks like."""
+    if kind == "number":
+        kind = "card" if sum(c in "0123456789" for c in span) > 12 else "phone"
+    return f"<{'EMAIL' if kind == 'mail' else kind.upper()}>"
+
+
+class Free:
+    """What no span of a text covers; spans are looked up by their places in order.  Base kinds may overlap each other."""
+
+    def __init__(self):
+        self.starts: list[int] = []
+        self.ends: list[int] = []
+
+    def holds(self, start: int, end: int) -> bool:
+        k = bisect_left(self.starts, end)
+        return not k or self.ends[k - 1] <= start
+
+    def take(self, start: int, end: int) -> None:
+        """Merged with what it overlaps, so that starts and ends both ascend."""
+        a, z = bisect_right(self.ends, start), bisect_left(self.starts, end)
+        if a < z:
+            start, end = min(start, self.starts[a]), max(end, self.ends[z - 1])
+        self.starts[a:z], self.ends[a:z] = [start], [end]
+
+
 def find_spans(texts: list[str], fitted: tuple[Trees, dict[str, float]]) -> list[list[tuple[int, int, int]]]:
     """(start, number of the kind, end) of each text, sorted."""
     data, off = tn.flat(pa.array(texts, pa.large_string()))
     look = (tn.per_doc((data >= 48) & (data <= 57), off) >= LEAST_DIGITS) if len(data) else np.zeros(len(texts), bool)
     out: list[list[tuple[int, int, int]]] = []
+    free: list[Free] = []
     asked: list[tuple[int, int, int, str]] = []
     rows: list[list[float]] = []
     for k, text in enumerate(texts):
+        out.append([])
+        free.append(Free())
         if not look[k] and not AT_MARK.search(text):
-            out.append([])
             continue
-        base = base_spans(text)
-        out.append(base)
+        out[k] = base_spans(text)
+        for s, _, e in out[k]:
+            free[k].take(s, e)
         for s, e, kind in candidates(text):
-            if not any(s < z and e > a for a, _, z in base):
+            if free[k].holds(s, e):
                 asked.append((k, s, e, kind))
                 rows.append(features(text, s, e, kind))
     if rows:
         trees, least = fitted
         score = trees.predict(np.array(rows, float))
-        for n in np.argsort(-score, kind="stable"):
+        for n in np.argsort(-score, kind="stable").tolist():
             k, s, e, kind = asked[n]
-            if score[n] >= least[kind] and not any(s < z and e > a for a, _, z in out[k]):
+            if score[n] >= least[kind] and free[k].holds(s, e):
+                free[k].take(s, e)
                 out[k].append((s, KINDS.index(kind), e))
     return [sorted(x) for x in out]
 
@@ -227,7 +260,7 @@ def redact(docs: DataFrame, text_col: str = "text") -> DataFrame:
             parts, at = [], 0
             for s, k, e in spans:
                 if e > at:
-                    parts += [text[at:s], f"<{KINDS[k].upper()}>"] if s >= at else []
+                    parts += [text[at:s], tag(KINDS[k], text[s:e])] if s >= at else []
                     at = e
             out.append(text if not spans else "".join(parts) + text[at:])
         return {n: pa.array(out, pa.string()) if n == text_col else batch.column(n) for n in names}
