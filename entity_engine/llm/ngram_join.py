@@ -34,7 +34,9 @@ for a broadcast of the members' ids.
 Edge cases: a text of fewer than n words is one shingle, the whole sequence; a
 null text or one without words has an empty set and is linked with nothing;
 repeated rows are equal sets; a null id is one component of its own and is never
-linked; no documents give no rows.
+linked; ids that aren't whole numbers are refused; very long texts give large sets,
+which are cut from none; of equal texts the least id stands for all; no documents give
+no rows; other columns are ignored (``deduplicate`` keeps them, whatever their names).
 """
 
 from __future__ import annotations
@@ -49,7 +51,7 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship
 from . import textnum as tn
-from .common import checkpointed, let_go, map_arrow, pa_schema
+from .common import checkpointed, fresh, let_go, map_arrow, pa_schema
 from .graph import components
 
 WORDS = 5
@@ -59,8 +61,8 @@ SAMPLE = 16
 FREQUENT = 1 << 18
 #: Owners of a shingle that are all paired.
 PAIRED = 32
-#: Members whose ids are broadcast to find their texts.
-BROADCAST_ROWS = 500_000
+#: Members whose ids are broadcast to find their texts, counted by the parts that each goes to (16 bytes a part).
+BROADCAST_PARTS = 1_000_000
 #: Shingles and members of one part of a block.
 PART_SHINGLES = 1_500_000
 PART_MEMBERS = 2_000
@@ -327,6 +329,8 @@ def _forests(batches: Iterator[pa.RecordBatch], schema: pa.Schema, threshold: Fr
 def similarity_components(docs: DataFrame, size: int = WORDS, threshold: Fraction = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_shingles, component_id): components of all links, by their least id."""
     spark = docs.sparkSession
+    if dict(docs.dtypes)[id_col] not in ("tinyint", "smallint", "int", "bigint"):
+        raise TypeError("ids must be whole numbers: components are known by their least id")
     ship(spark)
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     last = spark.sparkContext.broadcast(frequent_shingles(base, size))
@@ -430,7 +434,7 @@ def _block_links(base: DataFrame, profile: DataFrame, blocks: DataFrame, size: i
     rows = one.unionByName(many)
     ids = rows.groupBy("node").agg(F.collect_list(F.struct("part", "side")).alias("parts"))
     ids = checkpointed(ids)
-    if ids.count() <= BROADCAST_ROWS:
+    if (ids.agg(F.sum(F.size("parts") + 1)).first()[0] or 0) <= BROADCAST_PARTS:
         ids = F.broadcast(ids)
     texts = base.join(ids, F.col("id") == F.col("node")).select("id", "text", "parts")
 
@@ -457,8 +461,9 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     Rows repeated under one id count as one document, and one of them stays; rows
     without an id all stay.
     """
-    best = similarity_components(docs, id_col=id_col, text_col=text_col).filter("doc_id = component_id").select(F.col("doc_id").alias("k_id")).distinct()
     names = docs.columns
-    first = Window.partitionBy("k_id").orderBy(F.crc32(text_col))
-    kept = docs.join(best, F.col(id_col).cast("long") == F.col("k_id")).withColumn("k_row", F.row_number().over(first)).filter("k_row = 1")
+    k_id, k_row = fresh(names, "k_id", "k_row")
+    best = similarity_components(docs, id_col=id_col, text_col=text_col).filter("doc_id = component_id").select(F.col("doc_id").alias(k_id)).distinct()
+    first = Window.partitionBy(k_id).orderBy(F.crc32(text_col))
+    kept = docs.join(best, F.col(id_col).cast("long") == F.col(k_id)).withColumn(k_row, F.row_number().over(first)).filter(F.col(k_row) == 1)
     return kept.select(*names).unionByName(docs.filter(F.col(id_col).isNull()))
