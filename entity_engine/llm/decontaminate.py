@@ -22,7 +22,9 @@ are scanned once for each block, without any shuffle.
 
 Edge cases: items of fewer than three words are ignored; items of fewer than
 eight must occur as they are; null or empty texts hold nothing; repeated rows and
-repeated items each count; no documents or no items give no rows.
+repeated items each count; very long texts are searched whole, by pieces of texts; of
+places with equally few edits the first is told; no documents or no items give no rows;
+other columns are ignored (``remove_contaminated`` keeps them, whatever their names).
 """
 
 from __future__ import annotations
@@ -36,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textnum as tn
-from .common import map_arrow
+from .common import fresh, map_arrow
 
 BLOCK = 20_000
 EDITS = 0.2
@@ -280,8 +282,9 @@ def find_passages(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 
 def remove_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id") -> DataFrame:
     """The documents that hold no item."""
-    held = find_passages(docs, benchmark, id_col=id_col).select(F.col("doc_id").alias("k_id")).distinct()
-    return docs.join(held, F.col(id_col).eqNullSafe(F.col("k_id")), "left_anti")
+    (k_id,) = fresh(docs.columns, "k_id")
+    held = find_passages(docs, benchmark, id_col=id_col).select(F.col("doc_id").alias(k_id)).distinct()
+    return docs.join(held, F.col(id_col).eqNullSafe(F.col(k_id)), "left_anti")
 
 
 def op10_decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

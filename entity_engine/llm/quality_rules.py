@@ -16,8 +16,9 @@ line that is everywhere meets its count as one row a task.  The lines above the
 limit are joined back on (host, line), which Spark may split where it is skewed.
 
 Edge cases: a null text has no words and fails the base rules; a null source is
-a host of its own; repeated rows are each judged; no documents give no rows;
-other columns are ignored (``clean_documents`` keeps them).
+a host of its own; very long texts are profiled whole; repeated rows are each judged;
+a line at the limit stays (ties can't matter); no documents give no rows; other columns
+are ignored (``clean_documents`` keeps them, whatever their names).
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textnum as tn
-from .common import checkpointed, map_arrow
+from .common import checkpointed, fresh, map_arrow
 
 SYMBOL = np.zeros(256, bool)
 SYMBOL[list(b"#*$%&|<>")] = True
@@ -166,18 +167,19 @@ def strip_lines(text: str, removed: set[int]) -> str:
 
 def clean_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", **limits) -> DataFrame:
     """The kept documents with their columns, frequent lines removed from the text (and ``n_chars``, if there, set anew)."""
+    names = docs.columns
+    k_id, k_host, k_hash, k_removed = fresh(names, "k_id", "k_host", "k_hash", "k_removed")
     verdicts = (
         line_verdicts(docs, id_col=id_col, text_col=text_col, host_col=host_col, **limits)
         .filter("kept")
-        .groupBy(F.col("doc_id").alias("k_id"), F.col("host").alias("k_host"), F.col("text_hash").alias("k_hash"))
-        .agg(F.first("removed_lines").alias("k_removed"))
+        .groupBy(F.col("doc_id").alias(k_id), F.col("host").alias(k_host), F.col("text_hash").alias(k_hash))
+        .agg(F.first("removed_lines").alias(k_removed))
     )
-    on = F.col(id_col).eqNullSafe(F.col("k_id")) & F.col(host_col).eqNullSafe(F.col("k_host")) & F.xxhash64(text_col).eqNullSafe(F.col("k_hash"))
-    names = docs.columns
-    joined = docs.join(verdicts, on).select(*names, "k_removed")
+    on = F.col(id_col).eqNullSafe(F.col(k_id)) & F.col(host_col).eqNullSafe(F.col(k_host)) & F.xxhash64(text_col).eqNullSafe(F.col(k_hash))
+    joined = docs.join(verdicts, on).select(*names, k_removed)
 
     def fn(batch: pa.RecordBatch) -> dict:
-        texts, removed = batch.column(text_col), batch.column("k_removed")
+        texts, removed = batch.column(text_col), batch.column(k_removed)
         if removed.null_count < len(removed):
             texts = pa.array([t if not r or t is None else strip_lines(t, set(r)) for t, r in zip(texts.to_pylist(), removed.to_pylist(), strict=True)], type=pa.string())
         return {n: texts if n == text_col else batch.column(n) for n in names}

@@ -368,3 +368,96 @@ def test_quality_scores_separate(spark):
     rows = Q.op9_quality_cnn(docs, labels).filter("held_out").join(labels, "doc_id").collect()
     assert sum(r.predicted == r.quality for r in rows) / len(rows) > 0.9
     assert all(0 <= r.score <= 1 for r in rows)
+
+
+def _variants(n, rnd):
+    """(text, planted spans or none): prose of the tables' kind with personal data outside the base formats, and with harmless numbers."""
+    d = lambda k: "".join(map(str, rnd.integers(0, 10, k)))
+    name = lambda: "".join(rnd.choice(list("bcdfglmnprst") + list("aeiou"), 5))
+    made = [lambda: ("tel", f"({d(3)}) {d(3)}-{d(4)}"), lambda: ("call me on", f"{d(3)}-{d(3)}-{d(4)}"), lambda: ("mail", f"{name()} at {name()} dot com"), lambda: ("contact", f"{name()}[at]{name()}.net"), lambda: ("my iban is", f"DE{d(2)} {d(4)} {d(4)} {d(4)} {d(4)} {d(2)}")]
+    harmless = [lambda: ("date", f"20{d(2)}-0{1 + rnd.integers(9)}-1{d(1)}"), lambda: ("pages", f"{d(2)}-{d(2)}"), lambda: ("order", d(9)), lambda: ("isbn", f"978-{d(1)}-{d(5)}-{d(3)}-{d(1)}"), lambda: ("we were", f"at {name()} dot on the map"), lambda: ("version", f"{d(1)}.{d(1)}.{d(2)}"), lambda: ("total", f"{d(3)},{d(3)}.{d(2)}")]
+    for k in range(n):
+        hint, span = (made if k % 2 else harmless)[rnd.integers(5 if k % 2 else 7)]()
+        text = " ".join(name() for _ in range(30)) + f" {hint} {span}, " + " ".join(name() for _ in range(30))
+        at = text.index(span)
+        yield text, (at, at + len(span)) if k % 2 else None
+
+
+def test_planted_personal_data_outside_the_base_formats():
+    """Trees add true spans: at least 0.95 of what they add is planted, and they find most of it."""
+    from entity_engine.llm.pii import BASE, find_spans, model, tag
+
+    rows = list(_variants(2000, np.random.default_rng(77)))
+    added = [[(s, e) for s, k, e in x if k >= len(BASE)] for x in find_spans([t for t, _ in rows], model())]
+    right = sum(any(s <= p[0] + 1 and e >= p[1] - 1 for s, e in x) for x, (_, p) in zip(added, rows, strict=True) if p)
+    wrong = sum(len(x) for x, (_, p) in zip(added, rows, strict=True) if not p)
+    assert right >= 0.8 * 1000 and right / (right + wrong) >= 0.95, (right, wrong)
+    assert tag("number", "(555) 123-4567") == "<PHONE>" and tag("mail", "a at b dot c") == "<EMAIL>" and tag("number", "4111.1111.1111.1111") == "<CARD>"
+
+
+def test_personal_base_spans_by_brute_force(spark, sf_dir):
+    from entity_engine.llm.pii import luhn
+
+    def brute(t):
+        digits = lambda x: "".join(c for c in x if c.isdigit())
+        out = [(m.start(), 0, m.end()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
+        out += [(m.start(), 1, m.end()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(x) <= 255 for x in m[0].split("."))]
+        out += [(m.start(), 2, m.end()) for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t) if 14 <= len(digits(m[0])) <= 19 and luhn(digits(m[0]))]
+        out += [(m.start(), 3, m.end()) for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", t) if 10 <= len(digits(m[0])) <= 15]
+        return ",".join(f"{('email', 'ip', 'card', 'phone')[k]}:{s}:{e}" for s, k, e in sorted(out))
+
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    found = {r.doc_id: r.base_sha256 for r in Q.op6_personal_data(docs).collect()}
+    for r in docs.collect():
+        assert found[r.doc_id] == hashlib.sha256(brute(r.text or "").encode()).hexdigest()
+
+
+def test_many_shared_lines_are_all_found(spark):
+    """200 shared lines, each in 60 documents with lines of their own: every document is counted."""
+    rows = [(200 * k + j, f"line {j} that many share\n" + " ".join(f"w{k}x{j}y{i}" for i in range(40)), "s") for j in range(200) for k in range(60)]
+    out = Q.op2_line_frequency(spark.createDataFrame(rows, "doc_id long, text string, source string"))
+    assert out.filter("removed_words = 5 and kept").count() == len(rows)
+
+
+CLASH = ("k_id", "k_removed", "k_host", "k_hash", "k_row", "rid", "host", "identity", "text_hash", "node", "component", "size", "found")
+
+
+def test_stages_keep_extra_columns_of_any_name(spark):
+    from entity_engine.llm.decontaminate import remove_contaminated
+    from entity_engine.llm.ngram_join import deduplicate
+    from entity_engine.llm.pii import redact
+    from entity_engine.llm.quality_rules import clean_documents
+
+    words = [" ".join(f"w{k}x{j}" for j in range(40)) for k in range(4)]
+    rows = [(1, words[0]), (2, words[0]), (3, words[1] + " a.b@c.de"), (4, None), (5, ""), (6, words[2]), (6, words[2]), (None, words[3])]
+    docs = spark.createDataFrame([(i, t, "en", "s", None, *[i] * len(CLASH)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{c} long" for c in CLASH))
+    bench = spark.createDataFrame([(0, words[2])], "item_id long, text string")
+    for docs_now in (docs, docs.limit(0)):
+        stages = (clean_documents, deduplicate, lambda x: remove_contaminated(x, bench), redact)
+        left = [sorted(str(r.doc_id) for r in stage(docs_now).collect()) for stage in stages if stage(docs_now).columns == docs.columns]
+        if docs_now is docs:
+            assert left == [["1", "2", "3", "6", "6", "None"], ["1", "3", "4", "5", "6", "None"], ["1", "2", "3", "4", "5", "None"], ["1", "2", "3", "4", "5", "6", "6", "None"]]
+            assert [r.text for r in redact(docs).filter("doc_id = 3").collect()] == [words[1] + " <EMAIL>"]
+        else:
+            assert left == [[], [], [], []]
+    with pytest.raises(TypeError):
+        similarity_components(docs.withColumn("doc_id", F.col("doc_id").cast("string")))
+
+
+@pytest.mark.parametrize("m", [8, 12, 20, 40, 80, 120, 200, 300])
+def test_recall_of_passages_by_length(m):
+    """As many edits as are allowed, at the front, at the end and anywhere: recall is 0.9 or more."""
+    rnd = np.random.default_rng(1000 + m)
+    words = [f"{a}{b}{c}" for a in "bcdfghjklm" for b in "aeiou" for c in ("n", "r", "st", "ng", "l", "mp")]
+    items, docs = [], []
+    for i in range(60):
+        item = [str(x) for x in rnd.choice(words, m)]
+        items.append((i, " ".join(item)))
+        edits = int(0.2 * m)
+        place = (np.arange(edits), m - 1 - np.arange(edits), rnd.choice(m, edits, replace=False))[i % 3]
+        for k in place:
+            item[k] = ("changed", "", f"added {item[k]}")[rnd.integers(3)]
+        filler = [str(x) for x in rnd.choice(words, 100)]
+        docs.append(" ".join(filler[:50] + item + filler[50:]))
+    found = Items.of(items).search(*tn.flat(pa.array(docs, pa.large_string())))
+    assert sum(d == i for d, i, *_ in found) >= 0.9 * 60
