@@ -23,7 +23,7 @@ def register(spark: SparkSession) -> None:
 def register_extractor(spark: SparkSession, model: dict, lengths: dict[str, dict[int, float]], name: str = "extract_entities") -> None:
     """A table function of a token array: (field, start, len, conf) of every candidate span."""
     from ..operators.boosting import TokenSpace
-    from ..operators.extractor import _spans_of
+    from ..operators.extractor import boundaries, spans_in
     from ..shipping import ship
 
     ship(spark)
@@ -32,7 +32,7 @@ def register_extractor(spark: SparkSession, model: dict, lengths: dict[str, dict
         def eval(self, toks: list):
             space = TokenSpace([list(toks or [])])
             for field, lists in model.items():
-                for gap, n, conf, *_ in _spans_of(space, lists, lengths.get(field, {}), True):
-                    yield field, int(gap - 1), int(n), float(conf)
+                for r in spans_in(space, boundaries(space, lists, True), lengths.get(field, {})).itertuples():
+                    yield field, int(r.gap), int(r.len), float(r.conf)
 
     spark.udtf.register(name, F.udtf(Extract, returnType="field string, start int, len int, conf double"))

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Letters, numbers with separators, single other characters.
 PATTERN = r"\p{L}+|\p{N}+(?:[.,]\p{N}+)*|[^\s\p{L}\p{N}]"
@@ -25,9 +27,25 @@ def fold_numeric(tok: Column, symbol: str = NUMBER) -> Column:
     return F.when(tok.rlike(NUMERIC), F.lit(symbol)).otherwise(F.lower(tok))
 
 
-def tokenize(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """(doc_id, toks): one row for each document, so nothing is shuffled."""
-    return docs.select(F.col(id_col).alias("doc_id"), tokens_of(F.col(text_col), **options).alias("toks"))
+@F.pandas_udf(T.ArrayType(T.IntegerType()))
+def begins(toks: pd.Series, text: pd.Series) -> pd.Series:
+    """Where each token begins in the text, from 0: each is looked for behind the one before, so a text is read once."""
+
+    def places(own, whole):
+        out, at = [], 0
+        for t in own:
+            at = whole.index(t, at)
+            out.append(at)
+            at += len(t)
+        return out
+
+    return pd.Series([places(a, b) for a, b in zip(toks, text, strict=True)], dtype=object)
+
+
+def tokenize(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_offsets: bool = False, **options) -> DataFrame:
+    """(doc_id, toks): one row for each document, so nothing is shuffled; with ``keep_offsets`` also ``begs``, where tokens begin."""
+    out = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("toks", tokens_of(F.col("text"), **options))
+    return out.select("doc_id", "toks", begins("toks", "text").alias("begs")) if keep_offsets else out.select("doc_id", "toks")
 
 
 def exploded(tokenized: DataFrame) -> DataFrame:

@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+import math
+import time
 from dataclasses import dataclass
 
 import numpy as np
@@ -12,6 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.tokens import fold_numeric
+from ..plans.lineage import cut
 from ..shipping import ship
 
 
@@ -49,13 +51,16 @@ def nlogn(c: Column) -> Column:
 
 
 def mutual_information(counts: DataFrame, x: list[str], y: list[str], n: str = "n") -> DataFrame:
-    """One row: (sum f(n_xy) - sum f(n_x) - sum f(n_y) + f(n)) / n with f(n) = n ln n."""
-    joint = counts.groupBy(*x, *y).agg(F.sum(n).alias("n"))
-    parts = [joint.select(F.lit(1).alias("sign"), "n"), joint.groupBy(*x).agg(F.sum("n").alias("n")).select(F.lit(-1).alias("sign"), "n"), joint.groupBy(*y).agg(F.sum("n").alias("n")).select(F.lit(-1).alias("sign"), "n"), joint.agg(F.sum("n").alias("n")).select(F.lit(1).alias("sign"), "n")]
-    terms = parts[0].withColumn("part", F.lit(0))
-    for k, p in enumerate(parts[1:], 1):
-        terms = terms.unionByName(p.withColumn("part", F.lit(k)))
-    return terms.agg((F.sum(F.col("sign") * nlogn(F.col("n"))) / F.max(F.when(F.col("part") == 3, F.col("n")))).alias("mi"))
+    """One row: (sum f(n_xy) - sum f(n_x) - sum f(n_y) + f(n)) / n with f(n) = n ln n.
+
+    The pairs are counted once and written; both marginals are read from there.
+    """
+    joint = cut(counts.groupBy(*x, *y).agg(F.sum(n).alias("n")))
+    part = lambda rows, k: rows.agg(F.sum(nlogn(F.col("n"))).alias("f"), F.sum("n").alias("n")).select(F.lit(k).alias("k"), "f", "n")
+    rows = part(joint, 0).unionByName(part(joint.groupBy(*x).agg(F.sum("n").alias("n")), 1)).unionByName(part(joint.groupBy(*y).agg(F.sum("n").alias("n")), 2))
+    signed = F.sum(F.when(F.col("k") == 0, F.col("f")).otherwise(-F.col("f")))
+    total = F.max("n")
+    return rows.agg(((signed + nlogn(total)) / total).alias("mi"))
 
 
 def hash_partition(symbol: Column, k: int) -> Column:
@@ -64,130 +69,182 @@ def hash_partition(symbol: Column, k: int) -> Column:
 
 @dataclass(frozen=True)
 class AnnealConfig:
+    """``sweeps``: moves at each temperature, in symbols of the side whose turn it is.  ``least_gain``: what counts as an improvement at temperature 0."""
+
     kx: int = 200
     ky: int = 200
-    t0: float = 1e-3
-    cooling: float = 0.7
+    t0: float = 1e-4
+    cooling: float = 0.6
     temperatures: int = 12
-    moves: int = 4000
+    sweeps: float = 4.0
+    least_gain: float = 1e-7
     seed: int = 1
     restarts: int = 2
 
 
 def _f(x: np.ndarray) -> np.ndarray:
-    return np.where(x > 0, x * np.log(np.maximum(x, 1)), 0.0)
+    return x * np.log(np.maximum(x, 1))
+
+
+class Side:
+    """The symbols of one side: sparse counts by symbol, clusters, and the members of each cluster."""
+
+    def __init__(self, size: int, own: np.ndarray, other: np.ndarray, n: np.ndarray, cluster: np.ndarray, k: int):
+        order = np.argsort(own, kind="stable")
+        self.first = np.searchsorted(own[order], np.arange(size + 1)).tolist()
+        self.other, self.n = other[order], n[order].astype(float)
+        self.size, self.k, self.cluster = size, k, cluster.copy()
+        self.members: list[list[int]] = [[] for _ in range(k)]
+        self.place = [0] * size
+        for s, c in enumerate(cluster.tolist()):
+            self.place[s] = len(self.members[c])
+            self.members[c].append(s)
+        self.some = [c for c in range(k) if self.members[c]]
+
+    def shift(self, s: int, to: int) -> None:
+        a = int(self.cluster[s])
+        own, at, last = self.members[a], self.place[s], self.members[a][-1]
+        own[at], self.place[last] = last, at
+        own.pop()
+        self.place[s] = len(self.members[to])
+        self.members[to].append(s)
+        self.cluster[s] = to
+        if not own or len(self.members[to]) == 1:
+            self.some = [c for c in range(self.k) if self.members[c]]
 
 
 class Partition:
-    """Both partitions of a count matrix and its cluster counts; moves cost one row and two cluster rows."""
-
-    def __init__(self, m: np.ndarray, cx: np.ndarray, cy: np.ndarray, kx: int, ky: int):
-        self.m, self.c, self.k, self.n = m, [cx.copy(), cy.copy()], (kx, ky), m.sum()
-        self.table = np.zeros((kx, ky))
-        np.add.at(self.table, (cx[:, None].repeat(m.shape[1], 1), cy[None, :].repeat(m.shape[0], 0)), m)
-
-    def row(self, axis: int, s: int) -> np.ndarray:
-        counts = self.m[s] if axis == 0 else self.m[:, s]
-        return np.bincount(self.c[1 - axis], counts, self.k[1 - axis])
+    """Both partitions of sparse counts and the table of cluster counts; a move costs one symbol's row and two rows of the table."""
+
+    def __init__(self, x: np.ndarray, y: np.ndarray, n: np.ndarray, cx: np.ndarray, cy: np.ndarray, kx: int, ky: int):
+        self.sides = Side(len(cx), x, y, n, cx, kx), Side(len(cy), y, x, n, cy, ky)
+        self.n = float(n.sum())
+        self.table = np.bincount(cx[x] * ky + cy[y], n, kx * ky).reshape(kx, ky)
+        self.parts = _f(self.table)
+
+    def row(self, axis: int, s: int) -> tuple[np.ndarray, np.ndarray]:
+        """Counts of a symbol by cluster of the other side: the clusters that it has any with, and the counts."""
+        own, other = self.sides[axis], self.sides[1 - axis]
+        a, b = own.first[s], own.first[s + 1]
+        v = np.bincount(other.cluster[own.other[a:b]], own.n[a:b], other.k)
+        at = v.nonzero()[0]
+        return at, v[at]
+
+    def _views(self, axis: int) -> tuple[np.ndarray, np.ndarray]:
+        return (self.table, self.parts) if axis == 0 else (self.table.T, self.parts.T)
+
+    def gain(self, axis: int, s: int, to: int, at: np.ndarray, v: np.ndarray) -> float:
+        """Change of the objective if symbol s moves to a cluster."""
+        t, f = self._views(axis)
+        a = int(self.sides[axis].cluster[s])
+        both = np.concatenate([t[a, at] - v, t[to, at] + v])
+        total = v.sum()
+        sums = np.array([t[a].sum(), t[to].sum()])
+        ends = _f(np.append(sums + (-total, total), sums))
+        return float((_f(both).sum() - f[a, at].sum() - f[to, at].sum()) - (ends[0] + ends[1] - ends[2] - ends[3])) / self.n
 
-    def gains(self, axis: int, s: int, v: np.ndarray) -> np.ndarray:
+    def gains(self, axis: int, s: int, at: np.ndarray, v: np.ndarray) -> np.ndarray:
         """Change of the objective for each destination of symbol s."""
-        t = self.table if axis == 0 else self.table.T
-        a = self.c[axis][s]
-        total = v.sum()
-        sums = t.sum(1)
-        leave = (_f(t[a] - v) - _f(t[a])).sum() - (_f(sums[a] - total) - _f(sums[a]))
-        join = (_f(t + v) - _f(t)).sum(1) - (_f(sums + total) - _f(sums))
+        t, f = self._views(axis)
+        a = int(self.sides[axis].cluster[s])
+        total, sums = v.sum(), t.sum(1)
+        leave = (_f(t[a, at] - v) - f[a, at]).sum() - (_f(sums[a] - total) - _f(sums[a]))
+        join = (_f(t[:, at] + v) - f[:, at]).sum(1) - (_f(sums + total) - _f(sums))
         out = (leave + join) / self.n
         out[a] = 0.0
         return out
 
-    def move(self, axis: int, s: int, to: int, v: np.ndarray) -> None:
-        t = self.table if axis == 0 else self.table.T
-        t[self.c[axis][s]] -= v
-        t[to] += v
-        self.c[axis][s] = to
+    def move(self, axis: int, s: int, to: int, at: np.ndarray, v: np.ndarray) -> None:
+        t, f = self._views(axis)
+        a = int(self.sides[axis].cluster[s])
+        t[a, at] -= v
+        t[to, at] += v
+        f[a, at], f[to, at] = _f(t[a, at]), _f(t[to, at])
+        self.sides[axis].shift(s, to)
 
     def objective(self) -> float:
         return float((_f(self.table).sum() - _f(self.table.sum(1)).sum() - _f(self.table.sum(0)).sum() + _f(np.array(self.n))) / self.n)
 
-    def anneal(self, cfg: AnnealConfig, seed: int) -> None:
-        """Random single moves, worse ones with a chance that falls with the temperature; axes take turns."""
+    def anneal(self, cfg: AnnealConfig, seed: int) -> int:
+        """Random single moves, worse ones with a chance that falls with the temperature; sides take turns.  The number of moves tried."""
         rnd = np.random.default_rng(seed)
-        temperature = cfg.t0
+        temperature, tried = cfg.t0, 0
         for turn in range(cfg.temperatures):
-            axis = turn % 2
-            for _ in range(cfg.moves):
-                a = rnd.choice(np.unique(self.c[axis]))
-                members = np.flatnonzero(self.c[axis] == a)
-                s = int(members[rnd.integers(len(members))])
-                to = int((a + 1 + rnd.integers(self.k[axis] - 1)) % self.k[axis]) if self.k[axis] > 1 else int(a)
-                v = self.row(axis, s)
-                gain = self.gains(axis, s, v)[to]
-                if to != a and (gain >= 0 or rnd.random() < np.exp(gain / temperature)):
-                    self.move(axis, s, to, v)
+            side = self.sides[turn % 2]
+            moves = int(cfg.sweeps * side.size) if side.k > 1 else 0
+            for cluster, member, target, luck in rnd.random((moves, 4)).tolist():
+                a = side.some[int(cluster * len(side.some))]
+                s = side.members[a][int(member * len(side.members[a]))]
+                to = (a + 1 + int(target * (side.k - 1))) % side.k
+                at, v = self.row(turn % 2, s)
+                gain = self.gain(turn % 2, s, to, at, v)
+                if gain >= 0 or luck < math.exp(gain / temperature):
+                    self.move(turn % 2, s, to, at, v)
+            tried += moves
             temperature *= cfg.cooling
+        return tried
 
-    def quench(self) -> None:
-        """Best improving moves until a whole sweep of both sides finds none."""
-        while True:
+    def quench(self, least_gain: float = 1e-7) -> int:
+        """Best improving moves until a whole sweep of both sides finds none.  The number of moves tried."""
+        tried, moved = 0, True
+        while moved:
             moved = False
-            for axis in (0, 1):
-                for s in range(self.m.shape[axis]):
-                    v = self.row(axis, s)
-                    if v.sum() == 0:
+            for axis, side in enumerate(self.sides):
+                for s in range(side.size):
+                    at, v = self.row(axis, s)
+                    if not len(at):
                         continue
-                    gain = self.gains(axis, s, v)
+                    gain = self.gains(axis, s, at, v)
+                    tried += side.k - 1
                     to = int(gain.argmax())
-                    if gain[to] > 1e-12:
-                        self.move(axis, s, to, v)
+                    if gain[to] > least_gain:
+                        self.move(axis, s, to, at, v)
                         moved = True
-            if not moved:
-                return
+        return tried
 
 
 def _start(symbols: list[str], k: int, seed: int) -> np.ndarray:
-    return np.array([int(hashlib.md5(f"{s}/{seed}".encode()).hexdigest()[:8], 16) % k for s in symbols])
+    return np.array([int(hashlib.md5(f"{s}/{seed}".encode()).hexdigest()[:8], 16) % k for s in symbols], int)
+
+
+CHAIN = "chain int, mi_start double, mi double, moves long, seconds double, side string, symbol string, cluster int, best double"
+
+
+def _chain(rows: pd.DataFrame, cfg: AnnealConfig) -> pd.DataFrame:
+    """One chain over the core counts (chain, x, side, y, n)."""
+    chain = int(rows.chain.iloc[0])
+    seed = cfg.seed + chain
+    rows = rows.sort_values(["x", "side", "y"])
+    x, xs = pd.factorize(rows.x, sort=True)
+    y, ys = pd.factorize(rows.side + ":" + rows.y, sort=True)
+    p = Partition(x, y, rows.n.to_numpy(float), _start(list(xs), cfg.kx, seed), _start(list(ys), cfg.ky, seed), cfg.kx, cfg.ky)
+    first, began = p.objective(), time.time()
+    moves = p.anneal(cfg, seed) + p.quench(cfg.least_gain)
+    took, last = time.time() - began, p.objective()
+    # what the best single move of each symbol would still gain: not above 0 at a local optimum
+    best = [[float(p.gains(axis, s, *p.row(axis, s)).max()) for s in range(side.size)] for axis, side in enumerate(p.sides)]
+    out = [("X", s, int(c), g) for s, c, g in zip(xs, p.sides[0].cluster, best[0], strict=True)] + [(s[:1], s[2:], int(c), g) for s, c, g in zip(ys, p.sides[1].cluster, best[1], strict=True)]
+    return pd.DataFrame([(chain, first, last, moves, took, *r) for r in out], columns=[c.split()[0] for c in CHAIN.split(", ")])
 
 
-def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(core: side, symbol, cluster; tail: term, cluster; scores: chain, mi): the frequent symbols by annealing, other terms after.
+def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool = True) -> tuple[DataFrame, DataFrame | None, DataFrame]:
+    """(core: side, symbol, cluster, best; tail: term, cluster; scores: chain, mi_start, mi, moves, seconds): the frequent symbols by annealing, other terms after.
 
-    The core matrix has at most ``top`` rows and twice as many columns and goes to the
-    chains, one in a task.
+    The core has at most ``top`` terms and twice as many contexts; its counts go as they are to
+    the tasks of the chains, one each, and nothing of them to the driver.
     """
     spark = terms.sparkSession
     ship(spark)
-    vocab = vocabulary(terms.select(F.explode("terms").alias("cnorm")), top)
-    cooc = neighbour_counts(terms, None, vocab).persist()
-    core = cooc.join(F.broadcast(vocab.select(F.col("term").alias("x"))), "x", "left_semi").collect()
-    xs = sorted({r.x for r in core})
-    ys = sorted({(r.side, r.y) for r in core})
-    ix, iy = {x: k for k, x in enumerate(xs)}, {y: k for k, y in enumerate(ys)}
-    m = np.zeros((len(xs), len(ys)))
-    for r in core:
-        m[ix[r.x], iy[r.side, r.y]] = r.n
-    shared = spark.sparkContext.broadcast((m, xs, ys))
-
-    def chains(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        m, xs, ys = shared.value
-        for pdf in frames:
-            for chain in pdf.id:
-                seed = cfg.seed + int(chain)
-                p = Partition(m, _start(xs, cfg.kx, seed), _start([f"{a}:{b}" for a, b in ys], cfg.ky, seed), cfg.kx, cfg.ky)
-                first = p.objective()
-                p.anneal(cfg, seed)
-                p.quench()
-                rows = [("X", x, int(c)) for x, c in zip(xs, p.c[0], strict=True)] + [(a, b, int(c)) for (a, b), c in zip(ys, p.c[1], strict=True)]
-                yield pd.DataFrame([(int(chain), first, p.objective(), *r) for r in rows], columns=["chain", "mi_start", "mi", "side", "symbol", "cluster"])
-
-    runs = spark.range(cfg.restarts, numPartitions=cfg.restarts).mapInPandas(chains, "chain int, mi_start double, mi double, side string, symbol string, cluster int").toPandas()
-    scores = runs.groupby("chain")[["mi_start", "mi"]].first().reset_index()
-    best = int(scores.sort_values(["mi", "chain"], ascending=[False, True]).chain.iloc[0])
-    mine = runs[runs.chain == best][["side", "symbol", "cluster"]]
-    core_df = spark.createDataFrame(mine)
-    tail = assign_tail(cooc.join(F.broadcast(core_df.filter("side = 'X'").select(F.col("symbol").alias("x"))), "x", "left_anti"), core_df, cooc, cfg.kx)
-    return core_df, tail, spark.createDataFrame(scores)
+    vocab = cut(vocabulary(terms.select(F.explode("terms").alias("cnorm")), top))
+    names = vocab.select(F.col("term").alias("x"))
+    cooc = cut(neighbour_counts(terms, None, vocab))
+    core = cooc.join(F.broadcast(names), "x", "left_semi").withColumn("chain", F.explode(F.sequence(F.lit(0), F.lit(cfg.restarts - 1))))
+    runs = cut(core.groupBy("chain").applyInPandas(lambda rows: _chain(rows, cfg), CHAIN))
+    scores = runs.groupBy("chain").agg(*[F.first(c).alias(c) for c in ("mi_start", "mi", "moves", "seconds")])
+    best = scores.orderBy(F.desc("mi"), "chain").limit(1).select("chain")
+    mine = runs.join(F.broadcast(best), "chain", "left_semi").select("side", "symbol", "cluster", "best")
+    rest = assign_tail(cooc.join(F.broadcast(names), "x", "left_anti"), mine, cooc, cfg.kx) if tail else None
+    return mine, rest, scores
 
 
 def assign_tail(cooc_tail: DataFrame, core: DataFrame, cooc: DataFrame, kx: int) -> DataFrame:

@@ -93,6 +93,52 @@ def significant(lo1: Column, hi1: Column, lo2: Column, hi2: Column) -> Column:
     return (lo1 > hi2) | (lo2 > hi1)
 
 
+def lift(base: DataFrame, other: DataFrame) -> DataFrame:
+    """(field, and of F1, precision and recall: before, after, the difference; significant where a precision or recall interval is apart)."""
+    names = ("f1", "p", "r", "p_lo", "p_hi", "r_lo", "r_hi")
+    both = base.select("field", *[F.col(c).alias(f"{c}_a") for c in names]).join(other.select("field", *[F.col(c).alias(f"{c}_b") for c in names]), "field", "full_outer")
+    out = [F.col(f"{c}_{x}").alias(f"{c}_{y}") for c in names[:3] for x, y in (("a", "before"), ("b", "after"))] + [(F.coalesce(f"{c}_b", F.lit(0.0)) - F.coalesce(f"{c}_a", F.lit(0.0))).alias(f"{c}_lift") for c in names[:3]]
+    apart = [significant(*[F.col(f"{c}_{x}") for x in "ab" for c in (f"{m}_lo", f"{m}_hi")]).alias(f"{m}_significant") for m in "pr"]
+    return both.select("field", *out, *apart)
+
+
+def corpus_stats(data: DataFrame) -> DataFrame:
+    """(part, field, documents, words, instances); data is ``annotated`` with a part."""
+    size = data.groupBy("part").agg(F.count("*").alias("documents"), F.sum(F.size("toks")).alias("words"))
+    return data.select("part", F.inline("spans")).groupBy("part", "field").agg(F.count("*").alias("instances")).join(size, "part").select("part", "field", "documents", "words", "instances")
+
+
+def model_stats(model: DataFrame) -> DataFrame:
+    """(field, list, detectors, distinct_detectors, literals, wildcards, clusters): sizes of lists and the kinds of their elements."""
+    e = F.concat("left", "right")
+    count = lambda test: F.sum(F.size(F.filter(e, test)))
+    cluster = lambda x: x.rlike("^<C[0-9]+>$")
+    wild = lambda x: x.rlike("^<.+>$")
+    return model.groupBy("field", "list").agg(
+        F.count("*").alias("detectors"), F.countDistinct("left", "right").alias("distinct_detectors"), count(lambda x: ~wild(x)).alias("literals"),
+        count(lambda x: wild(x) & ~cluster(x)).alias("wildcards"), count(cluster).alias("clusters"),
+    )
+
+
+def detector_support(detected: DataFrame, labels: DataFrame) -> DataFrame:
+    """(detector, true_gaps, false_gaps) from detected(detector, doc_id, gap) and labels(doc_id, gap, y)."""
+    both = detected.join(labels, ["doc_id", "gap"])
+    return both.groupBy("detector").agg(F.sum(F.col("y").cast("long")).alias("true_gaps"), F.sum((~F.col("y")).cast("long")).alias("false_gaps"))
+
+
+def cluster_agreement(clusters: DataFrame, classes: DataFrame) -> DataFrame:
+    """One row: purity and normalised mutual information of clusters(term, cluster) and classes(term, class)."""
+    n = clusters.join(classes, "term").groupBy("cluster", "class").agg(F.count("*").alias("n"))
+    f = lambda c: F.sum(F.col(c) * F.ln(F.col(c)))
+    total = F.broadcast(n.agg(F.sum("n").alias("t"), f("n").alias("fxy")))
+    by = n.groupBy("cluster").agg(F.sum("n").alias("s"), F.max("n").alias("top")).agg(f("s").alias("fx"), F.sum("top").alias("top"))
+    of = n.groupBy("class").agg(F.sum("n").alias("s")).agg(f("s").alias("fy"))
+    row = total.crossJoin(F.broadcast(by)).crossJoin(F.broadcast(of))
+    hx, hy = F.ln("t") - F.col("fx") / F.col("t"), F.ln("t") - F.col("fy") / F.col("t")
+    mi = (F.col("fxy") - F.col("fx") - F.col("fy")) / F.col("t") + F.ln("t")
+    return row.select((F.col("top") / F.col("t")).alias("purity"), F.when((hx > 0) & (hy > 0), mi / F.sqrt(hx * hy)).otherwise(0.0).alias("nmi"))
+
+
 def confusion(preds: DataFrame, gold: DataFrame) -> DataFrame:
     """(gold, predicted, n) over overlapping spans."""
     g = gold.select("doc_id", F.col("field").alias("gold"), F.col("start").alias("gs"), F.col("len").alias("gl"))

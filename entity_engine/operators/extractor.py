@@ -12,15 +12,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions.wildcards import DEFAULT
 from ..shipping import ship
 from .boosting import BoostConfig, Learner, TokenSpace
 
 LISTS = ("init", "term", "init_star", "term_star")
 MODEL = "field string, list string, round int, left array<string>, right array<string>, conf double, score double"
-PREDICTIONS = "doc_id long, field string, start int, len int, c_init double, c_term double, c_len double, conf double"
 
 
 def length_histogram(spans: DataFrame) -> DataFrame:
@@ -35,46 +35,80 @@ def annotated(tokenized: DataFrame, spans: DataFrame) -> DataFrame:
     return tokenized.join(grouped, "doc_id", "left").withColumn("spans", F.coalesce("spans", F.expr("cast(array() as array<struct<field:string,start:int,len:int>>)")))
 
 
-def _marks(space: TokenSpace, spans: list[list], field: str, length: bool) -> np.ndarray:
+def boundary_frame(tokenized: DataFrame, spans: DataFrame, field: str, side: str = "start", window: int = 2) -> DataFrame:
+    """(doc_id, gap, left, right, y): every gap with the lower-case tokens around it, nearest first, and whether the field's instances start (end) there."""
+    gap = F.col("gap")
+    gaps = tokenized.select("doc_id", "toks", F.explode(F.sequence(F.lit(0), F.size("toks"))).alias("gap"))
+    left = F.reverse(F.slice("toks", F.greatest(gap - window, F.lit(0)) + 1, F.least(gap, F.lit(window))))
+    at = F.col("start") if side == "start" else F.col("start") + F.col("len")
+    true = spans.filter(F.col("field") == field).select("doc_id", at.cast("int").alias("gap"), F.lit(True).alias("y")).distinct()
+    low = lambda a: F.transform(a, F.lower)
+    return gaps.select("doc_id", "gap", low(left).alias("left"), low(F.slice("toks", gap + 1, window)).alias("right")).join(true, ["doc_id", "gap"], "left").withColumn("y", F.coalesce("y", F.lit(False)))
+
+
+def _marks(space: TokenSpace, spans: list[list[tuple[str, int, int]]], field: str, length: bool) -> np.ndarray:
     out = np.zeros(len(space.tok) + 1, bool)
     for first, own in zip(space.first, spans, strict=True):
-        for s in own:
-            if s["field"] == field:
-                out[first + s["start"] + (s["len"] if length else 0)] = True
+        for name, start, n in own:
+            if name == field:
+                out[first + start + (n if length else 0)] = True
     return out
 
 
 def prune_wildcards(space: TokenSpace, y: np.ndarray, radius: int, least: int) -> list[str]:
-    """Cluster wildcards that test true often enough near true gaps; the default ones stay."""
-    near = (space.gaps[y][:, None] + np.arange(-radius, radius)).ravel()
-    near = near[(near >= 0) & (near < len(space.tok))]
-    return [n for n, m in space.masks.items() if not (n[0] == "C" and n[1:].isdigit()) or m[near].sum() >= least]
+    """Wildcards that test true often enough near true gaps; the default ones stay."""
+    first, length = np.array(space.first, int), np.array(space.length, int)
+    doc = np.repeat(np.arange(len(first)), length + 1)[y]
+    near = space.gaps[y][:, None] + np.arange(-radius, radius)
+    near = near[(near >= first[doc][:, None]) & (near < (first + length)[doc][:, None])]
+    counts = np.bincount(space.cluster[near] + 1)[1:]
+    return [n for n, m in space.masks.items() if n in DEFAULT or m[near].sum() >= least] + [f"C{k}" for k in np.flatnonzero(counts >= least)]
+
+
+#: Annotated documents that one task takes; beyond, ``distributed.train_list`` grows detectors by aggregations.
+MOST_TRAINING = 100_000
 
 
-def fit(data: DataFrame, fields: tuple[str, ...], cfg: BoostConfig, starred: bool = True, clusters: dict[str, int] | None = None, radius: int = 3, min_count: int = 10, scarce: dict[str, int] | None = None) -> DataFrame:
-    """The detectors of all lists of all fields; data is ``annotated``."""
-    ship(data.sparkSession)
+def fit(
+    data: DataFrame, fields: tuple[str, ...], cfg: BoostConfig, starred: bool = True, clusters: dict[str, int] | None = None, radius: int = 3, min_count: int = 10,
+    scarce: dict[str, int] | None = None, words: dict[str, set[str]] | None = None,
+) -> DataFrame:
+    """The detectors of all lists of all fields; data is ``annotated``, with ``marks`` where clusters are joined to the tokens.
+
+    The annotated set is small by nature and broadcast once; every list is trained in a task of its own.
+    """
+    spark = data.sparkSession
+    ship(spark)
     lists = LISTS if starred else LISTS[:2]
-    jobs = F.explode(F.array(*[F.struct(F.lit(f).alias("field"), F.lit(x).alias("list")) for f in fields for x in lists]))
     least = {f: min_count for f in fields} | (scarce if scarce is not None else {"TIME": 1})
-
-    def train(pdf: pd.DataFrame) -> pd.DataFrame:
-        name, kind = pdf.field.iloc[0], pdf.list.iloc[0]
-        pdf = pdf.sort_values("doc_id")
-        space = TokenSpace([list(t) for t in pdf.toks], clusters)
-        begin, end = (_marks(space, pdf.spans, name, x) for x in (False, True))
-        y = (begin if kind.startswith("init") else end)[space.gaps]
-        names = prune_wildcards(space, y, radius, least[name])
-        if kind == "init_star":
-            space.masks["End"] = np.append(end[1 : len(space.tok)], False)
-            names.append("End")
-        if kind == "term_star":
-            space.masks["Begin"] = begin[: len(space.tok)]
-            names.append("Begin")
-        rows = Learner(space, y, cfg, names).train()
-        return pd.DataFrame([(name, kind, r, list(a), list(b), c, s) for r, a, b, c, s in rows], columns=[x.split()[0] for x in MODEL.split(", ")])
-
-    return data.select(jobs.alias("job"), "doc_id", "toks", "spans").select("job.*", "doc_id", "toks", "spans").groupBy("field", "list").applyInPandas(train, MODEL)
+    columns = [c for c in ("doc_id", "toks", "spans", "marks") if c in data.columns]
+    rows = data.select(*columns).limit(MOST_TRAINING + 1).toPandas().sort_values("doc_id", kind="stable")
+    if len(rows) > MOST_TRAINING:
+        raise ValueError(f"more than {MOST_TRAINING} annotated documents: train them by distributed.train_list")
+    toks = [list(t) for t in rows.toks]
+    spans = [[(s["field"], s["start"], s["len"]) for s in own] for own in rows.spans]
+    marks = [list(m) for m in rows.marks] if "marks" in columns else None
+    shared = spark.sparkContext.broadcast((toks, spans, clusters, words, marks))
+
+    def train(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        toks, spans, clusters, words, marks = shared.value
+        for pdf in frames:
+            for name, kind in zip(pdf.field, pdf.list, strict=True):
+                space = TokenSpace(toks, clusters, words, marks)
+                begin, end = (_marks(space, spans, name, x) for x in (False, True))
+                y = (begin if kind.startswith("init") else end)[space.gaps]
+                names = prune_wildcards(space, y, radius, least.get(name, min_count))
+                if kind == "init_star":
+                    space.masks["End"] = np.append(end[1 : len(space.tok)], False)
+                    names.append("End")
+                if kind == "term_star":
+                    space.masks["Begin"] = begin[: len(space.tok)]
+                    names.append("Begin")
+                rows = Learner(space, y, cfg, names).train()
+                yield pd.DataFrame([(name, kind, r, list(a), list(b), c, s) for r, a, b, c, s in rows], columns=[x.split()[0] for x in MODEL.split(", ")])
+
+    jobs = spark.createDataFrame([(f, x) for f in fields for x in lists], "field string, list string")
+    return jobs.repartition(len(fields) * len(lists), "field", "list").mapInPandas(train, MODEL)
 
 
 def normalize_weights(model: DataFrame) -> DataFrame:
@@ -90,62 +124,104 @@ def compacted(model: DataFrame) -> dict[str, dict[str, list[tuple[tuple[str, ...
     return out
 
 
-def strength(space: TokenSpace, detectors: list) -> np.ndarray:
+def gap_index(space: TokenSpace) -> np.ndarray:
+    """Number of the gap before each token (and after the last one), -1 between documents."""
+    out = np.full(len(space.tok) + 1, -1)
+    out[space.gaps] = np.arange(len(space.gaps))
+    return out
+
+
+def strength(space: TokenSpace, detectors: list, index: np.ndarray | None = None) -> np.ndarray:
     """Summed confidence of matching detectors, by gap."""
+    index = gap_index(space) if index is None else index
     out = np.zeros(len(space.gaps))
     for left, right, conf in detectors:
-        out += conf * space.matches(left, right, space.gaps)
+        out[space.found(left, right, index)] += conf
     return out
 
 
-def _spans_of(space: TokenSpace, lists: dict, lengths: dict[int, float], starred: bool) -> list[tuple]:
-    at = space.gaps
-    s, e = strength(space, lists.get("init", [])), strength(space, lists.get("term", []))
-    pairs = [(s, e)]
+def boundaries(space: TokenSpace, lists: dict, starred: bool) -> dict[str, np.ndarray]:
+    """Strengths of all lists, by gap: the plain ones first, then the starred ones, which see what the plain ones found."""
+    index = gap_index(space)
+    out = {x: strength(space, lists.get(x, []), index) for x in LISTS[:2]}
     if starred:
         begin, end = np.zeros(len(space.tok), bool), np.zeros(len(space.tok), bool)
-        inner = at[s > 0]
-        begin[inner[inner < len(begin)]] = True
-        end[at[e > 0] - 1] = True
+        begin[space.gaps[out["init"] > 0][space.gaps[out["init"] > 0] < len(begin)]] = True
+        end[space.gaps[out["term"] > 0] - 1] = True
         space.masks["Begin"], space.masks["End"] = begin, end
-        pairs = [(s, strength(space, lists.get("term_star", []))), (strength(space, lists.get("init_star", [])), e)]
-    place = np.full(len(space.tok) + 1, -1)
-    place[at] = np.arange(len(at))
-    found: dict[tuple[int, int], tuple] = {}
-    for a, b in pairs:
-        for i in np.flatnonzero(a > 0):
-            for n, p in lengths.items():
-                j = place[at[i] + n] if at[i] + n < len(place) else -1
-                if j - i == n and b[j] > 0:
-                    new = (a[i] * b[j] * p, a[i], b[j], p)
-                    if (i, n) not in found or new > found[i, n]:
-                        found[i, n] = new
-    return [(at[i], n, *x) for (i, n), x in sorted(found.items())]
-
-
-def predict(tokenized: DataFrame, model: dict, lengths: DataFrame, starred: bool = True, clusters: dict[str, int] | None = None, rows: int = 256) -> DataFrame:
-    """Candidate spans with their confidences; documents may overlap with themselves until ``resolve``."""
+        out |= {x: strength(space, lists.get(x, []), index) for x in LISTS[2:]}
+    return out
+
+
+BOUNDARIES = "doc_id long, field string, list string, gap int, strength double"
+
+
+def detect(tokenized: DataFrame, model: dict, starred: bool = True, clusters: dict[str, int] | None = None, words: dict[str, set[str]] | None = None, rows: int = 256) -> DataFrame:
+    """(doc_id, field, list, gap, strength): every boundary that a list of the model finds, in one narrow pass."""
+    ship(tokenized.sparkSession)
+    shared = tokenized.sparkSession.sparkContext.broadcast((model, clusters, words))
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        model, clusters, words = shared.value
+        for whole in frames:
+            for k in range(0, len(whole), rows):
+                pdf = whole.iloc[k : k + rows]
+                space = TokenSpace([list(t) for t in pdf.toks], clusters, words, [list(m) for m in pdf.marks] if "marks" in pdf else None)
+                ids, doc = pdf.doc_id.to_numpy(), np.repeat(np.arange(len(pdf)), np.array(space.length) + 1)
+                place = space.gaps - np.array(space.first)[doc]
+                found = [(name, kind, s, np.flatnonzero(s > 0)) for name, lists in model.items() for kind, s in boundaries(space, lists, starred).items()]
+                if found:
+                    yield pd.concat([pd.DataFrame({"doc_id": ids[doc[hit]], "field": name, "list": kind, "gap": place[hit].astype("int32"), "strength": s[hit]}) for name, kind, s, hit in found])
+
+    columns = [c for c in ("doc_id", "toks", "marks") if c in tokenized.columns]
+    return tokenized.select(*columns).mapInPandas(run, BOUNDARIES)
+
+
+def spans_in(space: TokenSpace, found: dict[str, np.ndarray], lengths: dict[int, float]) -> pd.DataFrame:
+    """(gap, len, c_init, c_term, c_len, conf): the pairing of ``pair_boundaries`` within a batch; gaps by number."""
+    index, rows = gap_index(space), []
+    for a, b in (("init", "term_star"), ("init_star", "term")) if "init_star" in found else (("init", "term"),):
+        start = np.flatnonzero(found[a] > 0)
+        for n, p in lengths.items():
+            at = space.gaps[start] + n
+            i, at = start[at < len(index)], at[at < len(index)]
+            j = index[at]
+            ok = (j - i == n) & (found[b][j] > 0)
+            i, j = i[ok], j[ok]
+            rows.append(pd.DataFrame({"gap": i, "len": n, "c_init": found[a][i], "c_term": found[b][j], "c_len": p, "conf": found[a][i] * found[b][j] * p}))
+    every = pd.concat(rows) if rows else pd.DataFrame(columns=["gap", "len", "c_init", "c_term", "c_len", "conf"])
+    return every.sort_values(["gap", "len", "conf", "c_init", "c_term", "c_len"]).drop_duplicates(["gap", "len"], keep="last")
+
+
+PREDICTIONS = "doc_id long, field string, start int, len int, c_init double, c_term double, c_len double, conf double"
+
+
+def predict(tokenized: DataFrame, model: dict, lengths: DataFrame, starred: bool = True, clusters: dict[str, int] | None = None, words: dict[str, set[str]] | None = None, rows: int = 256) -> DataFrame:
+    """Candidate spans with their confidences, in one narrow pass; documents may overlap with themselves until ``resolve_overlaps``.
+
+    The same spans as ``detect`` and ``pair_boundaries`` give by joins, without their shuffles.
+    """
     ship(tokenized.sparkSession)
     by: dict[str, dict[int, float]] = {}
-    for r in lengths.collect():
+    for r in lengths.filter("prob > 0").collect():
         by.setdefault(r.field, {})[int(r.len)] = r.prob
-    shared = tokenized.sparkSession.sparkContext.broadcast((model, by, clusters))
+    shared = tokenized.sparkSession.sparkContext.broadcast((model, by, clusters, words))
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        model, by, clusters = shared.value
+        model, by, clusters, words = shared.value
         for whole in frames:
             for k in range(0, len(whole), rows):
                 pdf = whole.iloc[k : k + rows]
-                space = TokenSpace([list(t) for t in pdf.toks], clusters)
-                first, ids = np.array(space.first), pdf.doc_id.to_numpy()
-                out = []
+                space = TokenSpace([list(t) for t in pdf.toks], clusters, words, [list(m) for m in pdf.marks] if "marks" in pdf else None)
+                ids, doc = pdf.doc_id.to_numpy(), np.repeat(np.arange(len(pdf)), np.array(space.length) + 1)
+                place = space.gaps - np.array(space.first)[doc]
                 for name, lists in model.items():
-                    for gap, n, conf, a, b, p in _spans_of(space, lists, by.get(name, {}), starred):
-                        d = int(np.searchsorted(first, gap, "right")) - 1
-                        out.append((ids[d], name, gap - first[d], n, a, b, p, conf))
-                yield pd.DataFrame(out, columns=[x.split()[0] for x in PREDICTIONS.split(", ")])
+                    found = spans_in(space, boundaries(space, lists, starred), by.get(name, {}))
+                    at = found.gap.to_numpy(int)
+                    yield found.assign(doc_id=ids[doc[at]], field=name, start=place[at].astype("int32"))[[x.split()[0] for x in PREDICTIONS.split(", ")]]
 
-    return tokenized.select("doc_id", "toks").mapInPandas(run, PREDICTIONS)
+    columns = [c for c in ("doc_id", "toks", "marks") if c in tokenized.columns]
+    return tokenized.select(*columns).mapInPandas(run, PREDICTIONS)
 
 
 def resolve_overlaps(preds: DataFrame, by: tuple[str, ...] = ("doc_id", "field"), policy: str = "greedy") -> DataFrame:
@@ -177,3 +253,22 @@ def sample_detectors(model: DataFrame, n: int = 3) -> DataFrame:
     w = Window.partitionBy("field", "list").orderBy(F.desc("conf"), "round")
     text = F.concat(F.lit("["), F.array_join("left", " "), F.lit("]["), F.array_join("right", " "), F.lit("]"))
     return model.withColumn("k", F.row_number().over(w)).filter(F.col("k") <= n).select("field", "list", "k", text.alias("detector"), "conf")
+
+
+def save(path: str, model: DataFrame, lengths: DataFrame, clusters: dict[str, int] | None = None, words: dict[str, set[str]] | None = None) -> None:
+    """Write a model as Parquet: detectors by field, lengths, clusters and the members of user wildcards."""
+    spark = model.sparkSession
+    model.write.mode("overwrite").partitionBy("field").parquet(f"{path}/detectors")
+    lengths.write.mode("overwrite").parquet(f"{path}/lengths")
+    spark.createDataFrame(list((clusters or {}).items()), "term string, cluster int").write.mode("overwrite").parquet(f"{path}/clusters")
+    spark.createDataFrame([(k, x) for k, v in (words or {}).items() for x in sorted(v)], "wildcard string, norm string").write.mode("overwrite").parquet(f"{path}/words")
+
+
+def load(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame, dict[str, int] | None, dict[str, set[str]] | None]:
+    """(model, lengths, clusters, words) as ``save`` wrote them."""
+    model = spark.read.schema(MODEL).parquet(f"{path}/detectors").select(*[x.split()[0] for x in MODEL.split(", ")])
+    clusters = {r.term: r.cluster for r in spark.read.parquet(f"{path}/clusters").collect()}
+    words: dict[str, set[str]] = {}
+    for r in spark.read.parquet(f"{path}/words").collect():
+        words.setdefault(r.wildcard, set()).add(r.norm)
+    return model, spark.read.parquet(f"{path}/lengths"), clusters or None, words or None

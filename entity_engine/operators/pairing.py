@@ -25,3 +25,4 @@ def pair_boundaries(starts: DataFrame, ends: DataFrame, lengths: DataFrame, star
     both = _pairs(starts, ends_star, lengths).unionByName(_pairs(starts_star, ends, lengths))
     best = both.groupBy("doc_id", "field", "start", "len").agg(F.max(F.struct("conf", "c_init", "c_term", "c_len")).alias("b"))
     return best.select("doc_id", "field", "start", "len", "b.c_init", "b.c_term", "b.c_len", "b.conf")
+

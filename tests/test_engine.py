@@ -28,7 +28,7 @@ def plain(v):
     return round(v, 5) if isinstance(v, float) else int(v) if hasattr(v, "__int__") and not isinstance(v, (bool, str)) else v
 
 
-@pytest.mark.parametrize("name", ["q04_wildcard_profile", "q05_fold_numeric", "q09_mi_hash_partition", "q17_ledger_gold", "q21_detector_match", "q29_overlap_one_shot", "q37_rollup_all", "q38_confusion"])
+@pytest.mark.parametrize("name", ["q04_wildcard_profile", "q05_fold_numeric", "q09_mi_hash_partition", "q17_ledger_gold", "q18_splits", "q21_detector_match", "q22_boundary_strength", "q29_overlap_one_shot", "q32_stopword_filter", "q33_one_sense", "q34_name_sequence_probe", "q37_rollup_all", "q38_confusion", "q39_beta_interval", "q70_detector_support", "q71_corpus_stats"])
 def test_against_duckdb(spark, sf_dir, oracle, name):
     df = W.QUERIES[name](spark, sf_dir)
     cols = sorted(df.columns)
@@ -68,22 +68,89 @@ def test_growth_reaches_the_best_short_detector():
     assert got >= best - 1e-12
 
 
+def _partition(m, cx, cy, kx, ky):
+    x, y = np.nonzero(m)
+    return C.Partition(x, y, m[x, y], cx, cy, kx, ky)
+
+
 def test_quench_leaves_no_improving_move():
     rnd = np.random.default_rng(1)
     m = rnd.poisson(2, (20, 30)).astype(float)
-    p = C.Partition(m, np.arange(20) % 4, np.arange(30) % 4, 4, 4)
+    p = _partition(m, np.arange(20) % 4, np.arange(30) % 4, 4, 4)
     before = p.objective()
-    v = p.row(0, 3)
-    gain = p.gains(0, 3, v)[1]
-    p.move(0, 3, 1, v)
+    at, v = p.row(0, 3)
+    gain = p.gains(0, 3, at, v)[1]
+    assert math.isclose(gain, p.gain(0, 3, 1, at, v), abs_tol=1e-12)
+    p.move(0, 3, 1, at, v)
     assert math.isclose(p.objective() - before, gain, abs_tol=1e-9)
-    p.quench()
-    now = p.objective()
+    p.anneal(C.AnnealConfig(kx=4, ky=4, temperatures=4), 3)
+    p.quench(1e-12)
+    now, c = p.objective(), [s.cluster.copy() for s in p.sides]
+    assert math.isclose(now, _partition(m, *c, 4, 4).objective(), abs_tol=1e-9)
+    assert all(sorted(s.members[k]) == np.flatnonzero(s.cluster == k).tolist() for s in p.sides for k in range(4))
     for axis, to in itertools.product((0, 1), range(4)):
         for s in range(m.shape[axis]):
-            c = [x.copy() for x in p.c]
-            c[axis][s] = to
-            assert C.Partition(m, *c, 4, 4).objective() <= now + 1e-9
+            other = [x.copy() for x in c]
+            other[axis][s] = to
+            assert _partition(m, *other, 4, 4).objective() <= now + 1e-9
+
+
+def test_annealing_finds_planted_classes(spark):
+    """Two kinds of words in two kinds of places: the clusters are the kinds."""
+    rnd = np.random.default_rng(4)
+    rows = [(k, f"the {rnd.choice(['red', 'old', 'new'])} {rnd.choice(['ring', 'bolt', 'rod'])} of {rnd.choice(['rome', 'oslo', 'bonn'])}") for k in range(300)]
+    terms = C.clustering_terms(extractor_tokens(spark, rows))
+    core, tail, scores = C.cocluster(terms, 20, C.AnnealConfig(kx=5, ky=6, restarts=2))
+    of = {r.symbol: r.cluster for r in core.filter("side = 'X'").collect()}
+    assert all(len({of[w] for w in kind}) == 1 for kind in (("red", "old", "new"), ("ring", "bolt", "rod"), ("rome", "oslo", "bonn")))
+    assert all(r.mi > r.mi_start for r in scores.collect()) and core.filter("best > 1e-7").count() == 0 and tail.count() == 0
+
+
+def extractor_tokens(spark, rows):
+    from entity_engine.functions.tokens import tokenize
+
+    return tokenize(spark.createDataFrame(rows, "doc_id long, text string"))
+
+
+def test_user_wildcards_and_saved_models(spark, tmp_path):
+    rows = [(k, f"today {'Mr' if k % 2 else 'Ms'} {n} left {p}") for k, (n, p) in enumerate([("Ring", "Rome"), ("Bolt", "Oslo"), ("Gear", "Bonn"), ("Rod", "Kiel")] * 4)]
+    toks = extractor_tokens(spark, rows)
+    spans = spark.createDataFrame([(k, "PERSON", 2, 1) for k, _ in rows], "doc_id long, field string, start int, len int")
+    words = {"Honorific": {"mr", "ms"}}
+    data = extractor.annotated(toks, spans)
+    model = extractor.fit(data, ("PERSON",), BoostConfig(rounds=3, lookahead=1), words=words, min_count=1)
+    assert model.filter("list = 'init' and exists(left, e -> e = '<Honorific>')").count() > 0
+    lengths = extractor.length_histogram(spans)
+    extractor.save(str(tmp_path / "m"), model, lengths, {"ring": 1}, words)
+    again = extractor.load(spark, str(tmp_path / "m"))
+    assert sorted(map(repr, again[0].collect())) == sorted(map(repr, model.collect())) and again[2:] == ({"ring": 1}, words)
+    new = extractor_tokens(spark, [(9, "now Mr Anvil left it"), (10, "now Dr Anvil left it")])
+    found = {r.doc_id for r in extractor.predict(new, extractor.compacted(again[0]), again[1], words=again[3]).filter("start = 2").collect()}
+    assert 9 in found
+
+
+def test_clusters_joined_to_tokens_equal_clusters_by_term(spark, sf_dir):
+    data = W.parts(spark, sf_dir)[0].limit(40)
+    terms = C.clustering_terms(data.select("doc_id", "toks")).select(F.explode("terms").alias("term")).distinct()
+    terms = terms.select("term", F.when(F.col("term").rlike(W.ledger.SURNAME_PATTERN), 0).when(F.col("term").rlike(W.ledger.GIVEN_PATTERN), 1).otherwise(2).alias("cluster"))
+    same, by_term = W.with_clusters(data, terms)
+    marked, none = W.with_clusters(data, terms, most=1)
+    assert same is data and none is None
+    cfg = BoostConfig(rounds=5, lookahead=1)
+    models = [sorted(map(repr, extractor.fit(x, ("PERSON",), cfg, clusters=c).collect())) for x, c in ((data, by_term), (marked, None))]
+    assert models[0] == models[1] and any("<C" in r for r in models[0])
+
+
+def test_lift_and_agreement(spark):
+    scores = "field string, f1 double, p double, r double, p_lo double, p_hi double, r_lo double, r_hi double"
+    a = spark.createDataFrame([("X", 0.5, 0.5, 0.5, 0.4, 0.6, 0.4, 0.6), ("Y", 0.5, 0.5, 0.5, 0.4, 0.6, 0.4, 0.6)], scores)
+    b = spark.createDataFrame([("X", 0.7, 0.8, 0.6, 0.7, 0.9, 0.5, 0.7)], scores)
+    rows = {r.field: r for r in evaluate.lift(a, b).collect()}
+    assert math.isclose(rows["X"].f1_lift, 0.2) and rows["X"].p_significant and not rows["X"].r_significant and math.isclose(rows["Y"].r_lift, -0.5)
+    terms = spark.createDataFrame([(f"t{k}", k % 2) for k in range(8)], "term string, cluster int")
+    same = evaluate.cluster_agreement(terms, terms.withColumnRenamed("cluster", "class")).first()
+    other = evaluate.cluster_agreement(terms, spark.createDataFrame([(f"t{k}", k // 4) for k in range(8)], "term string, class int")).first()
+    assert math.isclose(same.purity, 1) and math.isclose(same.nmi, 1) and math.isclose(other.purity, 0.5) and abs(other.nmi) < 1e-12
 
 
 def test_analytic_measures(spark):
@@ -116,9 +183,16 @@ def test_overlaps_greedy_is_the_plain_loop(spark):
     assert got == want
 
 
-def test_learned_model_finds_people(spark, sf_dir):
-    from entity_engine.workloads import _scores
+def test_learned_models_and_what_clusters_add(spark, sf_dir):
+    """With plain greedy growth: each field is found, and clusters of all notes raise recall of names."""
+    train, _, test = W.parts(spark, sf_dir)
+    terms = C.clustering_terms(extractor_tokens(spark, [(r.doc_id, r.text) for r in W.ledger.notes(spark, sf_dir).select("doc_id", "text").collect()]))
+    core, tail, _ = C.cocluster(terms, 300, C.AnnealConfig(kx=30, ky=30, restarts=1))
+    clusters = W.with_clusters(train, core.filter("side = 'X'").select(F.col("symbol").alias("term"), "cluster").unionByName(tail))[1]
+    from entity_engine.experiments import _run
 
-    rows = {r.field: r for r in _scores(spark, sf_dir, "base").collect()}
-    assert rows["ALL"].f1 > 0.6
-    assert rows["PERSON"].p > 0.8
+    cfg = BoostConfig(rounds=150, lookahead=1)
+    base = {r.field: r for r in evaluate.prf(_run(train, test, W.ledger.FIELDS, cfg)).collect()}
+    clust = {r.field: r for r in evaluate.prf(_run(train, test, ("PERSON", "ORGANIZATION", "LOCATION"), cfg, clusters=clusters)).collect()}
+    assert all(base[f].f1 > 0.7 for f in ("DATE", "MONEY", "PERCENT")) and all(base[f].p > 0.5 for f in base if base[f].tp), {k: (r.p, r.r) for k, r in base.items()}
+    assert sum(clust[f].r - base[f].r for f in clust) > 0, ({k: r.r for k, r in base.items()}, {k: r.r for k, r in clust.items()})

@@ -18,7 +18,7 @@ from test_engine import oracle, plain  # noqa: F401
 SPANS = "doc_id long, field string, start int, len int"
 
 
-@pytest.mark.parametrize("name", ["q11_tail_assignment", "q24_reweight_once", "q27_pairing_starred", "q36_lenient_score", "q48_page_text", "q58_stream_windows", "q59_asof_events"])
+@pytest.mark.parametrize("name", ["q11_tail_assignment", "q24_reweight_once", "q25_wildcard_prefilter", "q27_pairing_starred", "q28_span_confidence", "q75_agreement_hashed", "q77_token_offsets", "q78_model_round_trip", "q79_markup", "q80_contamination_guard", "q81_pairing_forms", "q36_lenient_score", "q48_page_text", "q58_stream_windows", "q59_asof_events"])
 def test_against_duckdb(spark, sf_dir, oracle, name):  # noqa: F811
     df = E.QUERIES[name](spark, sf_dir)
     cols = sorted(df.columns)
