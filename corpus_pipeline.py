@@ -3,6 +3,11 @@
 Each stage takes the documents that its predecessor kept, with their columns, and
 its decisions take effect; the last one returns the encoded documents.  Stages are
 written as Parquet and read again, so a lost executor costs a part of one stage.
+
+Edge cases: documents with a null or empty text fail the quality rules; rows repeated
+under one id become one, rows without an id stay; very long texts go through whole; of
+near copies the least id stays; an empty table gives no rows; extra columns of any name
+are kept up to the last stage.
 """
 
 from __future__ import annotations
