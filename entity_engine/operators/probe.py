@@ -4,34 +4,41 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 RUN = "(?:F|IP)*L+"
-#: Members of a class that are put in the plan; longer lists would make it too large.
-MOST_MEMBERS = 20_000
+#: Members of a class that go to the workers; longer lists would have to be joined.
+MOST_MEMBERS = 1_000_000
 
 
-def _kind(first: Column, last: Column, tok: Column) -> Column:
-    return F.when(first, "F").when(last, "L").when(tok.rlike(r"^\p{Lu}$"), "I").when(tok == ".", "P").otherwise("x")
+def by_pattern(first: str, last: str) -> Callable[[Column], Column]:
+    """The shape of a token array, a letter a token, by expressions over lower-case tokens."""
 
+    def kind(t: Column) -> Column:
+        low = F.lower(t)
+        return F.when(low.rlike(first), "F").when(low.rlike(last), "L").when(t.rlike(r"^\p{Lu}$"), "I").when(t == ".", "P").otherwise("x")
 
-def by_pattern(first: str, last: str) -> Callable[[Column], Column]:
-    """Classes by expressions over lower-case tokens."""
-    return lambda t: _kind(F.lower(t).rlike(first), F.lower(t).rlike(last), t)
+    return lambda toks: F.array_join(F.transform(toks, kind), "")
 
 
 def by_members(first: list[str], last: list[str]) -> Callable[[Column], Column]:
-    """Classes by lists of lower-case tokens; sets as maps, so that a test is one lookup."""
+    """The same by lists of lower-case tokens, which are sets in the workers."""
     if max(len(first), len(last)) > MOST_MEMBERS:
         raise ValueError(f"a class has more than {MOST_MEMBERS} members")
-    inside = lambda words, t: F.array_contains(F.array(*[F.lit(w) for w in words]) if words else F.expr("cast(array() as array<string>)"), F.lower(t))
-    return lambda t: _kind(inside(sorted(first), t), inside(sorted(last), t), t)
+    of = {w: "L" for w in last} | {w: "F" for w in first} | {".": "P"}
+
+    @F.pandas_udf("string")
+    def shape(toks: pd.Series) -> pd.Series:
+        return pd.Series(["".join([of.get(t.lower()) or ("I" if len(t) == 1 and t.isupper() else "x") for t in own]) for own in toks], dtype=object)
+
+    return shape
 
 
-def name_runs(tokenized: DataFrame, kind: Callable[[Column], Column], field: str = "PERSON") -> DataFrame:
+def name_runs(tokenized: DataFrame, shape_of: Callable[[Column], Column], field: str = "PERSON") -> DataFrame:
     """(doc_id, field, start, len): every maximal run of the probe's form."""
-    shape = tokenized.select("doc_id", F.array_join(F.transform("toks", kind), "").alias("shape"))
+    shape = tokenized.select("doc_id", shape_of(F.col("toks")).alias("shape"))
     runs = shape.select("doc_id", F.regexp_extract_all("shape", F.lit(RUN), F.lit(0)).alias("runs"), F.split(F.regexp_replace("shape", RUN, "#"), "#").alias("gaps"))
     each = runs.select("doc_id", F.posexplode("runs").alias("k", "run"), "runs", "gaps")
     # the k-th run begins after the gaps up to it and the runs before it

@@ -225,7 +225,7 @@ def q62_cluster_probe(spark, sf_dir):
     train, _, _ = parts(spark, sf_dir)
     terms = term_clusters(spark, sf_dir)
     first, last = probe.name_clusters(train, terms)
-    members = {k: [r.term for r in terms.filter(F.col("cluster") == c).select("term").collect()] for k, c in (("F", first), ("L", last))}
+    members = {k: [r.term for r in terms.filter(F.col("cluster") == c).select("term").limit(probe.MOST_MEMBERS + 1).collect()] for k, c in (("F", first), ("L", last))}
     return evaluate.prf(_probe(spark, sf_dir, probe.by_members(members["F"], members["L"])))
 
 
@@ -346,7 +346,7 @@ def q66_cluster_detectors(spark, sf_dir):
 
 def q67_cluster_listing(spark, sf_dir):
     """The most frequent members of the clusters in those detectors."""
-    used = q66_cluster_detectors(spark, sf_dir).select(F.explode(F.regexp_extract_all("detector", F.lit("<C([0-9]+)>"), F.lit(1))).cast("int").alias("cluster")).distinct()
+    used = q66_cluster_detectors(spark, sf_dir).select(F.explode(F.regexp_extract_all("detector", F.lit("<C([0-9]+)>"), F.lit(1))).alias("c")).select(F.col("c").cast("int").alias("cluster")).distinct()
     vocab = clustering.clustering_terms(tokenize(cluster_corpus(spark, sf_dir))).select(F.explode("terms").alias("term")).groupBy("term").agg(F.count("*").alias("n"))
     return clustering.top_members(term_clusters(spark, sf_dir).join(F.broadcast(used), "cluster"), vocab)
 
