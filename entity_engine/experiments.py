@@ -182,11 +182,14 @@ def _run(train: DataFrame, test: DataFrame, fields: tuple[str, ...], cfg: BoostC
 
 
 def q52_page_fields(spark, sf_dir):
-    """Title and heading of pages by learned boundaries; 40 pages train, all others test."""
+    """Title and heading of pages by learned boundaries; 40 pages train, all others test.
+
+    Weights begin balanced: what stands before a heading stands behind it too, but for a fourth token.
+    """
     p = spark.read.parquet(f"{sf_dir}/pages.parquet").select(F.col("page_id").alias("doc_id"), "html", "page_id")
     data = extractor.annotated(tokenize(p, text_col="html"), pages.field_spans(p))
     ids = _first(p, 40)
-    return evaluate.prf(_run(data.join(ids, "doc_id", "left_semi"), data.join(ids, "doc_id", "left_anti"), tuple(pages.FIELDS), BoostConfig(rounds=40, lookahead=3)))
+    return evaluate.prf(_run(data.join(ids, "doc_id", "left_semi"), data.join(ids, "doc_id", "left_anti"), tuple(pages.FIELDS), BoostConfig(rounds=40, lookahead=3, balanced=True)))
 
 
 def _annotated(spark, sf_dir):
