@@ -9,6 +9,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..plans.joins import merged
+
 SPAN = ["doc_id", "field", "start", "len"]
 
 
@@ -156,7 +158,7 @@ def drop_stopword_spans(preds: DataFrame, tokenized: DataFrame, words: list[str]
     """Without predictions that are stopwords only."""
     stop = F.array(*[F.lit(w) for w in words])
     body = F.slice("toks", F.col("start") + 1, F.col("len"))
-    return preds.join(tokenized, "doc_id").filter(~F.forall(body, lambda t: F.array_contains(stop, F.lower(t)))).select(*preds.columns)
+    return merged(preds, tokenized, "doc_id").filter(~F.forall(body, lambda t: F.array_contains(stop, F.lower(t)))).select(*preds.columns)
 
 
 def propagate(preds: DataFrame, tokenized: DataFrame, fields: tuple[str, ...] = ("PERSON", "ORGANIZATION")) -> DataFrame:
