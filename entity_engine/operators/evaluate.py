@@ -25,7 +25,7 @@ def score_exact(preds: DataFrame, gold: DataFrame) -> DataFrame:
 def trimmed(spans: DataFrame, tokenized: DataFrame, functional: list[str]) -> DataFrame:
     """Spans without functional tokens at their ends."""
     words = F.array(*[F.lit(w) for w in functional])
-    body = spans.join(tokenized, "doc_id").withColumn("s", F.transform(F.slice("toks", F.col("start") + 1, F.col("len")), lambda t: ~F.array_contains(words, F.lower(t))))
+    body = merged(spans, tokenized, "doc_id").withColumn("s", F.transform(F.slice("toks", F.col("start") + 1, F.col("len")), lambda t: ~F.array_contains(words, F.lower(t))))
     first, last = F.array_position("s", True), F.array_position(F.reverse("s"), True)
     return body.filter(first > 0).withColumn("len", (F.col("len") - (first - 1) - (last - 1)).cast("int")).withColumn("start", (F.col("start") + first - 1).cast("int")).select(*spans.columns)
 
@@ -36,7 +36,7 @@ def score_lenient(preds: DataFrame, gold: DataFrame, alternates: DataFrame, toke
     alternates(doc_id, field, start, len, alt_start, alt_len).
     """
     alt = alternates.select("doc_id", "field", F.col("alt_start").alias("start"), F.col("alt_len").alias("len"), F.col("start").alias("g_start"), F.col("len").alias("g_len"))
-    mapped = trimmed(preds.select(*SPAN).distinct(), tokenized, functional).join(alt, SPAN, "left")
+    mapped = merged(trimmed(preds.select(*SPAN).distinct(), tokenized, functional), alt, SPAN, "left")
     mapped = mapped.select("doc_id", "field", F.coalesce("g_start", "start").alias("start"), F.coalesce("g_len", "len").alias("len"))
     return score_exact(mapped, trimmed(gold.select(*SPAN), tokenized, functional))
 
