@@ -145,7 +145,7 @@ def confusion(preds: DataFrame, gold: DataFrame) -> DataFrame:
     """(gold, predicted, n) over overlapping spans."""
     g = gold.select("doc_id", F.col("field").alias("gold"), F.col("start").alias("gs"), F.col("len").alias("gl"))
     on = (F.col("start") < F.col("gs") + F.col("gl")) & (F.col("gs") < F.col("start") + F.col("len"))
-    return preds.join(g, "doc_id").filter(on).groupBy("gold", F.col("field").alias("predicted")).agg(F.count("*").alias("n"))
+    return merged(preds, g, "doc_id").filter(on).groupBy("gold", F.col("field").alias("predicted")).agg(F.count("*").alias("n"))
 
 
 def stopwords(tokens: DataFrame, n: int = 30) -> DataFrame:
