@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.tokens import fold_numeric
-from ..plans.lineage import cut
+from ..plans.lineage import cut, written
 from ..shipping import ship
 
 
@@ -237,7 +237,7 @@ def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool = True)
     ship(spark)
     vocab = cut(vocabulary(terms.select(F.explode("terms").alias("cnorm")), top))
     names = vocab.select(F.col("term").alias("x"))
-    cooc = cut(neighbour_counts(terms, None, vocab))
+    cooc = written(neighbour_counts(terms, None, vocab))
     core = cooc.join(F.broadcast(names), "x", "left_semi").withColumn("chain", F.explode(F.sequence(F.lit(0), F.lit(cfg.restarts - 1))))
     runs = cut(core.groupBy("chain").applyInPandas(lambda rows: _chain(rows, cfg), CHAIN))
     scores = runs.groupBy("chain").agg(*[F.first(c).alias(c) for c in ("mi_start", "mi", "moves", "seconds")])
@@ -248,17 +248,36 @@ def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool = True)
 
 
 def assign_tail(cooc_tail: DataFrame, core: DataFrame, cooc: DataFrame, kx: int) -> DataFrame:
-    """(term, cluster): the cluster that adds most to the objective, contexts held fixed; the cluster table is K x K rows."""
+    """(term, cluster): the cluster that adds most to the objective, contexts held fixed.
+
+    The cluster table goes to the workers; a term's counts by cluster of contexts meet in one row, and its gains for all
+    clusters are worked out there, so what is shuffled doesn't grow with ``kx``.
+    """
+    ship(cooc.sparkSession)
     ctx = F.broadcast(core.filter("side <> 'X'").select("side", F.col("symbol").alias("y"), F.col("cluster").alias("cy")))
-    folded = cooc_tail.join(ctx, ["side", "y"]).groupBy("x", "cy").agg(F.sum("n").alias("v"))
+    folded = cooc_tail.join(ctx, ["side", "y"]).select("x", "cy", "n").repartition("x").groupBy("x", "cy").agg(F.sum("n").alias("v"))
+    lists = folded.groupBy(F.col("x").alias("term")).agg(F.array_sort(F.collect_list(F.struct("cy", "v"))).alias("row")).select("term", F.col("row.cy").alias("cy"), F.col("row.v").alias("v"))
     named = F.broadcast(core.filter("side = 'X'").select(F.col("symbol").alias("x"), F.col("cluster").alias("cx")))
-    table = cooc.join(named, "x").join(ctx, ["side", "y"]).groupBy("cx", "cy").agg(F.sum("n").alias("nck"))
-    sums = table.groupBy("cx").agg(F.sum("nck").alias("nc"))
-    clusters = F.broadcast(folded.sparkSession.range(kx).select(F.col("id").cast("int").alias("cx")).join(sums, "cx", "left").fillna(0, ["nc"]))
-    each = folded.withColumn("cx", F.explode(F.sequence(F.lit(0), F.lit(kx - 1)))).join(F.broadcast(table), ["cx", "cy"], "left").fillna(0, ["nck"])
-    gain = each.groupBy("x", "cx").agg(F.sum(nlogn(F.col("nck") + F.col("v")) - nlogn(F.col("nck"))).alias("g"), F.sum("v").alias("s"))
-    gain = gain.join(clusters, "cx").withColumn("g", F.round(F.col("g") - (nlogn(F.col("nc") + F.col("s")) - nlogn(F.col("nc"))), 9))
-    return gain.groupBy(F.col("x").alias("term")).agg(F.max_by("cx", F.struct("g", -F.col("cx"))).alias("cluster"))
+    cells = cooc.join(named, "x").join(ctx, ["side", "y"]).groupBy("cx", "cy").agg(F.sum("n").alias("n")).collect()
+    ky = 1 + (core.filter("side <> 'X'").agg(F.max("cluster")).first()[0] or 0)
+    table = np.zeros((kx, ky))
+    for r in cells:
+        table[r.cx, r.cy] = r.n
+    return lists.mapInPandas(lambda frames: (_assigned(rows, table) for rows in frames), "term string, cluster int")
+
+
+def _assigned(rows: pd.DataFrame, table: np.ndarray, most: int = 20_000) -> pd.DataFrame:
+    """(term, cluster) of (term, cy, v); ``most`` counts at a time."""
+    parts, sums, of = _f(table), table.sum(1)[:, None], []
+    size = rows.cy.map(len).to_numpy(int)
+    cut_at = np.flatnonzero(np.diff((np.cumsum(size) - 1) // most, prepend=-1)) if len(rows) else np.zeros(0, int)
+    for a, b in zip(cut_at, np.append(cut_at[1:], len(rows)), strict=True):
+        cy, v = np.concatenate(rows.cy.iloc[a:b].to_list()).astype(int), np.concatenate(rows.v.iloc[a:b].to_list()).astype(float)
+        first = np.cumsum(size[a:b]) - size[a:b]
+        s = np.add.reduceat(v, first)
+        gain = np.add.reduceat(_f(table[:, cy] + v) - parts[:, cy], first, axis=1) - (_f(sums + s) - _f(sums))
+        of.append(np.round(gain, 9).argmax(0))
+    return pd.DataFrame({"term": rows.term, "cluster": np.concatenate(of) if of else np.zeros(0, int)})
 
 
 def top_members(clusters: DataFrame, vocab: DataFrame, n: int = 4) -> DataFrame:
