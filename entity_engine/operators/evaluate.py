@@ -166,11 +166,11 @@ def propagate(preds: DataFrame, tokenized: DataFrame, fields: tuple[str, ...] =
 
     Instances and documents are joined on the document; places are enumerated inside its array.
     """
-    both = preds.join(tokenized, "doc_id")
+    both = merged(preds, tokenized, "doc_id")
     inst = both.filter(F.col("field").isin(*fields)).select("doc_id", "field", "conf", F.slice("toks", F.col("start") + 1, F.col("len")).alias("surface"))
     inst = inst.groupBy("doc_id", "surface").agg(F.max_by("field", F.struct("conf", "field")).alias("field"), F.max("conf").alias("conf"))
     taken = preds.groupBy("doc_id").agg(F.collect_list(F.struct("start", "len")).alias("taken"))
-    spots = inst.join(tokenized, "doc_id").join(taken, "doc_id").filter(F.size("toks") >= F.size("surface"))
+    spots = merged(merged(inst, tokenized, "doc_id"), taken, "doc_id").filter(F.size("toks") >= F.size("surface"))
     at = F.filter(F.sequence(F.lit(0), F.size("toks") - F.size("surface")), lambda i: (F.slice("toks", i + 1, F.size("surface")) == F.col("surface")) & ~F.exists("taken", lambda t: (t["start"] < i + F.size("surface")) & (i < t["start"] + t["len"])))
     new = spots.select("doc_id", "field", "conf", F.size("surface").alias("len"), F.explode(at).alias("start"))
     from .extractor import resolve_overlaps
