@@ -23,8 +23,12 @@ def normalize(tok: Column) -> Column:
 
 
 def fold_numeric(tok: Column, symbol: str = NUMBER) -> Column:
-    """Lower case, with every numeric expression as one symbol."""
-    return F.when(tok.rlike(NUMERIC), F.lit(symbol)).otherwise(F.lower(tok))
+    """Lower case, with every numeric expression as one symbol.
+
+    The pattern is only tried where the first byte can begin a number: that of a digit, or of a character beyond ASCII.
+    """
+    numeric = ((tok < F.lit(":")) | (tok >= F.lit("\x7f"))) & tok.rlike(NUMERIC)
+    return F.when(numeric, F.lit(symbol)).otherwise(F.lower(tok))
 
 
 @F.pandas_udf(T.ArrayType(T.IntegerType()))

@@ -5,14 +5,18 @@ from __future__ import annotations
 import hashlib
 import math
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.tokens import fold_numeric
+from ..plans.joins import merged
 from ..plans.lineage import cut, written
 from ..shipping import ship
 
@@ -227,24 +231,119 @@ def _chain(rows: pd.DataFrame, cfg: AnnealConfig) -> pd.DataFrame:
     return pd.DataFrame([(chain, first, last, moves, took, *r) for r in out], columns=[c.split()[0] for c in CHAIN.split(", ")])
 
 
-def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool = True) -> tuple[DataFrame, DataFrame | None, DataFrame]:
+#: Tokens of a block of documents, unless one has more.
+BLOCK = 65_536
+BLOCKS = "own boolean, words array<string>, counts array<int>, codes array<int>"
+
+
+def _list(values: pa.Array) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
+
+
+def _blocks(batch: pa.RecordBatch, most: int = BLOCK) -> Iterator[pa.RecordBatch]:
+    for own in (False, True):
+        lists = batch.column("terms").filter(pc.equal(batch.column("own"), own))
+        sizes = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False).astype(int)
+        ends, k = np.cumsum(sizes), 0
+        while k < len(sizes):
+            n = max(k + 1, int(np.searchsorted(ends, (ends[k - 1] if k else 0) + most, "right")))
+            flat = lists.slice(k, n - k).flatten().dictionary_encode()
+            codes = np.full(len(flat) + n - k, -1, np.int32)
+            codes[np.arange(len(flat)) + np.repeat(np.arange(n - k), sizes[k:n])] = flat.indices.to_numpy()
+            counts = np.bincount(codes[codes >= 0], minlength=len(flat.dictionary)).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array([own]), _list(flat.dictionary), _list(pa.array(counts)), _list(pa.array(codes))], names=["own", "words", "counts", "codes"])
+            k = n
+
+
+def blocks(terms: DataFrame) -> DataFrame:
+    """The documents by blocks, in one narrow pass: the terms of a block once with their counts, and each document's places in them, -1 behind it."""
+    ship(terms.sparkSession)
+    own = F.col("own") if "own" in terms.columns else F.lit(False)
+    return terms.select("terms", own.alias("own")).mapInArrow(lambda batches: (out for batch in batches for out in _blocks(batch)), BLOCKS)
+
+
+#: Pairs of codes that a task holds before it merges them.
+MOST_PAIRS = 2_000_000
+
+
+def _merged(held: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    keys, of = np.unique(np.concatenate([k for k, _ in held]), return_inverse=True)
+    return keys, np.bincount(of, np.concatenate([n for _, n in held]), len(keys)).astype(np.int64)
+
+
+def block_counts(coded: DataFrame, ys: list[str], xs: list[str] | None = None) -> DataFrame:
+    """The rows of ``neighbour_counts`` from blocks, for neighbours in ``ys``, and for terms in ``xs`` where they are given."""
+    ship(coded.sparkSession)
+    shared = coded.sparkSession.sparkContext.broadcast((ys, xs))
+    size = len(ys)
+
+    def named(names: pa.Array, known: pa.Array, keys: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
+        side = pa.array(["R", "L"]).take(pa.array(keys // size % 2))
+        return pa.RecordBatch.from_arrays([names.take(pa.array(keys // (2 * size))), side, known.take(pa.array(keys % size)), pa.array(n, pa.int64())], names=["x", "side", "y", "n"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ys, xs = shared.value
+        known, wanted, held, rows = pa.array(ys, pa.string()), pa.array(xs, pa.string()) if xs is not None else None, [], 0
+        place = lambda words, of: np.append(pc.fill_null(pc.index_in(words, value_set=of), -1).to_numpy(zero_copy_only=False).astype(np.int64), -1)
+        for batch in batches:
+            for k in range(batch.num_rows):
+                words, codes = batch.column("words")[k].values.cast(pa.string()), batch.column("codes")[k].values.to_numpy()
+                # the last place stands for what is behind a document
+                y, x = place(words, known), place(words, wanted) if wanted is not None else np.append(np.arange(len(words)), -1)
+                a, b = codes[:-1], codes[1:]
+                both = [(x[p] * 2 + side) * size + y[q] for side, p, q in ((0, a, b), (1, b, a)) for ok in ((x[p] >= 0) & (y[q] >= 0),) for p, q in ((p[ok], q[ok]),)]
+                keys, n = np.unique(np.concatenate(both), return_counts=True)
+                if wanted is None:
+                    yield named(words, known, keys, n)
+                    continue
+                held.append((keys, n))
+                rows += len(keys)
+                if rows > MOST_PAIRS:
+                    held = [_merged(held)]
+                    rows = len(held[0][0])
+                    if 2 * rows > MOST_PAIRS:
+                        yield named(wanted, known, *held[0])
+                        held, rows = [], 0
+        if held:
+            yield named(wanted, known, *_merged(held))
+
+    counts = coded.select("words", "codes").mapInArrow(run, "x string, side string, y string, n long")
+    return counts.groupBy("x", "side", "y").agg(F.sum("n").alias("n"))
+
+
+#: Terms that are looked up while pairs are counted; where more are wanted, all are counted and the others left out after.
+MOST_WANTED = 200_000
+
+
+def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool | str = True) -> tuple[DataFrame, DataFrame | None, DataFrame]:
     """(core: side, symbol, cluster, best; tail: term, cluster; scores: chain, mi_start, mi, moves, seconds): the frequent symbols by annealing, other terms after.
 
     The core has at most ``top`` terms and twice as many contexts; its counts go as they are to
-    the tasks of the chains, one each, and nothing of them to the driver.
+    the tasks of the chains, one each, and nothing of them to the driver.  A tail "own" has only the terms
+    of documents marked ``own``; a term's cluster doesn't depend on which others there are.
     """
     spark = terms.sparkSession
     ship(spark)
-    vocab = cut(vocabulary(terms.select(F.explode("terms").alias("cnorm")), top))
+    coded = written(blocks(terms))
+    counts = written(coded.select("own", F.inline(F.arrays_zip("words", "counts"))).groupBy(F.col("words").alias("term")).agg(F.sum("counts").alias("n"), F.max("own").alias("own")))
+    vocab = cut(counts.select("term", "n").orderBy(F.desc("n"), "term").limit(top))
     names = vocab.select(F.col("term").alias("x"))
-    cooc = written(neighbour_counts(terms, None, vocab))
+    ys, xs, own = [r.x for r in names.collect()], None, counts.filter("own").select(F.col("term").alias("x"))
+    if tail is not True:
+        more = [r.x for r in own.limit(MOST_WANTED + 1).collect()] if tail else []
+        xs = sorted({*ys, *more}) if len(more) <= MOST_WANTED else None
+    cooc = written(block_counts(coded, ys, xs))
     core = cooc.join(F.broadcast(names), "x", "left_semi").withColumn("chain", F.explode(F.sequence(F.lit(0), F.lit(cfg.restarts - 1))))
     runs = cut(core.groupBy("chain").applyInPandas(lambda rows: _chain(rows, cfg), CHAIN))
     scores = runs.groupBy("chain").agg(*[F.first(c).alias(c) for c in ("mi_start", "mi", "moves", "seconds")])
     best = scores.orderBy(F.desc("mi"), "chain").limit(1).select("chain")
     mine = runs.join(F.broadcast(best), "chain", "left_semi").select("side", "symbol", "cluster", "best")
-    rest = assign_tail(cooc.join(F.broadcast(names), "x", "left_anti"), mine, cooc, cfg.kx) if tail else None
-    return mine, rest, scores
+    if not tail:
+        return mine, None, scores
+    others = cooc.join(F.broadcast(names), "x", "left_anti")
+    if tail is not True and xs is None:
+        others = merged(others, own, "x", "left_semi")
+    return mine, assign_tail(others, mine, cooc, cfg.kx), scores
 
 
 def assign_tail(cooc_tail: DataFrame, core: DataFrame, cooc: DataFrame, kx: int) -> DataFrame:
