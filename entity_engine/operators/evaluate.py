@@ -169,14 +169,16 @@ def propagate(preds: DataFrame, tokenized: DataFrame, fields: tuple[str, ...] =
     both = merged(preds, tokenized, "doc_id")
     inst = both.filter(F.col("field").isin(*fields)).select("doc_id", "field", "conf", F.slice("toks", F.col("start") + 1, F.col("len")).alias("surface"))
     inst = inst.groupBy("doc_id", "surface").agg(F.max_by("field", F.struct("conf", "field")).alias("field"), F.max("conf").alias("conf"))
-    taken = preds.groupBy("doc_id").agg(F.collect_list(F.struct("start", "len")).alias("taken"))
+    taken = preds.groupBy("doc_id").agg(F.collect_list(F.struct("field", "start", "len", "conf")).alias("taken"))
     spots = merged(merged(inst, tokenized, "doc_id"), taken, "doc_id").filter(F.size("toks") >= F.size("surface"))
     at = F.filter(F.sequence(F.lit(0), F.size("toks") - F.size("surface")), lambda i: (F.slice("toks", i + 1, F.size("surface")) == F.col("surface")) & ~F.exists("taken", lambda t: (t["start"] < i + F.size("surface")) & (i < t["start"] + t["len"])))
     new = spots.select("doc_id", "field", "conf", F.size("surface").alias("len"), F.explode(at).alias("start"))
     from .extractor import resolve_overlaps
 
     new = resolve_overlaps(new.select("doc_id", "field", "start", "len", "conf"), by=("doc_id",))
-    return preds.select("doc_id", "field", "start", "len", "conf").unionByName(new)
+    new = new.groupBy("doc_id").agg(F.collect_list(F.struct("field", "start", "len", "conf")).alias("new"))
+    # no union: the planner takes one of rows dealt out alike for dealt out too and joins it as it is, though its partitions stand one behind another
+    return merged(taken, new, "doc_id", "left").select("doc_id", F.inline(F.concat("taken", F.coalesce("new", F.slice("taken", 1, 0)))))
 
 
 def folded(tokens: Column) -> Column:
