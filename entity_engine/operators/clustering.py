@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from ..functions.tokens import fold_numeric
 from ..plans.joins import merged
 from ..plans.lineage import cut, written
-from ..shipping import ship
+from ..shipping import let_go, ship, small_batches
 
 
 def vocabulary(tokens: DataFrame, top: int) -> DataFrame:
@@ -95,8 +95,8 @@ class Side:
 
     def __init__(self, size: int, own: np.ndarray, other: np.ndarray, n: np.ndarray, cluster: np.ndarray, k: int):
         order = np.argsort(own, kind="stable")
-        self.first = np.searchsorted(own[order], np.arange(size + 1)).tolist()
-        self.other, self.n = other[order], n[order].astype(float)
+        self.first = np.append(0, np.cumsum(np.bincount(own, minlength=size))).tolist()
+        self.other, self.n = other[order], n[order].astype(float, copy=False)
         self.size, self.k, self.cluster = size, k, cluster.copy()
         self.members: list[list[int]] = [[] for _ in range(k)]
         self.place = [0] * size
@@ -214,21 +214,49 @@ def _start(symbols: list[str], k: int, seed: int) -> np.ndarray:
 CHAIN = "chain int, mi_start double, mi double, moves long, seconds double, side string, symbol string, cluster int, best double"
 
 
-def _chain(rows: pd.DataFrame, cfg: AnnealConfig) -> pd.DataFrame:
-    """One chain over the core counts (chain, x, side, y, n)."""
-    chain = int(rows.chain.iloc[0])
-    seed = cfg.seed + chain
-    rows = rows.sort_values(["x", "side", "y"])
-    x, xs = pd.factorize(rows.x, sort=True)
-    y, ys = pd.factorize(rows.side + ":" + rows.y, sort=True)
-    p = Partition(x, y, rows.n.to_numpy(float), _start(list(xs), cfg.kx, seed), _start(list(ys), cfg.ky, seed), cfg.kx, cfg.ky)
+def _renumbered(codes: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(the codes that there are, each row's number among them)."""
+    there = np.bincount(codes, minlength=size) > 0
+    return np.flatnonzero(there), (np.cumsum(there, dtype=np.int32) - 1)[codes]
+
+
+def _chain(rows: pa.Table, names: list[str], cfg: AnnealConfig) -> pa.Table:
+    """One chain over the core counts (chain, x, y, n) in codes: places in ``names``, which are in order, and for neighbours to the right as many more."""
+    chain = rows.column("chain")[0].as_py()
+    seed, contexts = cfg.seed + chain, [f"{side}:{y}" for side in "LR" for y in names]
+    x, y, n = (rows.column(c).to_numpy() for c in ("x", "y", "n"))
+    order = np.argsort(x * np.int64(len(contexts)) + y)
+    x, y, n = x[order], y[order], n[order].astype(float)
+    del rows, order
+    (xs, x), (ys, y) = _renumbered(x, len(names)), _renumbered(y, len(contexts))
+    xs, ys = [names[k] for k in xs], [contexts[k] for k in ys]
+    p = Partition(x, y, n, _start(xs, cfg.kx, seed), _start(ys, cfg.ky, seed), cfg.kx, cfg.ky)
+    del x, y, n
     first, began = p.objective(), time.time()
     moves = p.anneal(cfg, seed) + p.quench(cfg.least_gain)
     took, last = time.time() - began, p.objective()
     # what the best single move of each symbol would still gain: not above 0 at a local optimum
     best = [[float(p.gains(axis, s, *p.row(axis, s)).max()) for s in range(side.size)] for axis, side in enumerate(p.sides)]
     out = [("X", s, int(c), g) for s, c, g in zip(xs, p.sides[0].cluster, best[0], strict=True)] + [(s[:1], s[2:], int(c), g) for s, c, g in zip(ys, p.sides[1].cluster, best[1], strict=True)]
-    return pd.DataFrame([(chain, first, last, moves, took, *r) for r in out], columns=[c.split()[0] for c in CHAIN.split(", ")])
+    del p
+    let_go()
+    types = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "string": pa.string()}
+    columns = zip(*[(chain, first, last, moves, took, *r) for r in out], strict=True)
+    return pa.table({c: pa.array(v, types[t]) for (c, t), v in zip((c.split() for c in CHAIN.split(", ")), columns, strict=True)})
+
+
+def chains(cooc: DataFrame, names: list[str], cfg: AnnealConfig) -> DataFrame:
+    """(``CHAIN``) of all chains over the counts (x, side, y, n) between ``names``.
+
+    A chain has all its counts in one task, so they are sent as codes of 4 bytes; there are at most ``2 * len(names) ** 2`` of them, however large the corpus.
+    """
+    spark, names = cooc.sparkSession, sorted(names)
+    ship(spark)
+    codes = spark.createDataFrame(list(enumerate(names)), "code int, term string")
+    of = lambda c: F.broadcast(codes.select(F.col("term").alias(c), F.col("code").alias(f"{c}_code")))
+    y = F.col("y_code") + F.when(F.col("side") == "R", len(names)).otherwise(0)
+    core = cooc.join(of("x"), "x").join(of("y"), "y").select(F.explode(F.sequence(F.lit(0), F.lit(cfg.restarts - 1))).alias("chain"), F.col("x_code").alias("x"), y.cast("int").alias("y"), "n")
+    return core.groupBy("chain").applyInArrow(lambda rows: _chain(rows, names, cfg), CHAIN)
 
 
 #: Tokens of a block of documents, unless one has more.
@@ -258,8 +286,16 @@ def _blocks(batch: pa.RecordBatch, most: int = BLOCK) -> Iterator[pa.RecordBatch
 def blocks(terms: DataFrame) -> DataFrame:
     """The documents by blocks, in one narrow pass: the terms of a block once with their counts, and each document's places in them, -1 behind it."""
     ship(terms.sparkSession)
+    small_batches(terms.sparkSession)
     own = F.col("own") if "own" in terms.columns else F.lit(False)
-    return terms.select("terms", own.alias("own")).mapInArrow(lambda batches: (out for batch in batches for out in _blocks(batch)), BLOCKS)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield from _blocks(batch)
+            del batch
+        let_go()
+
+    return terms.select("terms", own.alias("own")).mapInArrow(run, BLOCKS)
 
 
 #: Pairs of codes that a task holds before it merges them.
@@ -274,6 +310,7 @@ def _merged(held: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
 def block_counts(coded: DataFrame, ys: list[str], xs: list[str] | None = None) -> DataFrame:
     """The rows of ``neighbour_counts`` from blocks, for neighbours in ``ys``, and for terms in ``xs`` where they are given."""
     ship(coded.sparkSession)
+    small_batches(coded.sparkSession)
     shared = coded.sparkSession.sparkContext.broadcast((ys, xs))
     size = len(ys)
 
@@ -306,6 +343,8 @@ def block_counts(coded: DataFrame, ys: list[str], xs: list[str] | None = None) -
                         held, rows = [], 0
         if held:
             yield named(wanted, known, *_merged(held))
+        del held
+        let_go()
 
     counts = coded.select("words", "codes").mapInArrow(run, "x string, side string, y string, n long")
     return counts.groupBy("x", "side", "y").agg(F.sum("n").alias("n"))
@@ -324,7 +363,7 @@ def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool | str =
     """
     spark = terms.sparkSession
     ship(spark)
-    coded = written(blocks(terms))
+    coded = written(blocks(terms), group_mb=16)
     counts = written(coded.select("own", F.inline(F.arrays_zip("words", "counts"))).groupBy(F.col("words").alias("term")).agg(F.sum("counts").alias("n"), F.max("own").alias("own")))
     vocab = cut(counts.select("term", "n").orderBy(F.desc("n"), "term").limit(top))
     names = vocab.select(F.col("term").alias("x"))
@@ -333,8 +372,7 @@ def cocluster(terms: DataFrame, top: int, cfg: AnnealConfig, tail: bool | str =
         more = [r.x for r in own.limit(MOST_WANTED + 1).collect()] if tail else []
         xs = sorted({*ys, *more}) if len(more) <= MOST_WANTED else None
     cooc = written(block_counts(coded, ys, xs))
-    core = cooc.join(F.broadcast(names), "x", "left_semi").withColumn("chain", F.explode(F.sequence(F.lit(0), F.lit(cfg.restarts - 1))))
-    runs = cut(core.groupBy("chain").applyInPandas(lambda rows: _chain(rows, cfg), CHAIN))
+    runs = cut(chains(cooc, ys, cfg))
     scores = runs.groupBy("chain").agg(*[F.first(c).alias(c) for c in ("mi_start", "mi", "moves", "seconds")])
     best = scores.orderBy(F.desc("mi"), "chain").limit(1).select("chain")
     mine = runs.join(F.broadcast(best), "chain", "left_semi").select("side", "symbol", "cluster", "best")
